@@ -5,7 +5,7 @@ from __future__ import annotations
 import os
 import re
 import uuid
-from collections.abc import Callable, Iterable, Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -209,16 +209,11 @@ def texts_of(batch: pa.RecordBatch, name: str = "text") -> Iterator[str | None]:
         yield x.as_py()
 
 
-def per_task(setup: Callable[[], object]) -> Callable[[], object]:
-    """A value made once in each worker process."""
-    box: list = []
-
-    def get():
-        if not box:
-            box.append(setup())
-        return box[0]
-
-    return get
+def thin(batches: Iterator[pa.RecordBatch], rows: int = 1000) -> Iterator[pa.RecordBatch]:
+    """The batches in smaller ones, so that what is made from one stays small."""
+    for b in batches:
+        for k in range(0, b.num_rows, rows):
+            yield b.slice(k, rows)
 
 
 def shards_for(units: int, each: int, least: int = 1) -> int:

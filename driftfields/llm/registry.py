@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from driftfields.llm import chat_format, line_dedup, sentencepiece_codec, sharding, source_mixing, token_counts, ts_media
+from driftfields.llm import chat_format, jaccard_join, line_dedup, lm_trie, quality_rules, sentencepiece_codec, sharding, source_mixing, token_counts, ts_media
 
 LINE = "<|im_end|><|im_start|>assistant ok"
 
@@ -69,6 +69,10 @@ def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op4_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm_trie.train_and_score(table(spark, sf_dir, "documents"))
+
+
 def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "source", "lang", "n_chars", "text")
     return source_mixing.mix_sources(docs).select("doc_id", "source", "lang", "n_chars", "text", F.col("copy").cast("long").alias("copy"), "shuffle_key")
@@ -91,6 +95,15 @@ def op6_transport_streams(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ts_media.store(table(spark, sf_dir, "documents"), keep_media=False)
 
 
+def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    judged = quality_rules.judge(table(spark, sf_dir, "documents").select("doc_id", "text", "lang"), keep_text=False)
+    return judged.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "perplexity_score", "lower", "upper")
+
+
+def op8_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.join_components(table(spark, sf_dir, "documents"))
+
+
 def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard(table(spark, sf_dir, "documents"))
 
@@ -99,13 +112,23 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "n_pieces")
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_sentencepiece": op1_sentencepiece,
     "op2_chat_format": op2_chat_format,
     "op3_line_dedup": op3_line_dedup,
+    "op4_lm_scoring": op4_lm_scoring,
     "op5_source_mixing": op5_source_mixing,
     "op6_transport_streams": op6_transport_streams,
+    "op7_quality_rules": op7_quality_rules,
+    "op8_ngram_join": op8_ngram_join,
     "op9_sharding": op9_sharding,
     "op10_token_counts": op10_token_counts,
+    "pipeline": pipeline,
 }
 SQL: dict[str, str] = {"op2_chat_format": OP2_SQL, "op5_source_mixing": OP5_SQL}

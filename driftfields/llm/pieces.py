@@ -118,8 +118,13 @@ class PieceModel:
         self.longest = max(map(len, self.id_of), default=1)
         #: No piece crosses from a letter into a space mark, nor a line end: paths always meet there.
         self.forced = None if inner or single else re.compile(f"{SPACE}+[^{SPACE}\n]*|[^{SPACE}\n]+|\n")
+        #: characters that are pieces, so that no unknown one stands between
+        self.letters = {p for p in self.id_of if len(p) == 1}
+        self.fits: dict[int, bool] = {}
         if self.kind == BPE:
             self._spines()
+            if len(self.right) < len(self.id_of):
+                self.letters = set()
         self._ready = True
         return self
 
@@ -297,6 +302,60 @@ def to_ids(model: PieceModel, found: Iterable[tuple[int, str]]) -> list[int]:
     return out
 
 
+def short_path(m: PieceModel, text: str) -> list[int]:
+    """Ids of the best path over a text no longer than a window, where nothing can become final early.
+
+    The same rules as Window, over flat lists; matches come by end, longest first.
+    """
+    if not m.letters.issuperset(text):
+        return to_ids(m, path(m, [text]))
+    n = len(text)
+    last, size = [-1] * (n + 1), [0] * (n + 1)
+    if m.kind == BPE:
+        fits = m.fits
+        for e, (length, i, _) in m.matcher.iter(text):
+            e += 1
+            if last[e] < 0:
+                before = last[e - length]
+                if before >= 0:
+                    ok = fits.get(before << 32 | i)
+                    if ok is None:
+                        if len(fits) > 300_000:
+                            fits.clear()
+                        ok = fits[before << 32 | i] = m.keeps_boundary(before, i)
+                    if not ok:
+                        continue
+                elif e > length:
+                    continue
+                last[e], size[e] = i, length
+    else:
+        best = [0.0] + [float("-inf")] * n
+        for e, (length, i, s) in m.matcher.iter(text):
+            e += 1
+            v = best[e - length] + s
+            if v > best[e]:
+                best[e], last[e], size[e] = v, i, length
+    out, p = [], n
+    while p > 0:
+        out.append(last[p])
+        p -= size[p]
+    out.reverse()
+    return out
+
+
+def short_count(m: PieceModel, text: str) -> int:
+    """best_count() over a text no longer than a window."""
+    if not m.letters.issuperset(text):
+        return best_count(m, text)
+    best, count = [0.0] + [float("-inf")] * len(text), [0] * (len(text) + 1)
+    for e, (length, _, s) in m.matcher.iter(text):
+        e += 1
+        v = best[e - length] + s
+        if v > best[e]:
+            best[e], count[e] = v, count[e - length] + 1
+    return count[-1]
+
+
 def encode(model: PieceModel, text: str | None, chunk: int = 1 << 16) -> list[int]:
     t = model.surface(text)
     return to_ids(model, path(model, (t[k : k + chunk] for k in range(0, len(t), chunk))))

@@ -18,11 +18,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
 from driftfields.llm import pieces as P
-from driftfields.llm.common import column, texts_of
+from driftfields.llm.common import column, texts_of, thin
 
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MODEL_LIMIT = 64 << 20
-REMEMBERED = 200_000
+REMEMBERED = 400_000
 LONG_PART = 256
 
 
@@ -42,12 +42,12 @@ class _Ids(dict):
 
     def __missing__(self, part: str) -> bytes:
         m = self.model
-        out = np.array(P.to_ids(m, P.path(m, (part[k : k + 65536] for k in range(0, len(part), 65536)))), np.int32).tobytes()
         if len(part) <= LONG_PART:
             if len(self) >= REMEMBERED:
                 self.clear()
-            self[part] = out
-        return out
+            out = self[part] = np.array(P.short_path(m, part), np.int32).tobytes()
+            return out
+        return np.array(P.to_ids(m, P.path(m, (part[k : k + 65536] for k in range(0, len(part), 65536)))), np.int32).tobytes()
 
 
 _MODELS: dict = {}
@@ -76,7 +76,7 @@ def encode(docs: DataFrame, model_path: str = DEFAULT_MODEL, text_col: str = "te
     def run(batches):
         model = prepared(data.value, kind)
         ids = _Ids(model)
-        for b in batches:
+        for b in thin(batches):
             flat, ends = [], [0]
             for text in texts_of(b, text_col):
                 own = b"".join(map(ids.__getitem__, model.segments(text)))
@@ -100,7 +100,7 @@ def decode(df: DataFrame, model_path: str = DEFAULT_MODEL, ids_col: str = "ids",
     def run(batches):
         m = prepared(data.value, None)
         raw = [b"" if k == P.CONTROL else " ⁇ ".encode() if k == P.UNKNOWN else bytes([int(p[3:5], 16)]) if k == P.BYTE else p.replace(P.SPACE, " ").encode() for p, k in zip(m.pieces, m.kinds)]
-        for b in batches:
+        for b in thin(batches):
             out = []
             for x in b.column(b.schema.get_field_index(ids_col)):
                 own = x.values.to_numpy(zero_copy_only=False).tolist() if x.is_valid else []

@@ -22,11 +22,11 @@ class _Counts(dict):
         self.model = model
 
     def __missing__(self, part: str) -> int:
-        n = P.best_count(self.model, part)
-        if len(part) <= LONG_PART:
-            if len(self) >= 2 * REMEMBERED:
-                self.clear()
-            self[part] = n
+        if len(part) > LONG_PART:
+            return P.best_count(self.model, part)
+        if len(self) >= REMEMBERED:
+            self.clear()
+        n = self[part] = P.short_count(self.model, part)
         return n
 
 

@@ -1,0 +1,643 @@
+"""Driver queries on the methods, measures and baselines, each with its SQL twin where SQL can express it."""
+
+from __future__ import annotations
+
+import math
+from collections.abc import Callable
+
+import numpy as np
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from driftfields.functions import portable as P
+from driftfields.operators import decode, metrics
+from driftfields.operators import frames as Fr
+from driftfields.operators import ihmm as I
+from driftfields.operators import knots as K
+from driftfields.operators import simulate as S
+from driftfields.operators import stats as St
+from driftfields.operators import transitions as Tr
+from driftfields.operators.gp import GpSearch, gp_log_marginal, gp_posterior
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+SQL: dict[str, str] = {}
+Z2, ELL, AMP, NOISE = (0.25, 0.75), 0.3, 8.0, 1.0
+
+
+def query(sql: str | None = None):
+    def add(f):
+        QUERIES[f.__name__] = f
+        if sql:
+            SQL[f.__name__] = sql
+        return f
+
+    return add
+
+
+def table(spark: SparkSession, sf: str, name: str) -> DataFrame:
+    return spark.read.parquet(f"{sf}/{name}.parquet")
+
+
+def r(c, n: int = 6):
+    """Rounded, without a negative zero."""
+    return F.round(c, n) + F.lit(0.0)
+
+
+def rs(e: str, n: int = 6) -> str:
+    return f"(round({e}, {n}) + 0.0)"
+
+
+# planted day frames on (0, 1), as CTEs
+DAY_POINTS = f"""lim AS (SELECT min(user_id) AS lo, max(user_id) AS hi, min(epoch_us(ts) // 86400000000) AS d0 FROM events),
+pts AS (SELECT (epoch_us(ts) // 86400000000 - d0 + 1)::BIGINT AS frame_id, event_id AS obs_id, (user_id - lo)::DOUBLE / (hi - lo) AS x FROM events, lim),
+planted AS (SELECT *, {S.sql_state('frame_id', 4, 4, 'state0')} AS state FROM pts),
+obs AS (SELECT *, {P.sql_wave('state', 'x')} + 1.0 * {P.sql_gauss('obs_id', 'n0')} AS y FROM planted)"""
+KERNELS = ", ".join(f"exp(-(x - {z}) * (x - {z}) / {2 * ELL * ELL!r}) AS k{i}" for i, z in enumerate(Z2))
+STATS2 = f"""{DAY_POINTS}, kz AS (SELECT *, {KERNELS} FROM obs),
+st AS (SELECT frame_id, count(*) AS n, sum(y * y) AS yy, sum(k0 * k0) AS g00, sum(k1 * k0) AS g10, sum(k1 * k1) AS g11, sum(k0 * y) AS b0, sum(k1 * y) AS b1 FROM kz GROUP BY frame_id)"""
+C01 = math.exp(-((Z2[0] - Z2[1]) ** 2) / (2 * ELL * ELL))
+TINY = 1e-8
+
+
+def posterior_ctes(src: str) -> str:
+    """B = amp C + amp^2 G / noise and what follows from it, for 2 knots."""
+    a, s = AMP, NOISE
+    return f"""bm AS (SELECT *, {a!r} + {a * a / s!r} * g00 AS p, {a * C01!r} + {a * a / s!r} * g10 AS q, {a!r} + {a * a / s!r} * g11 AS w FROM {src}),
+bd AS (SELECT *, p * w - q * q AS det, {a * a * (1 - C01 * C01)!r} AS detz FROM bm),
+po AS (SELECT *, (w * {a!r} * b0 - q * {a!r} * b1) / det AS u0, (p * {a!r} * b1 - q * {a!r} * b0) / det AS u1 FROM bd),
+ev AS (SELECT *, -0.5 * n * ln(2 * pi() * {s!r}) - 0.5 * (ln(det) - ln(detz)) - yy / {2 * s!r} + ({a!r} * b0 * u0 + {a!r} * b1 * u1) / {2 * s * s!r} AS evidence,
+  ({a!r} * u0 + {a * C01!r} * u1) / {s!r} AS m0, ({a * C01!r} * u0 + {a!r} * u1) / {s!r} AS m1,
+  {a * a!r} * (w - 2 * q * {C01!r} + p * {C01 * C01!r}) / det AS v0, {a * a!r} * (w * {C01 * C01!r} - 2 * q * {C01!r} + p) / det AS v1,
+  (g00 - 2 * {C01!r} * g10 + g11) / {1 - C01 * C01!r} AS trq FROM po)"""
+
+
+def day_planted(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame]:
+    return S.events_planted(spark, sf, S.Planted(S.DAY, 1, 4, 1.0, 4))
+
+
+def day_stats(spark: SparkSession, sf: str) -> DataFrame:
+    return St.frame_stats(day_planted(spark, sf)[0], np.array(Z2)[:, None], ELL)
+
+
+@query("SELECT epoch_us(ts) // 3600000000 AS bucket, count(*) AS n, round(sum(value), 4) + 0.0 AS total FROM events GROUP BY 1")
+def frames_hourly(spark, sf):
+    e = table(spark, sf, "events").select("ts", "value")
+    return e.groupBy(Fr.bucket("ts", S.HOUR).alias("bucket")).agg(F.count("*").alias("n"), r(F.sum("value"), 4).alias("total"))
+
+
+@query("SELECT epoch_us(ts) // 86400000000 AS bucket, count(*) AS n, round(avg(value), 6) + 0.0 AS mean, min(value) AS low, max(value) AS high, count(DISTINCT user_id) AS users FROM events GROUP BY 1")
+def frames_day_stats(spark, sf):
+    e = table(spark, sf, "events")
+    return e.groupBy(Fr.bucket("ts", S.DAY).alias("bucket")).agg(F.count("*").alias("n"), r(F.avg("value")).alias("mean"), F.min("value").alias("low"), F.max("value").alias("high"), F.countDistinct("user_id").alias("users"))
+
+
+@query("""WITH l AS (SELECT min(l_partkey) AS a, max(l_partkey) AS b, min(l_suppkey) AS c, max(l_suppkey) AS d FROM lineitem)
+SELECT dense_rank() OVER (ORDER BY epoch_us(l_shipdate) // 86400000000) AS frame_id, count(*) AS n,
+ round(avg(-1.0 + (l_partkey - a)::DOUBLE / (b - a) * 2), 6) + 0.0 AS x1, round(avg(-1.0 + (l_suppkey - c)::DOUBLE / (d - c) * 2), 6) + 0.0 AS x2, round(avg(l_quantity), 6) + 0.0 AS y1
+FROM lineitem, l GROUP BY epoch_us(l_shipdate) // 86400000000""")
+def frames_shipdate(spark, sf):
+    obs = S.lineitem_frames(spark, sf)
+    return obs.groupBy("frame_id").agg(F.count("*").alias("n"), r(F.avg(F.col("x")[0])).alias("x1"), r(F.avg(F.col("x")[1])).alias("x2"), r(F.avg(F.col("y")[0])).alias("y1"))
+
+
+@query("SELECT DISTINCT epoch_us(ts) // 3600000000 AS bucket, dense_rank() OVER (ORDER BY epoch_us(ts) // 3600000000) AS frame_id FROM events")
+def frame_index_compact(spark, sf):
+    return Fr.frame_index(table(spark, sf, "events").select(Fr.bucket("ts", S.HOUR).alias("bucket")))
+
+
+@query("SELECT frame_id, (frame_id - 1) // 7 AS block_id, count(*) AS n FROM (SELECT dense_rank() OVER (ORDER BY epoch_us(ts) // 86400000000) AS frame_id FROM events) GROUP BY ALL")
+def block_assignment(spark, sf):
+    return Fr.assign_blocks(S.events_frames(spark, sf, S.DAY), 7).groupBy("frame_id", "block_id").agg(F.count("*").alias("n"))
+
+
+@query(f"WITH {DAY_POINTS} SELECT obs_id, knot_id, {rs('3.0 * exp(-(x - knot_id * 0.5) * (x - knot_id * 0.5) / 0.18)')} AS k FROM pts, (SELECT unnest([0, 1, 2]) AS knot_id)")
+def rbf_kernel_knots(spark, sf):
+    obs = S.events_frames(spark, sf, S.DAY)
+    return St.kernel_table(obs.select("obs_id", "x"), K.knots_table(spark, K.line_knots(3)), 0.3, 3.0).select("obs_id", "knot_id", r("k").alias("k"))
+
+
+@query(f"""WITH {DAY_POINTS}, k AS (SELECT *, exp(-x * x / 0.18) AS a, exp(-(x - 0.5) * (x - 0.5) / 0.18) AS b, exp(-(x - 1) * (x - 1) / 0.18) AS c FROM obs)
+SELECT frame_id, count(*) AS n, {rs('sum(y * y)', 4)} AS yy, {rs('sum(a * a)', 4)} AS g00, {rs('sum(b * a)', 4)} AS g10, {rs('sum(b * b)', 4)} AS g11, {rs('sum(c * a)', 4)} AS g20, {rs('sum(c * b)', 4)} AS g21, {rs('sum(c * c)', 4)} AS g22,
+ {rs('sum(a * y)', 4)} AS b0, {rs('sum(b * y)', 4)} AS b1, {rs('sum(c * y)', 4)} AS b2 FROM k GROUP BY frame_id""")
+def frame_gram_stats(spark, sf):
+    s = St.frame_stats(day_planted(spark, sf)[0], K.line_knots(3), 0.3)
+    g = ["g00", "g10", "g11", "g20", "g21", "g22"]
+    return s.select("frame_id", "n", r("yy", 4).alias("yy"), *[r(F.col("gram")[i], 4).alias(c) for i, c in enumerate(g)], *[r(F.col("proj")[i], 4).alias(f"b{i}") for i in range(3)])
+
+
+@query(f"WITH {STATS2}, {posterior_ctes('st')} SELECT frame_id, 0 AS knot_id, {rs('m0', 4)} AS mean, {rs('v0', 4)} AS var FROM ev UNION ALL SELECT frame_id, 1, {rs('m1', 4)}, {rs('v1', 4)} FROM ev")
+def sparse_posterior_m2(spark, sf):
+    post = St.sparse_posterior(day_stats(spark, sf), np.array(Z2)[:, None], ELL, AMP, NOISE)
+    return post.select("frame_id", "knot_id", r("mean", 4).alias("mean"), r("var", 4).alias("var"))
+
+
+@query(f"WITH {STATS2}, {posterior_ctes('st')} SELECT frame_id, {rs('evidence', 3)} AS evidence FROM ev")
+def sparse_evidence_m2(spark, sf):
+    return St.sparse_posterior(day_stats(spark, sf), np.array(Z2)[:, None], ELL, AMP, NOISE).where("knot_id = 0").select("frame_id", r("evidence", 3).alias("evidence"))
+
+
+@query(f"WITH {STATS2}, {posterior_ctes('st')} SELECT frame_id, {rs(f'evidence - (n - trq) * {AMP / (2 * NOISE)!r}', 3)} AS bound FROM ev")
+def sparse_bound_m2(spark, sf):
+    return St.sparse_posterior(day_stats(spark, sf), np.array(Z2)[:, None], ELL, AMP, NOISE).where("knot_id = 0").select("frame_id", r("bound", 3).alias("bound"))
+
+
+@query(f"""WITH {STATS2}, {posterior_ctes('st')}, tg AS (SELECT t / 4.0 AS x FROM (SELECT unnest([0, 1, 2, 3, 4]) AS t))
+SELECT frame_id, (x * 4)::INTEGER AS target, {rs(f'{AMP!r} * (exp(-(x - 0.25) * (x - 0.25) / 0.18) * u0 + exp(-(x - 0.75) * (x - 0.75) / 0.18) * u1) / {NOISE!r}', 4)} AS mean FROM ev, tg""")
+def sparse_predict_m2(spark, sf):
+    from driftfields.operators.sparse import Basis
+
+    basis = Basis(np.array(Z2)[:, None], (ELL,))
+    xs = np.arange(5)[:, None] / 4
+
+    def run(batches):
+        for pdf in batches:
+            rows = []
+            for q in pdf.itertuples():
+                f = St.to_field(basis, 0, AMP, NOISE, q.n, q.yy, np.asarray(q.gram), np.asarray(q.proj))
+                rows += [(q.frame_id, j, float(v)) for j, v in enumerate(f.predict(xs, "none")[0][:, 0])]
+            yield pd.DataFrame(rows, columns=["frame_id", "target", "mean"])
+
+    return day_stats(spark, sf).mapInPandas(run, "frame_id long, target int, mean double").select("frame_id", "target", r("mean", 4).alias("mean"))
+
+
+def _pair_stats(spark, sf):
+    """Statistics of frame 1 plus each later frame."""
+    s = day_stats(spark, sf)
+    one = s.where("frame_id = 1").select(*[F.col(c).alias(f"{c}1") for c in ("n", "yy", "gram", "proj")])
+    add = lambda a, b: F.zip_with(a, b, lambda x, y: x + y)
+    both = s.where("frame_id > 1").crossJoin(F.broadcast(one))  # one row
+    return both.select("frame_id", (F.col("n") + F.col("n1")).alias("n"), (F.col("yy") + F.col("yy1")).alias("yy"), add("gram", "gram1").alias("gram"), add("proj", "proj1").alias("proj"))
+
+
+EXISTING = f"""WITH {STATS2}, first AS (SELECT * FROM st WHERE frame_id = 1),
+un AS (SELECT s.frame_id, s.n + f.n AS n, s.yy + f.yy AS yy, s.g00 + f.g00 AS g00, s.g10 + f.g10 AS g10, s.g11 + f.g11 AS g11, s.b0 + f.b0 AS b0, s.b1 + f.b1 AS b1 FROM st s, first f WHERE s.frame_id > 1),
+al AS (SELECT frame_id, n, yy, g00, g10, g11, b0, b1, false AS joint FROM st UNION ALL SELECT frame_id, n, yy, g00, g10, g11, b0, b1, true FROM un), {posterior_ctes('al')}"""
+
+
+@query(f"""{EXISTING} SELECT a.frame_id, {rs('a.evidence - f.evidence', 3)} AS existing, {rs('b.evidence', 3)} AS fresh
+FROM (SELECT * FROM ev WHERE joint) a JOIN (SELECT * FROM ev WHERE NOT joint) b USING (frame_id), (SELECT evidence FROM ev WHERE frame_id = 1 AND NOT joint) f""")
+def emission_new_vs_existing_m2(spark, sf):
+    z = np.array(Z2)[:, None]
+    ev = lambda s: St.sparse_posterior(s, z, ELL, AMP, NOISE).where("knot_id = 0").select("frame_id", "evidence")
+    alone = ev(day_stats(spark, sf))
+    first = alone.where("frame_id = 1").select(F.col("evidence").alias("e1"))
+    joint = ev(_pair_stats(spark, sf)).withColumnRenamed("evidence", "both")
+    return joint.join(alone, "frame_id").crossJoin(F.broadcast(first)).select("frame_id", r(F.col("both") - F.col("e1"), 3).alias("existing"), r("evidence", 3).alias("fresh"))
+
+
+@query(f"WITH {STATS2}, {posterior_ctes('st')}, s AS (SELECT DISTINCT frame_id, state FROM planted) SELECT state, count(*) AS frames, {rs('avg(evidence)', 3)} AS avg_loglik FROM ev JOIN s USING (frame_id) GROUP BY state")
+def avg_loglik_m2(spark, sf):
+    obs, truth = day_planted(spark, sf)
+    ev = St.sparse_posterior(St.frame_stats(obs, np.array(Z2)[:, None], ELL), np.array(Z2)[:, None], ELL, AMP, NOISE).where("knot_id = 0")
+    return ev.join(truth, "frame_id").groupBy("state").agg(F.count("*").alias("frames"), r(F.avg("evidence"), 3).alias("avg_loglik"))
+
+
+HELD = f"""WITH {STATS2}, s AS (SELECT DISTINCT frame_id, state FROM planted), tr AS (SELECT state, sum(n) AS n, sum(yy) AS yy, sum(g00) AS g00, sum(g10) AS g10, sum(g11) AS g11, sum(b0) AS b0, sum(b1) AS b1 FROM st JOIN s USING (frame_id) WHERE frame_id <= 22 GROUP BY state),
+te AS (SELECT frame_id, st.n, st.yy, st.g00, st.g10, st.g11, st.b0, st.b1, s.state FROM st JOIN s USING (frame_id) WHERE frame_id > 22 AND s.state IN (SELECT state FROM tr)),
+al AS (SELECT -1 AS frame_id, state, n, yy, g00, g10, g11, b0, b1 FROM tr UNION ALL SELECT te.frame_id, te.state, te.n + tr.n, te.yy + tr.yy, te.g00 + tr.g00, te.g10 + tr.g10, te.g11 + tr.g11, te.b0 + tr.b0, te.b1 + tr.b1 FROM te JOIN tr USING (state)), {posterior_ctes('al')}"""
+
+
+@query(f"{HELD} SELECT a.frame_id, a.state, {rs('a.evidence - b.evidence', 3)} AS loglik FROM ev a JOIN ev b ON a.state = b.state AND b.frame_id = -1 WHERE a.frame_id > 0")
+def heldout_loglik_m2(spark, sf):
+    obs, truth = day_planted(spark, sf)
+    s = St.frame_stats(obs, np.array(Z2)[:, None], ELL).join(truth, "frame_id")
+    add = lambda c, i: F.sum(F.col(c)[i])
+    train = s.where("frame_id <= 22").groupBy("state").agg(F.sum("n").alias("n1"), F.sum("yy").alias("yy1"), F.array(*[add("gram", i) for i in range(3)]).alias("gram1"), F.array(*[add("proj", i) for i in range(2)]).alias("proj1"))
+    plus = lambda a, b: F.zip_with(a, b, lambda x, y: x + y)
+    test = s.where("frame_id > 22").join(train, "state").select("frame_id", "state", (F.col("n") + F.col("n1")).alias("n"), (F.col("yy") + F.col("yy1")).alias("yy"), plus("gram", "gram1").alias("gram"), plus("proj", "proj1").alias("proj"))
+    base = train.select(F.col("state").cast("long").alias("frame_id"), F.col("n1").alias("n"), F.col("yy1").alias("yy"), F.col("gram1").alias("gram"), F.col("proj1").alias("proj"))
+    z = np.array(Z2)[:, None]
+    ev = lambda q: St.sparse_posterior(q, z, ELL, AMP, NOISE).where("knot_id = 0").select("frame_id", "evidence")
+    low = ev(base).select(F.col("frame_id").cast("int").alias("state"), F.col("evidence").alias("low"))
+    return ev(test).join(test.select("frame_id", "state"), "frame_id").join(low, "state").select("frame_id", "state", r(F.col("evidence") - F.col("low"), 3).alias("loglik"))
+
+
+@query(f"""WITH {DAY_POINTS}, f AS (SELECT *, row_number() OVER (PARTITION BY frame_id ORDER BY obs_id) AS k FROM obs),
+p AS (SELECT a.frame_id, a.y AS y1, b.y AS y2, 8.0 * exp(-(a.x - b.x) * (a.x - b.x) / 0.18) AS c, 8.0 * exp(-(a.x - 0.5) * (a.x - 0.5) / 0.18) AS t1, 8.0 * exp(-(b.x - 0.5) * (b.x - 0.5) / 0.18) AS t2 FROM f a JOIN f b ON a.frame_id = b.frame_id AND a.k = 1 AND b.k = 2)
+SELECT frame_id, {rs('-ln(2 * pi()) - 0.5 * ln(81.0 - c * c) - 0.5 * (9.0 * y1 * y1 - 2 * c * y1 * y2 + 9.0 * y2 * y2) / (81.0 - c * c)', 5)} AS loglik,
+ {rs('(t1 * (9.0 * y1 - c * y2) + t2 * (9.0 * y2 - c * y1)) / (81.0 - c * c)', 5)} AS mean, {rs('8.0 - (9.0 * t1 * t1 - 2 * c * t1 * t2 + 9.0 * t2 * t2) / (81.0 - c * c)', 5)} AS var FROM p""")
+def gp_exact_small(spark, sf):
+    from pyspark.sql.window import Window as W
+
+    obs = day_planted(spark, sf)[0]
+    two = obs.withColumn("k", F.row_number().over(W.partitionBy("frame_id").orderBy("obs_id"))).where("k <= 2").drop("k", "zone", "odd")
+    targets = spark.range(1, 31).select(F.col("id").alias("frame_id"), F.lit(0).cast("long").alias("target_id"), F.array(F.lit(0.5)).alias("x"))
+    post = gp_posterior(two.select("frame_id", "obs_id", "x", "y"), targets, 0.3, 8.0, 1.0)
+    ll = gp_log_marginal(Fr.pack(two, None), (1, 1), 0.3, [8.0], [1.0])
+    post = post.toDF("frame", "target_id", "mean", "var")
+    return ll.join(post, F.col("frame_id") == F.col("frame")).select("frame_id", r("loglik", 5).alias("loglik"), r("mean", 5).alias("mean"), r("var", 5).alias("var"))
+
+
+def _prior_sql(steps: str, seq: str) -> str:
+    a, b, g = 3.0, 2.0, 1.0
+    return f"""WITH p AS ({steps}), t AS (SELECT i, j, count(*) AS n FROM (SELECT lag(s) OVER (PARTITION BY q ORDER BY pos) AS i, s AS j FROM p) WHERE i IS NOT NULL GROUP BY i, j),
+m AS (SELECT s AS state, count(DISTINCT q) AS m FROM p GROUP BY s), al AS (SELECT sum(m) AS allm FROM m),
+f AS (SELECT state AS i, coalesce((SELECT sum(n) FROM t WHERE t.i = m.state), 0) + {a + b} AS s FROM m)
+SELECT i, j, o, {rs('p')} AS p FROM (
+ SELECT f.i, m.state AS j, 0 AS o, (coalesce(t.n, 0) + CASE WHEN f.i = m.state THEN {a} ELSE 0 END) / f.s AS p FROM f CROSS JOIN m LEFT JOIN t ON t.i = f.i AND t.j = m.state
+ UNION ALL SELECT f.i, m.state, 1, {b} / f.s * m.m / (allm + {g}) FROM f CROSS JOIN m CROSS JOIN al
+ UNION ALL SELECT f.i, NULL, 1, {b} / f.s * {g} / (allm + {g}) FROM f CROSS JOIN al)"""
+
+
+def _prior(path: DataFrame, seq: str, pos: str, state: str) -> DataFrame:
+    n, m = I.path_counts(path, seq, pos, state)
+    return I.ihmm_prior(n, m, 3.0, 2.0, 1.0).select("i", "j", "o", r("p").alias("p"))
+
+
+@query(_prior_sql("SELECT user_id AS q, event_id AS pos, event_type AS s FROM events", "q"))
+def ihmm_prior_event_types(spark, sf):
+    return _prior(table(spark, sf, "events").select("user_id", "event_id", "event_type"), "user_id", "event_id", "event_type")
+
+
+@query(_prior_sql("SELECT conv_id AS q, turn AS pos, role AS s FROM conversations", "q"))
+def ihmm_prior_roles(spark, sf):
+    return _prior(table(spark, sf, "conversations").select("conv_id", "turn", "role"), "conv_id", "turn", "role")
+
+
+def _matrix_sql(seq: str, pos: str, s: str, t: str) -> str:
+    return f"SELECT i, j, count(*) AS n, round(count(*) / sum(count(*)) OVER (PARTITION BY i), 6) + 0.0 AS p FROM (SELECT {s} AS i, lead({s}) OVER (PARTITION BY {seq} ORDER BY {pos}) AS j FROM {t}) WHERE j IS NOT NULL GROUP BY i, j"
+
+
+@query(_matrix_sql("user_id", "event_id", "event_type", "events"))
+def transition_matrix_event_types(spark, sf):
+    return Tr.transition_matrix(table(spark, sf, "events").select("user_id", "event_id", "event_type"), "user_id", "event_id", "event_type").select("i", "j", "n", r("p").alias("p"))
+
+
+@query(_matrix_sql("conv_id", "turn", "role", "conversations"))
+def transition_matrix_roles(spark, sf):
+    return Tr.transition_matrix(table(spark, sf, "conversations").select("conv_id", "turn", "role"), "conv_id", "turn", "role").select("i", "j", "n", r("p").alias("p"))
+
+
+STEP = "t AS (SELECT i, j, count(*)::DOUBLE / sum(count(*)) OVER (PARTITION BY i) AS p FROM (SELECT event_type AS i, lead(event_type) OVER (PARTITION BY user_id ORDER BY event_id) AS j FROM events) WHERE j IS NOT NULL GROUP BY i, j)"
+
+
+def _event_matrix(spark, sf):
+    return Tr.transition_matrix(table(spark, sf, "events").select("user_id", "event_id", "event_type"), "user_id", "event_id", "event_type")
+
+
+@query(f"WITH {STEP} SELECT a.i, b.j, {rs('sum(a.p * b.p)')} AS p FROM t a JOIN t b ON a.j = b.i GROUP BY a.i, b.j")
+def transition_power_2(spark, sf):
+    return Tr.transition_power(_event_matrix(spark, sf), 2).select("i", "j", r("p").alias("p"))
+
+
+@query(f"""WITH RECURSIVE {STEP}, pw AS (SELECT 1 AS h, i, j, p FROM t UNION ALL SELECT h + 1, i, j, p FROM (SELECT pw.h, pw.i, t.j, sum(pw.p * t.p) AS p FROM pw JOIN t ON pw.j = t.i WHERE h < 20 GROUP BY pw.h, pw.i, t.j))
+SELECT i, j, {rs('p')} AS p FROM pw WHERE h = 20 AND i IN ('click', 'purchase', 'view') AND j IN ('click', 'purchase', 'view')""")
+def transition_restricted(spark, sf):
+    return Tr.transition_power(_event_matrix(spark, sf), 20, ["click", "purchase", "view"]).select("i", "j", r("p").alias("p"))
+
+
+@query(f"WITH {STEP}, k AS (SELECT count(DISTINCT i) AS k FROM (SELECT i FROM t UNION SELECT j FROM t)) SELECT {rs('(SELECT sum(p) FROM t WHERE i = j) / k')} AS self_mass, {rs('1 - (SELECT count(*) FROM t) / (k * k)')} AS zero_share FROM k")
+def transition_profile(spark, sf):
+    return metrics.transition_profile(_event_matrix(spark, sf)).select(r("self_mass").alias("self_mass"), r("zero_share").alias("zero_share"))
+
+
+@query("""WITH b AS (SELECT event_type, floor((epoch_us(ts) // 3600000000) % 24 / 6)::BIGINT AS bin, avg(value) AS mean FROM events GROUP BY ALL),
+f AS (SELECT event_type, count(*) AS frames FROM events GROUP BY 1 ORDER BY 2 DESC, 1 LIMIT 3) SELECT event_type, frames, bin, round(mean, 6) + 0.0 AS mean FROM b JOIN f USING (event_type)""")
+def prominent_patterns(spark, sf):
+    e = table(spark, sf, "events")
+    hour = F.pmod(Fr.bucket("ts", S.HOUR), F.lit(24))
+    fields = e.groupBy(F.col("event_type").alias("state"), F.floor(hour / 6).alias("bin")).agg(F.avg("value").alias("mean"))
+    return Tr.prominent_patterns(e.select(F.col("event_type").alias("state")), fields, 3).select(F.col("state").alias("event_type"), "frames", "bin", r("mean").alias("mean"))
+
+
+@query("""WITH b AS (SELECT *, l_partkey * 8 // (SELECT max(l_partkey) + 1 FROM lineitem) AS bin FROM lineitem), m AS (SELECT bin, avg(l_quantity) AS mean, var_samp(l_quantity) AS v FROM b GROUP BY bin)
+SELECT bin, count(*) AS n, sum(CASE WHEN (l_quantity - mean) * (l_quantity - mean) / v > 2.7 THEN 1 ELSE 0 END)::BIGINT AS flagged, round(max((l_quantity - mean) * (l_quantity - mean) / v), 6) + 0.0 AS worst FROM b JOIN m USING (bin) GROUP BY bin""")
+def outliers_bin_field(spark, sf):
+    li = table(spark, sf, "lineitem").select("l_partkey", "l_quantity")
+    top = li.agg((F.max("l_partkey") + 1).alias("top"))
+    b = li.crossJoin(F.broadcast(top)).select(F.floor(F.col("l_partkey") * 8 / F.col("top")).alias("bin"), "l_quantity")
+    m = b.groupBy("bin").agg(F.avg("l_quantity").alias("mean"), F.var_samp("l_quantity").alias("v"))
+    d = (F.col("l_quantity") - F.col("mean")) * (F.col("l_quantity") - F.col("mean")) / F.col("v")
+    return b.join(F.broadcast(m), "bin").groupBy("bin").agg(F.count("*").alias("n"), F.sum(F.when(d > 2.7, 1).otherwise(0)).alias("flagged"), r(F.max(d)).alias("worst"))
+
+
+@query("SELECT a * 10 + b AS knot_id, round(-1 + a * 2.0 / 9, 6) + 0.0 AS z1, round(-1 + b * 2.0 / 9, 6) + 0.0 AS z2 FROM range(10) x(a), range(10) y(b)")
+def grid_knots_2d(spark, sf):
+    return K.grid_table(spark, 10).select("knot_id", r("z1").alias("z1"), r("z2").alias("z2"))
+
+
+@query("SELECT k::INTEGER AS knot_id, round(k / 59.0, 6) + 0.0 AS z FROM range(60) t(k)")
+def line_knots(spark, sf):
+    return K.knots_table(spark, K.line_knots(60)).select("knot_id", r(F.col("z")[0]).alias("z"))
+
+
+@query(f"WITH {DAY_POINTS} SELECT frame_id, obs_id, state, {rs('x')} AS x, {rs('y')} AS y FROM obs")
+def planted_d1(spark, sf):
+    obs, truth = day_planted(spark, sf)
+    return obs.join(truth, "frame_id").select("frame_id", "obs_id", "state", r(F.col("x")[0]).alias("x"), r(F.col("y")[0]).alias("y"))
+
+
+D2 = f"""lim AS (SELECT min(user_id) AS lo, max(user_id) AS hi, min((props->>'k')::BIGINT) AS kl, max((props->>'k')::BIGINT) AS kh, min(epoch_us(ts) // 86400000000) AS d0 FROM events),
+pts AS (SELECT (epoch_us(ts) // 86400000000 - d0 + 1)::BIGINT AS frame_id, event_id AS obs_id, -1.0 + (user_id - lo)::DOUBLE / (hi - lo) * 2.0 AS x1, -1.0 + ((props->>'k')::BIGINT - kl)::DOUBLE / (kh - kl) * 2.0 AS x2 FROM events, lim),
+pl AS (SELECT *, {S.sql_state('frame_id', 9, 4, 'state0')} AS state FROM pts)"""
+
+
+@query(f"WITH {D2} SELECT frame_id, obs_id, state, {rs(P.sql_flow('state', 'x1', 'x2', 0) + ' + ' + P.sql_gauss('obs_id', 'n00'))} AS y1, {rs(P.sql_flow('state', 'x1', 'x2', 1) + ' + ' + P.sql_gauss('obs_id', 'n10'))} AS y2 FROM pl")
+def planted_d2(spark, sf):
+    obs, truth = S.events_planted(spark, sf, S.Planted(S.DAY, 2, 9, 1.0, 4))
+    return obs.join(truth, "frame_id").select("frame_id", "obs_id", "state", r(F.col("y")[0]).alias("y1"), r(F.col("y")[1]).alias("y2"))
+
+
+@query(f"WITH {DAY_POINTS} SELECT frame_id, count(*) AS n, {rs('sum(y)', 4)} AS y FROM obs WHERE NOT (x BETWEEN {1 / 3!r} AND {2 / 3!r}) GROUP BY frame_id")
+def planted_censored(spark, sf):
+    obs, _ = S.events_planted(spark, sf, S.Planted(S.DAY, 1, 4, 1.0, 4, censor=True))
+    return obs.groupBy("frame_id").agg(F.count("*").alias("n"), r(F.sum(F.col("y")[0]), 4).alias("y"))
+
+
+@query(f"WITH {DAY_POINTS}, b AS (SELECT frame_id, least(floor(x * 8), 7) AS bin, var_samp(y) AS v, count(*) AS n FROM obs GROUP BY ALL HAVING count(*) > 1), f AS (SELECT frame_id, sum(v * (n - 1)) / sum(n - 1) AS noise FROM b GROUP BY frame_id) SELECT count(*) AS frames, {rs('avg(noise)', 5)} AS noise FROM f")
+def pooled_noise_binned(spark, sf):
+    obs = day_planted(spark, sf)[0].select("frame_id", F.least(F.floor(F.col("x")[0] * 8), F.lit(7)).alias("bin"), F.col("y")[0].alias("y"))
+    b = obs.groupBy("frame_id", "bin").agg(F.var_samp("y").alias("v"), F.count("*").alias("n")).where("n > 1")
+    f = b.groupBy("frame_id").agg((F.sum(F.col("v") * (F.col("n") - 1)) / F.sum(F.col("n") - 1)).alias("noise"))
+    return f.agg(F.count("*").alias("frames"), r(F.avg("noise"), 5).alias("noise"))
+
+
+# label measures
+LD = "SELECT lang AS a, source AS b FROM documents"
+QT = "SELECT quality AS a, toxic AS b FROM labels"
+
+
+def _cont(src: str) -> str:
+    return f"""l AS ({src}), c AS (SELECT a, b, count(*) AS n FROM l GROUP BY ALL), ca AS (SELECT a, sum(n)::DOUBLE AS n FROM c GROUP BY a), cb AS (SELECT b, sum(n)::DOUBLE AS n FROM c GROUP BY b), tt AS (SELECT sum(n)::DOUBLE AS t FROM c),
+pr AS (SELECT (SELECT sum(n::DOUBLE * (n - 1) / 2) FROM c) AS s, (SELECT sum(n * (n - 1) / 2) FROM ca) AS sa, (SELECT sum(n * (n - 1) / 2) FROM cb) AS sb, t * (t - 1) / 2 AS alln FROM tt),
+inf AS (SELECT (SELECT sum(c.n / t * ln(c.n * t / (ca.n * cb.n))) FROM c JOIN ca USING (a) JOIN cb USING (b)) AS mi, (SELECT -sum(n / t * ln(n / t)) FROM ca) AS ha, (SELECT -sum(n / t * ln(n / t)) FROM cb) AS hb, t FROM tt)"""
+
+
+def _labels(spark, sf, which):
+    return table(spark, sf, "documents").select(F.col("lang").alias("a"), F.col("source").alias("b")) if which == "ld" else table(spark, sf, "labels").select(F.col("quality").alias("a"), F.col("toxic").alias("b"))
+
+
+@query(f"WITH {_cont(LD)} SELECT {rs('(alln + 2 * s - sa - sb) / alln')} AS rand FROM pr")
+def metric_rand(spark, sf):
+    return metrics.rand_index(_labels(spark, sf, "ld"), "a", "b").select(r("rand").alias("rand"))
+
+
+@query(f"WITH {_cont(LD)} SELECT {rs('(s - sa * sb / alln) / ((sa + sb) / 2 - sa * sb / alln)')} AS ari FROM pr")
+def metric_ari(spark, sf):
+    return metrics.adjusted_rand(_labels(spark, sf, "ld"), "a", "b").select(r("ari").alias("ari"))
+
+
+@query(f"WITH {_cont(QT)} SELECT 'arithmetic' AS norm, {rs('mi / ((ha + hb) / 2)')} AS nmi FROM inf UNION ALL SELECT 'geometric', {rs('mi / sqrt(ha * hb)')} FROM inf UNION ALL SELECT 'max', {rs('mi / greatest(ha, hb)')} FROM inf UNION ALL SELECT 'min', {rs('mi / least(ha, hb)')} FROM inf")
+def metric_nmi4(spark, sf):
+    out = None
+    for k in ("arithmetic", "geometric", "max", "min"):
+        one = metrics.normalized_mi(_labels(spark, sf, "qt"), "a", "b", k).select(F.lit(k).alias("norm"), r("nmi").alias("nmi"))
+        out = one if out is None else out.union(one)
+    return out
+
+
+EMI = """g AS (SELECT ca.n AS x, cb.n AS y, t FROM ca, cb, tt), e AS (SELECT x, y, t, unnest(range(greatest(1, x + y - t)::BIGINT, least(x, y)::BIGINT + 1)) AS k FROM g),
+em AS (SELECT sum(k / t * ln(t * k / (x * y)) * exp(lgamma(x + 1) + lgamma(y + 1) + lgamma(t - x + 1) + lgamma(t - y + 1) - lgamma(t + 1) - lgamma(k + 1) - lgamma(x - k + 1) - lgamma(y - k + 1) - lgamma(t - x - y + k + 1))) AS emi FROM e)"""
+
+
+@query(f"WITH {_cont(LD)}, {EMI} SELECT {rs('(mi - emi) / ((ha + hb) / 2 - emi)')} AS ami FROM inf, em")
+def metric_ami(spark, sf):
+    return metrics.adjusted_mi(_labels(spark, sf, "ld"), "a", "b").select(r("ami").alias("ami"))
+
+
+@query(f"WITH {_cont(QT)} SELECT {rs('mi / ha')} AS homogeneity, {rs('mi / hb')} AS completeness, {rs('2 * (mi / ha) * (mi / hb) / (mi / ha + mi / hb)')} AS v FROM inf")
+def metric_v(spark, sf):
+    return metrics.v_measure(_labels(spark, sf, "qt"), "a", "b").select(*[r(c).alias(c) for c in ("homogeneity", "completeness", "v")])
+
+
+@query("SELECT round(avg(abs(k - 5)), 6) + 0.0 AS k_dev FROM (SELECT count(DISTINCT event_type) AS k FROM events GROUP BY user_id)")
+def metric_k_dev(spark, sf):
+    runs = table(spark, sf, "events").groupBy("user_id").agg(F.countDistinct("event_type").alias("k"))
+    return metrics.k_deviation(runs, 5).select(r("k_dev").alias("k_dev"))
+
+
+SIL = "WITH x AS (SELECT vec_id, label, unnest(embedding)::DOUBLE AS v, generate_subscripts(embedding, 1) AS d FROM embeddings), s AS (SELECT vec_id, label, sum(v * v) AS q FROM x GROUP BY ALL), c AS (SELECT label, d, avg(v) AS m, count(*) AS n FROM x GROUP BY ALL), cn AS (SELECT label, count(*) AS n, avg(q) AS q FROM s GROUP BY label), dot AS (SELECT x.vec_id, c.label, sum(x.v * c.m) AS p FROM x JOIN c ON x.d = c.d GROUP BY ALL), ds AS (SELECT s.vec_id, s.label AS own, cn.label, s.q + cn.q - 2 * dot.p AS d, cn.n FROM s JOIN dot USING (vec_id) JOIN cn ON cn.label = dot.label), ab AS (SELECT vec_id, max(CASE WHEN own = label THEN d * n / (n - 1) END) AS a, min(CASE WHEN own <> label THEN d END) AS b FROM ds GROUP BY vec_id)"
+
+
+@query(f"{SIL} SELECT {rs('avg((b - a) / greatest(a, b))', 5)} AS silhouette FROM ab")
+def metric_silhouette(spark, sf):
+    from pyspark.ml.functions import array_to_vector
+
+    e = table(spark, sf, "embeddings").select(array_to_vector(F.col("embedding").cast("array<double>")).alias("features"), F.col("label").cast("double").alias("label"))
+    return spark.createDataFrame([(round(metrics.silhouette(e, "label"), 5) + 0.0,)], "silhouette double")
+
+
+# sequences
+MEANS = (-2.0, 0.0, 2.0)
+STAY = 0.8
+DAILY = f"{DAY_POINTS}, dm AS (SELECT frame_id, avg(y) AS m FROM obs GROUP BY frame_id)"
+
+
+def _best(k: int, what: str) -> str:
+    """Of the three predecessors of state k, ties to the smaller: its score, or its path."""
+    s = [f"(s{i} + ln({STAY if i == k else 0.1}))" for i in range(3)]
+    if what == "s":
+        return f"greatest({', '.join(s)})"
+    return f"CASE WHEN {s[0]} >= {s[1]} AND {s[0]} >= {s[2]} THEN p0 WHEN {s[1]} >= {s[2]} THEN p1 ELSE p2 END"
+
+
+def _ll(k: int) -> str:
+    return f"(-0.5 * (m - {MEANS[k]}) * (m - {MEANS[k]}) / 2.25 - 0.5 * ln(2 * pi() * 2.25))"
+
+
+VIT = f"""WITH RECURSIVE {DAILY}, v AS (
+ SELECT frame_id AS t, {', '.join(f'-ln(3) + {_ll(k)} AS s{k}' for k in range(3))}, {', '.join(f'[{k}] AS p{k}' for k in range(3))} FROM dm WHERE frame_id = 1
+ UNION ALL SELECT frame_id, {', '.join(f'{_best(k, "s")} + {_ll(k)}' for k in range(3))}, {', '.join(f'list_append({_best(k, "p")}, {k})' for k in range(3))} FROM v JOIN dm ON frame_id = t + 1),
+l AS (SELECT CASE WHEN s0 >= s1 AND s0 >= s2 THEN p0 WHEN s1 >= s2 THEN p1 ELSE p2 END AS p, greatest(s0, s1, s2) AS s FROM v WHERE t = (SELECT max(frame_id) FROM dm))
+SELECT unnest(range(1, len(p) + 1))::BIGINT AS frame_id, unnest(p)::INTEGER AS state, {rs('s', 5)} AS score FROM l"""
+
+
+def _daily_emissions(spark, sf):
+    return day_planted(spark, sf)[0].groupBy("frame_id").agg(F.avg(F.col("y")[0]).alias("m"))
+
+
+def _chain3() -> tuple[np.ndarray, np.ndarray]:
+    return np.log(np.full((3, 3), 0.1) + (STAY - 0.1) * np.eye(3)), np.full(3, -np.log(3))
+
+
+def _ll3(m: np.ndarray) -> np.ndarray:
+    return -0.5 * (m[:, None] - np.array(MEANS)[None]) ** 2 / 2.25 - 0.5 * np.log(2 * np.pi * 2.25)
+
+
+@query(VIT)
+def viterbi_binned_hmm(spark, sf):
+    trans, start = _chain3()
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("frame_id")
+        ll = _ll3(pdf["m"].to_numpy())
+        p = decode.viterbi_np(ll, trans, start)
+        return pd.DataFrame({"frame_id": pdf["frame_id"], "state": p, "score": decode.path_score(p, ll, trans, start)})
+
+    return _daily_emissions(spark, sf).groupBy(F.lit(0).alias("seq")).applyInPandas(run, "frame_id long, state int, score double").select("frame_id", "state", r("score", 5).alias("score"))
+
+
+@query(f"""WITH RECURSIVE {DAILY}, v AS (SELECT frame_id AS t, {', '.join(f'-ln(3) + {_ll(k)} AS a{k}' for k in range(3))} FROM dm WHERE frame_id = 1
+ UNION ALL SELECT frame_id, {', '.join(f'{_ll(k)} + ln(' + ' + '.join(f'exp(a{i}) * {STAY if i == k else 0.1}' for i in range(3)) + ')' for k in range(3))} FROM v JOIN dm ON frame_id = t + 1)
+SELECT t AS frame_id, {rs('ln(exp(a0) + exp(a1) + exp(a2))', 5)} AS loglik FROM v""")
+def gauss_hmm_estep_seq(spark, sf):
+    trans, start = _chain3()
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("frame_id")
+        ll = _ll3(pdf["m"].to_numpy())
+        return pd.DataFrame({"frame_id": pdf["frame_id"], "loglik": [decode.forward_backward(ll[: t + 1], trans, start)[2] for t in range(len(ll))]})
+
+    return _daily_emissions(spark, sf).groupBy(F.lit(0).alias("seq")).applyInPandas(run, "frame_id long, loglik double").select("frame_id", r("loglik", 5).alias("loglik"))
+
+
+@query(f"WITH {DAY_POINTS} SELECT state, least(floor(x * 8), 7)::BIGINT AS bin, count(*) AS n, {rs('avg(y)', 5)} AS mean, {rs('var_pop(y)', 5)} AS var FROM obs GROUP BY ALL")
+def gauss_hmm_mstep(spark, sf):
+    obs, truth = day_planted(spark, sf)
+    rows = obs.join(truth, "frame_id").select("state", F.least(F.floor(F.col("x")[0] * 8), F.lit(7)).alias("bin"), F.col("y")[0].alias("y"))
+    return rows.groupBy("state", "bin").agg(F.count("*").alias("n"), r(F.avg("y"), 5).alias("mean"), r(F.var_pop("y"), 5).alias("var"))
+
+
+# the method itself and its baselines: rows here, held against truth and brute force in the tests
+def small_fit(spark: SparkSession, sf: str, p: S.Planted | None = None, **over):
+    from driftfields.operators.model import FitConfig, fit
+
+    p = p or S.Planted(4 * S.HOUR, 1, 4, 1.0, 8)
+    obs, truth = S.events_planted(spark, sf, p)
+    two = p.dim == 2
+    search = GpSearch(ells=tuple(e * (2 if two else 1) for e in GpSearch().ells))
+    base = {"m0": 60, "conc": I.Concentrations(3, 2, 1), "n0": 3, "search": search, "l_max": 5}
+    return fit(obs, FitConfig(K.grid_knots(10) if two else K.line_knots(60), **(base | over))), obs, truth
+
+
+def _assigned(spark, sf, p=None, **over):
+    m, _, truth = small_fit(spark, sf, p, **over)
+    return m.assignments.join(truth.withColumnRenamed("state", "truth"), "frame_id").select("frame_id", "block_id", "state", "truth", "oracle", "loglik")
+
+
+@query()
+def fit_full_d1(spark, sf):
+    return _assigned(spark, sf)
+
+
+@query()
+def fit_full_d2(spark, sf):
+    return _assigned(spark, sf, S.Planted(4 * S.HOUR, 2, 9, 1.0, 4))
+
+
+@query()
+def fit_no_refine(spark, sf):
+    return _assigned(spark, sf, refine=False)
+
+
+@query()
+def fit_one_block(spark, sf):
+    return _assigned(spark, sf, m0=None)
+
+
+@query()
+def fit_exact_fields(spark, sf):
+    return _assigned(spark, sf, S.Planted(4 * S.HOUR, 1, 4, 1.0, 8, frames=40), emission="exact", m0=20, n0=1)
+
+
+@query()
+def fit_null_workload(spark, sf):
+    from driftfields.operators.model import FitConfig, fit
+
+    obs = S.events_frames(spark, sf, S.DAY)
+    return fit(obs, FitConfig(K.line_knots(20), m0=10, l_max=3)).assignments.select("frame_id", "state", "oracle")
+
+
+@query()
+def merge_blocks(spark, sf):
+    m, _, truth = small_fit(spark, sf, polish=False)
+    return m.assignments.join(truth.withColumnRenamed("state", "truth"), "frame_id").groupBy("block_id", "local_state", "state", "truth").agg(F.count("*").alias("frames"))
+
+
+@query()
+def polish(spark, sf):
+    m, *_ = small_fit(spark, sf)
+    return spark.createDataFrame([(k + 1, float(c)) for k, c in enumerate(m.info["changed"])], "round int, changed double")
+
+
+@query()
+def label_new_frames(spark, sf):
+    m, obs, _ = small_fit(spark, sf, S.Planted(4 * S.HOUR, 1, 4, 1.0, 8, frames=120))
+    full, truth = S.events_planted(spark, sf, S.Planted(4 * S.HOUR, 1, 4, 1.0, 8))
+    return m.label(Fr.pack(full.where("frame_id > 120"), 60)).join(truth.withColumnRenamed("state", "truth"), "frame_id").select("frame_id", "state", "truth", "loglik")
+
+
+@query()
+def predict_fields(spark, sf):
+    m, *_ = small_fit(spark, sf)
+    points = spark.range(m.k * 11).select((F.col("id") / 11).cast("int").alias("state"), F.array((F.col("id") % 11) / 10.0).alias("x"))
+    return m.predict_field(points)
+
+
+@query()
+def outliers_planted(spark, sf):
+    from driftfields.operators.outliers import outliers
+
+    p = S.Planted(4 * S.HOUR, 1, 4, 1.0, 8, outliers=0.001)
+    m, obs, _ = small_fit(spark, sf, p)
+    return outliers(m, obs).join(obs.select("obs_id", "odd"), "obs_id").where("flagged or odd").select("frame_id", "obs_id", "state", r("score").alias("score"), "flagged", "odd")
+
+
+@query()
+def tune_n0(spark, sf):
+    from driftfields.operators.model import FitConfig, tune_n0 as tune
+
+    obs, _ = S.events_planted(spark, sf, S.Planted(4 * S.HOUR, 1, 4, 1.0, 8))
+    best, scores = tune(obs.where("frame_id <= 120"), obs.where("frame_id > 120"), FitConfig(K.line_knots(30), m0=60, l_max=2), [0, 3, 10])
+    return spark.createDataFrame([(n, s, n == best) for n, s in scores.items()], "n0 int, loglik double, best boolean")
+
+
+@query()
+def sparse_gradient(spark, sf):
+    """One frame's generic gradient fit against fixed knots."""
+    from driftfields.operators.sparse import fit_sparse_gradient
+
+    obs, _ = day_planted(spark, sf)
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("obs_id").head(120)
+        f = fit_sparse_gradient(np.stack(pdf["x"].to_numpy()), np.array([v[0] for v in pdf["y"]]), 6, 25)
+        return pd.DataFrame({"frame_id": [pdf["frame_id"].iloc[0]], "first": [f["trace"][0]], "last": [f["bound"]], "ell": [f["ell"]], "noise": [f["noise"]]})
+
+    return obs.where("frame_id <= 4").groupBy("frame_id").applyInPandas(run, "frame_id long, first double, last double, ell double, noise double")
+
+
+@query()
+def ihmm_sample(spark, sf):
+    return I.sample_ihmm(spark, 200, 3.0, 2.0, 1.0, 7, 20)
+
+
+def _replica(spark, sf):
+    return S.events_planted(spark, sf, S.Planted(4 * S.HOUR, 1, 4, 1.0, 8))
+
+
+def _with_truth(spark, result, truth):
+    return spark.createDataFrame(result.labels[["frame_id", "state", "loglik"]]).join(truth.withColumnRenamed("state", "truth"), "frame_id")
+
+
+@query()
+def gauss_hmm(spark, sf):
+    from driftfields.baselines.gaussian_hmm import gaussian_hmm
+
+    obs, truth = _replica(spark, sf)
+    return _with_truth(spark, gaussian_hmm(obs, 8), truth)
+
+
+@query()
+def gauss_hmm_pooled(spark, sf):
+    from driftfields.baselines.gaussian_hmm import gaussian_hmm
+
+    obs, truth = _replica(spark, sf)
+    return _with_truth(spark, gaussian_hmm(obs, 8, "pooled"), truth)
+
+
+@query()
+def variational_gp_hmm(spark, sf):
+    from driftfields.baselines.variational import variational_gp_hmm as run
+
+    obs, truth = _replica(spark, sf)
+    return _with_truth(spark, run(obs, 8), truth)
+
+
+@query()
+def dirichlet_gp_mixture(spark, sf):
+    from driftfields.baselines.dirichlet_mixture import dirichlet_gp_mixture as run
+
+    obs, truth = _replica(spark, sf)
+    return _with_truth(spark, run(obs, K.line_knots(30)), truth)

@@ -143,6 +143,9 @@ def emissions(f: Frame, fields: list[Field], kind: str = "full") -> np.ndarray:
     eye = np.eye(f.n)
     for g, ks in by_ell.items():
         v = f.features(fields[ks[0]].basis, g)
+        if kind == "lowrank" and f.n > fields[ks[0]].basis.m:
+            out[ks] = _evidence_gain(f, v, [fields[k] for k in ks])
+            continue
         r = f.y.T[None] - np.stack([(v.T @ fields[k].weights).T for k in ks])  # K, P, n
         amp = np.stack([fields[k].amp for k in ks])
         noise = np.stack([fields[k].noise for k in ks])
@@ -162,6 +165,17 @@ def emissions(f: Frame, fields: list[Field], kind: str = "full") -> np.ndarray:
     return out
 
 
+def _evidence_gain(f: Frame, v: np.ndarray, fields: list[Field]) -> np.ndarray:
+    """The low-rank predictive density as a difference of evidences: knots x knots algebra, for frames of more points than knots."""
+    gram, proj, yy = v @ v.T, v @ f.y, (f.y**2).sum(0)
+    amp, noise = np.stack([x.amp for x in fields]), np.stack([x.noise for x in fields])
+    chol = safe_cholesky(np.eye(len(gram))[None, None] + (amp / noise)[..., None, None] * (np.stack([x.gram for x in fields])[:, None] + gram))
+    half = np.linalg.solve(chol, (np.stack([x.proj for x in fields]) + proj).transpose(0, 2, 1)[..., None])[..., 0]
+    logdet = np.log(np.diagonal(chol, axis1=-2, axis2=-1)).sum(-1) - np.stack([np.log(np.diagonal(x.chol, axis1=1, axis2=2)).sum(1) for x in fields])
+    fit = (half**2).sum(-1) - np.stack([(x.half**2).sum(1) for x in fields])
+    return (-0.5 * f.n * (LOG2PI + np.log(noise)) - logdet - yy / (2 * noise) + amp / (2 * noise**2) * fit).sum(1)
+
+
 class ExactField:
     """A field as the exact process over all its points (B6); small data only."""
 

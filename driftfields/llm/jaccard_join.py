@@ -169,36 +169,24 @@ class _Pairs:
 
 
 def _first_pass(docs: DataFrame, n: int, bands: Bands, shards: int) -> DataFrame:
-    """doc rows (shard null): doc_id, n, d1, d2; key rows: shard, keys, sets."""
+    """shard, keys, sets: the tile keys of a task's texts, with the sets that hold them."""
     bounds = np.array([(i << KEY_BITS) // shards for i in range(1, shards)], _U)
 
-    def batch(doc, size, d1, d2, shard, keys, sets):
-        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.binary())
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip((doc, size, d1, d2, shard, keys, sets), kinds)], ["doc_id", "n", "d1", "d2", "shard", "keys", "sets"])
-
     def run(batches):
         hashes, pairs = WordHashes(), _Pairs()
         for b in batches:
-            size, one, two = [], [], []
             for text in texts_of(b):
                 u = gram_set(text, n, hashes)
-                d1, d2 = digest(u)
-                size.append(len(u))
-                one.append(d1)
-                two.append(d2)
                 if len(u):
-                    pairs.add(tile_keys(u, bands), d1)
-            none = [None] * len(size)
-            yield batch(column(b, "doc_id"), size, one, two, none, none, none)
+                    pairs.add(tile_keys(u, bands), digest(u)[0])
         k, d = pairs.reduced()
         cut = np.concatenate(([0], np.searchsorted(k, bounds), [len(k)]))
         rows = [(s, pack_sorted(k[x:y]), d[x:y].tobytes()) for s, (x, y) in enumerate(zip(cut[:-1], cut[1:])) if x < y]
         if rows:
             s, keys, sets = zip(*rows)
-            none = [None] * len(rows)
-            yield batch(none, none, none, none, s, keys, sets)
+            yield pa.RecordBatch.from_arrays([pa.array(s, pa.int32()), pa.array(keys, pa.binary()), pa.array(sets, pa.binary())], ["shard", "keys", "sets"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, d1 long, d2 long, shard int, keys binary, sets binary")
+    return docs.select("text").mapInArrow(run, "shard int, keys binary, sets binary")
 
 
 def _shared_keys(found: DataFrame, root: str) -> dict[int, int]:
@@ -215,12 +203,13 @@ def _shared_keys(found: DataFrame, root: str) -> dict[int, int]:
         put_array(root, f"keys-{s}", shared)
         return pd.DataFrame({"shard": [s], "n": [len(shared)]})
 
-    rows = found.where("shard is not null").select("shard", "keys", "sets").groupBy("shard").applyInPandas(run, "shard int, n long")
+    rows = found.groupBy("shard").applyInPandas(run, "shard int, n long")
     return {r["shard"]: r["n"] for r in saved(rows, "join-shards").collect()}
 
 
 def _second_pass(docs: DataFrame, n: int, bands: Bands, shards: int, root: str, sizes: dict[int, int]) -> DataFrame:
-    """Members of shared keys: (key, d1, d2), and once per set and task (d1, d2, n, grams, bits)."""
+    """Three kinds of rows: every document (doc_id, n, d1, d2), members of shared keys (key, d1, d2), and once
+    per set and task its arrays (doc_id, n, d1, d2, grams, bits)."""
     bounds = np.array([(i << KEY_BITS) // shards for i in range(1, shards)], _U)
 
     def run(batches):
@@ -240,56 +229,62 @@ def _second_pass(docs: DataFrame, n: int, bands: Bands, shards: int, root: str,
             return np.concatenate(out) if out else keys[:0]
 
         for b in batches:
-            cols: tuple[list, ...] = ([], [], [], [], [], [])
+            cols: tuple[list, ...] = ([], [], [], [], [], [], [])
             held = 0
-            for text in texts_of(b):
+            for doc, text in zip(column(b, "doc_id"), texts_of(b)):
                 u = gram_set(text, n, hashes)
-                if not len(u):
-                    continue
                 d = digest(u)
-                if d in seen:
+                for c, x in zip(cols, (None, doc, len(u), d[0], d[1], None, None)):
+                    c.append(x)
+                if not len(u) or d in seen:
                     continue
                 own = shared(tile_keys(u, bands))
                 if len(own):
                     if len(seen) < 500_000:
                         seen.add(d)
                     for k in own.astype(np.int64).tolist():
-                        for c, x in zip(cols, (k, d[0], d[1], None, None, None)):
+                        for c, x in zip(cols, (k, None, None, d[0], d[1], None, None)):
                             c.append(x)
-                    for c, x in zip(cols, (None, d[0], d[1], len(u), u.tobytes(), bitmap(u).tobytes())):
+                    for c, x in zip(cols, (None, doc, len(u), d[0], d[1], u.tobytes(), bitmap(u).tobytes())):
                         c.append(x)
                     held += 10 * len(u) + 24 * len(own)
                     if held > 8_000_000:
                         yield out(cols)
-                        cols, held = ([], [], [], [], [], []), 0
+                        cols, held = ([], [], [], [], [], [], []), 0
             if cols[0]:
                 yield out(cols)
 
     def out(cols):
-        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary())
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds)], ["key", "d1", "d2", "n", "grams", "bits"])
+        kinds = (pa.int64(),) * 5 + (pa.binary(), pa.binary())
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds)], ["key", "doc_id", "n", "d1", "d2", "grams", "bits"])
 
-    return docs.select("text").mapInArrow(run, "key long, d1 long, d2 long, n long, grams binary, bits binary")
+    return docs.select("doc_id", "text").mapInArrow(run, "key long, doc_id long, n long, d1 long, d2 long, grams binary, bits binary")
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
-    """The pairs (a, b) that link."""
-    left = sets.select(F.col("node").alias("a"), F.col("grams").alias("ga"), F.col("bits").alias("ba"))
-    right = sets.select(F.col("node").alias("b"), F.col("grams").alias("gb"), F.col("bits").alias("bb"))
+def _decided(pairs: DataFrame, sets: DataFrame, what: str, keep) -> DataFrame:
+    """The pairs (a, b) whose two rows of sets(node, n, <what>) pass keep(n, x, m, y)."""
+    right = sets.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col(what).alias("xb"))
+    left = sets.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col(what).alias("xa"))
 
     def run(batches):
         for batch in batches:
-            a, b = column(batch, "a"), column(batch, "b")
-            keep = []
-            for k, (ga, ba, gb, bb) in enumerate(zip(*(batch.column(batch.schema.get_field_index(c)) for c in ("ga", "ba", "gb", "bb")))):
-                x, y = np.frombuffer(ga.as_py(), _U), np.frombuffer(gb.as_py(), _U)
-                p, q = np.frombuffer(ba.as_py(), _U), np.frombuffer(bb.as_py(), _U)
-                to = min(len(p), len(q))
-                if may_link(fold(p, to), np.int64(len(x)), fold(q, to), np.int64(len(y)), num, den) and linked(x, y, num, den):
-                    keep.append(k)
-            yield pa.RecordBatch.from_arrays([pa.array([a[k] for k in keep], pa.int64()), pa.array([b[k] for k in keep], pa.int64())], ["a", "b"])
+            col = lambda c: batch.column(batch.schema.get_field_index(c))
+            a, b, na, nb = (column(batch, c) for c in ("a", "b", "na", "nb"))
+            ok = [k for k, (x, y) in enumerate(zip(col("xa"), col("xb"))) if keep(na[k], np.frombuffer(x.as_py(), _U), nb[k], np.frombuffer(y.as_py(), _U))]
+            yield pa.RecordBatch.from_arrays([pa.array([a[k] for k in ok], pa.int64()), pa.array([b[k] for k in ok], pa.int64())], ["a", "b"])
+
+    return pairs.join(right, "b").join(left, "a").select("a", "b", "na", "nb", "xa", "xb").mapInArrow(run, "a long, b long")
+
+
+def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
+    """The pairs (a, b) that link: bitmaps first, so that few pairs carry arrays."""
+
+    def by_bits(n, p, m, q):
+        to = min(len(p), len(q))
+        return bool(may_link(fold(p, to), np.int64(n), fold(q, to), np.int64(m), num, den))
 
-    return pairs.join(right, "b").join(left, "a").select("a", "b", "ga", "ba", "gb", "bb").mapInArrow(run, "a long, b long")
+    close = saved(_decided(pairs, sets, "bits", by_bits), "join-close")
+    return _decided(close, sets, "grams", lambda n, x, m, y: linked(x, y, num, den)).distinct()
 
 
 def components(edges: DataFrame, nodes: DataFrame) -> DataFrame:
@@ -350,27 +345,34 @@ def join_components(docs: DataFrame, shingle: int = 3, num: int = 90, den: int =
     bands = Bands(num, den)
     root = f"{checkpoint_root(spark)}/join-{uuid.uuid4().hex}"
     make_folder(root)
-    found = saved(_first_pass(docs, shingle, bands, parts), "join-first")
-    rows = found.where("shard is null").select("doc_id", "n", "d1", "d2")
-    sizes = _shared_keys(found, root)
+    sizes = _shared_keys(_first_pass(docs, shingle, bands, parts), root)
     second = saved(_second_pass(docs, shingle, bands, parts, root, sizes), "join-second")
-    reps = rows.where("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("node"))
-    sets = saved(second.where("grams is not null").dropDuplicates(["d1", "d2"]).join(reps, ["d1", "d2"]).select("node", "d1", "d2", "n", "grams", "bits"), "join-sets")
-    members = saved(second.where("key is not null").select("key", "d1", "d2").distinct().join(sets.select("node", "d1", "d2"), ["d1", "d2"]).select("key", "node"), "join-members")
+    rows = second.where("key is null and grams is null").select("doc_id", "n", "d1", "d2")
+    arrays = second.where("grams is not null")
+    # a set is named by one document that sent its arrays; these move once and stay dealt by that name
+    named = saved(arrays.groupBy("d1", "d2").agg(F.min("doc_id").alias("node")), "join-named")
+    name = named.select("node", F.col("d1").alias("e1"), F.col("d2").alias("e2")).hint("merge")
+    same = (F.col("d1").bitwiseXOR(F.col("e1")) == 0) & (F.col("d2").bitwiseXOR(F.col("e2")) == 0)
+    sets = arrays.join(name, (F.col("doc_id") == F.col("node")) & same).select("node", "n", "grams", "bits").persist()
+    members = saved(second.where("key is not null").select("key", "d1", "d2").distinct().join(named, ["d1", "d2"]).select("key", "node").distinct(), "join-members")
     tiles = members.groupBy("key").agg(F.min("node").alias("center"), F.count("*").alias("m")).where("m > 1")
     tiled = members.join(tiles, "key")
     stars = saved(tiled.where("node <> center").select(F.col("center").alias("a"), F.col("node").alias("b")).distinct(), "join-stars")
     links = saved(_verified(stars, sets, num, den), "join-links")
-    nodes = sets.select("node")
+    nodes = named.select("node").distinct()
     labels = components(links, nodes)
     # pairs with the center are decided; tiles of two have no others
     wide = tiled.where("m > 2").join(labels, "node")
     mixed = wide.where("node <> center").groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("key")
     open_ = wide.join(mixed, "key", "left_semi").join(sets.select("node", "n", "bits"), "node")
     more = saved(_open_pairs(open_, num, den, parts).join(stars, ["a", "b"], "left_anti"), "join-open")
-    extra = saved(_verified(more, sets, num, den), "join-extra")
-    if extra.limit(1).count():
-        labels = components(links.union(extra), nodes)
-    named = reps.join(labels, "node", "left").select("d1", "d2", F.coalesce("comp", "node").alias("component_id"))
-    full = rows.where("n > 0").join(named, ["d1", "d2"]).select("doc_id", F.col("n").alias("n_shingles"), "component_id")
+    if more.limit(1).count():
+        extra = saved(_decided(more, sets, "grams", lambda n, x, m, y: linked(x, y, num, den)).distinct(), "join-extra")
+        if extra.limit(1).count():
+            labels = components(links.union(extra), nodes)
+    reps = rows.where("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("low"))
+    classes = reps.join(named.join(labels, "node").select("d1", "d2", "comp"), ["d1", "d2"], "left")
+    least = classes.where("comp is not null").groupBy("comp").agg(F.min("low").alias("least"))
+    classes = classes.join(least, "comp", "left").select("d1", "d2", F.coalesce("least", "low").alias("component_id"))
+    full = rows.where("n > 0").join(classes, ["d1", "d2"]).select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     return full.union(rows.where("n = 0").select("doc_id", "n", "doc_id"))

@@ -68,7 +68,8 @@ def build_frames(df: DataFrame, spec: FrameSpec) -> DataFrame:
         bucket(spec.time_col, spec.width).alias("bucket"), F.expr(spec.obs_id).cast("long").alias("obs_id"),
         *[F.expr(e).cast("double").alias(c) for c, e in zip(xs + ys, spec.x + spec.y)],
         (F.col(spec.zone_col).cast("string") if spec.zone_col else F.lit(None).cast("string")).alias("zone"),
-    ).where(usable("bucket", *xs, *ys))
+    )
+    rows = rows.where(usable(rows, "bucket", *xs, *ys))
     ranges = spec.ranges or (None,) * len(xs)
     if any(r is None for r in ranges):
         limits = rows.agg(*[f(c).alias(f"{c}_{n}") for c in xs for f, n in ((F.min, "lo"), (F.max, "hi"))])

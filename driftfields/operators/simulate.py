@@ -49,9 +49,8 @@ def plant(obs: DataFrame, p: Planted) -> tuple[DataFrame, DataFrame]:
     else:
         ys = [P.flow(s, F.col("x")[0], F.col("x")[1], j) + sd * P.gauss(F.col("obs_id"), f"n{j}{p.salt}") for j in (0, 1)]
     rows = obs.withColumn("odd", (P.unit(F.col("obs_id"), f"out{p.salt}") < p.outliers) if p.outliers else F.lit(False))
-    flip = F.when(F.col("odd"), -1.0).otherwise(1.0)
-    shift = F.when(F.col("odd"), 8.0 * sd).otherwise(0.0)
-    rows = rows.withColumn("y", F.array(*[y * flip + shift for y in ys]))
+    # an odd point is reversed, and pushed further the wrong way
+    rows = rows.withColumn("y", F.array(*[F.when(F.col("odd"), -y - F.signum(y) * 8.0 * sd).otherwise(y) for y in ys]))
     if p.censor:
         # a fixed third of the first axis
         lo, hi = (1 / 3, 2 / 3) if p.dim == 1 else (-1.0, -1 / 3)

@@ -25,14 +25,17 @@ def check(df: DataFrame, schema: T.StructType) -> DataFrame:
     return df.select(*[f.name for f in schema.fields])
 
 
-def usable(*cols: str) -> Column:
+def usable(df: DataFrame, *cols: str) -> Column:
     """True where no coordinate is null or NaN."""
-    ok = F.lit(True)
+    ok, kinds = F.lit(True), dict(df.dtypes)
     for c in cols:
-        ok = ok & F.col(c).isNotNull() & ~F.isnan(F.col(c).cast("double"))
+        ok = ok & F.col(c).isNotNull()
+        if kinds[c] in ("double", "float"):
+            ok = ok & ~F.isnan(c)
     return ok
 
 
 def quarantine(df: DataFrame, *cols: str) -> tuple[DataFrame, DataFrame]:
     """(good rows, rows with a null or NaN coordinate)."""
-    return df.where(usable(*cols)), df.where(~usable(*cols))
+    good = usable(df, *cols)
+    return df.where(good), df.where(~good)

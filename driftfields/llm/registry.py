@@ -17,8 +17,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def op1_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ids = sentencepiece_codec.encode(table(spark, sf_dir, "documents").select("doc_id", "text"))
-    back = sentencepiece_codec.decode(ids)
+    back = sentencepiece_codec.encode(table(spark, sf_dir, "documents").select("doc_id", "text"), decoded_col="decoded")
     return back.select("doc_id", F.size("ids").cast("long").alias("n_ids"), "ids", "decoded", (F.col("decoded") == F.coalesce("text", F.lit(""))).alias("round_trip"))
 
 

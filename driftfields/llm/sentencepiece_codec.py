@@ -18,11 +18,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
 from driftfields.llm import pieces as P
-from driftfields.llm.common import column, texts_of, thin
+from driftfields.llm.common import texts_of, thin
 
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MODEL_LIMIT = 64 << 20
-REMEMBERED = 400_000
+REMEMBERED = 300_000
 LONG_PART = 256
 
 
@@ -67,26 +67,44 @@ def merge_unknown(model: P.PieceModel, ids: np.ndarray) -> np.ndarray:
     return ids[np.concatenate(([True], (ids[1:] != model.unk) | (ids[:-1] != model.unk)))]
 
 
-def encode(docs: DataFrame, model_path: str = DEFAULT_MODEL, text_col: str = "text", out_col: str = "ids", kind: int | None = None) -> DataFrame:
-    """docs with the ids of each text; an own column named out_col is replaced."""
+class _Decoder:
+    """Ids to text: byte pieces joined as UTF-8, space marks as spaces, the added first space taken off."""
+
+    def __init__(self, m: P.PieceModel):
+        self.first = m.dummy_prefix
+        self.raw = [b"" if k == P.CONTROL else " ⁇ ".encode() if k == P.UNKNOWN else bytes([int(p[3:5], 16)]) if k == P.BYTE else p.replace(P.SPACE, " ").encode() for p, k in zip(m.pieces, m.kinds)]
+
+    def text(self, ids: list[int]) -> str:
+        t = b"".join(map(self.raw.__getitem__, ids)).decode("utf-8", "replace")
+        return t[1:] if self.first and t.startswith(" ") else t
+
+
+def encode(docs: DataFrame, model_path: str = DEFAULT_MODEL, text_col: str = "text", out_col: str = "ids", kind: int | None = None, decoded_col: str | None = None) -> DataFrame:
+    """docs with the ids of each text, and with the text read back from them if decoded_col is named.
+
+    Own columns of these names are replaced.
+    """
     data = docs.sparkSession.sparkContext.broadcast(load_bytes(model_path))
-    kept = docs.drop(out_col)
-    schema = T.StructType([*kept.schema.fields, T.StructField(out_col, T.ArrayType(T.IntegerType(), False), False)])
+    own = [out_col] + ([decoded_col] if decoded_col else [])
+    kept = docs.drop(*own)
+    schema = T.StructType([*kept.schema.fields, T.StructField(out_col, T.ArrayType(T.IntegerType(), False), False), *([T.StructField(decoded_col, T.StringType(), False)] if decoded_col else [])])
 
     def run(batches):
         model = prepared(data.value, kind)
-        ids = _Ids(model)
-        for b in thin(batches):
-            flat, ends = [], [0]
+        ids, back = _Ids(model), _Decoder(model)
+        for b in thin(batches, 500):
+            flat, ends, texts = [], [0], []
             for text in texts_of(b, text_col):
-                own = b"".join(map(ids.__getitem__, model.segments(text)))
+                part = b"".join(map(ids.__getitem__, model.segments(text)))
                 if not model.byte_fallback:
-                    own = merge_unknown(model, np.frombuffer(own, np.int32)).tobytes()
-                flat.append(own)
-                ends.append(ends[-1] + len(own) // 4)
+                    part = merge_unknown(model, np.frombuffer(part, np.int32)).tobytes()
+                flat.append(part)
+                ends.append(ends[-1] + len(part) // 4)
+                if decoded_col:
+                    texts.append(back.text(np.frombuffer(part, np.int32).tolist()))
             values = pa.Array.from_buffers(pa.int32(), ends[-1], [None, pa.py_buffer(b"".join(flat))])
-            lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), values)
-            yield pa.RecordBatch.from_arrays([*b.columns, lists], [*b.schema.names, out_col])
+            made = [pa.ListArray.from_arrays(pa.array(ends, pa.int32()), values)] + [pa.array(texts, pa.string())] * bool(decoded_col)
+            yield pa.RecordBatch.from_arrays([*b.columns, *made], [*b.schema.names, *own])
 
     return kept.mapInArrow(run, schema)
 
@@ -98,17 +116,13 @@ def decode(df: DataFrame, model_path: str = DEFAULT_MODEL, ids_col: str = "ids",
     schema = T.StructType([*kept.schema.fields, T.StructField(out_col, T.StringType(), False)])
 
     def run(batches):
-        m = prepared(data.value, None)
-        raw = [b"" if k == P.CONTROL else " ⁇ ".encode() if k == P.UNKNOWN else bytes([int(p[3:5], 16)]) if k == P.BYTE else p.replace(P.SPACE, " ").encode() for p, k in zip(m.pieces, m.kinds)]
+        back = _Decoder(prepared(data.value, None))
         for b in thin(batches):
-            out = []
-            for x in b.column(b.schema.get_field_index(ids_col)):
-                own = x.values.to_numpy(zero_copy_only=False).tolist() if x.is_valid else []
-                text = b"".join(map(raw.__getitem__, own)).decode("utf-8", "replace")
-                out.append(text[1:] if m.dummy_prefix and text.startswith(" ") else text)
+            lists = b.column(b.schema.get_field_index(ids_col))
+            out = [back.text(x.values.to_numpy(zero_copy_only=False).tolist() if x.is_valid else []) for x in lists]
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(out, pa.string())], [*b.schema.names, out_col])
 
     return kept.mapInArrow(run, schema)
 
 
-__all__ = ["DEFAULT_MODEL", "decode", "encode", "load_bytes", "column"]
+__all__ = ["DEFAULT_MODEL", "decode", "encode", "load_bytes"]

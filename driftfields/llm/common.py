@@ -162,7 +162,7 @@ def merged(keys: np.ndarray, counts: np.ndarray | None = None) -> tuple[np.ndarr
 class Run:
     """A task's growing multiset of uint64 keys, kept as distinct sorted keys with counts."""
 
-    def __init__(self, flush_at: int = 2_000_000):
+    def __init__(self, flush_at: int = 500_000):
         self.parts: list[np.ndarray] = []
         self.size, self.flush_at = 0, flush_at
         self.keys, self.counts = np.empty(0, np.uint64), np.empty(0, np.int64)

@@ -81,21 +81,22 @@ class EliasFano:
         v = keys[inside] - _U(self.first)
         high = (v >> _U(self.width)).astype(np.int64)
         want = v & self.mask
-        place = np.zeros(len(v), np.int64)
+        lo = np.zeros(len(v), np.int64)
         later = np.flatnonzero(high > 0)
-        place[later] = self._zero(high[later] - 1) + 1
-        i = place - high
-        live = np.arange(len(v))
-        while len(live):  # as often as values share a high part: few
-            p = place[live]
-            one = (self.upper[p >> 6] >> (p & 63).astype(_U)) & _U(1) != 0
-            live = live[one]
-            low = self.low_of(i[live])
-            hit = low == want[live]
-            out[inside[live[hit]]] = i[live[hit]]
-            live = live[low < want[live]]
-            place[live] += 1
-            i[live] += 1
+        lo[later] = self._zero(high[later] - 1) + 1 - high[later]
+        top = self._zero(high) - high
+        hi = top.copy()
+        # values that share a high part are a short run as a rule, a long one where keys are dense
+        live = np.flatnonzero(lo < hi)
+        while len(live):
+            mid = (lo[live] + hi[live]) >> 1
+            less = self.low_of(mid) < want[live]
+            lo[live[less]] = mid[less] + 1
+            hi[live[~less]] = mid[~less]
+            live = live[lo[live] < hi[live]]
+        found = np.flatnonzero(lo < top)
+        found = found[self.low_of(lo[found]) == want[found]]
+        out[inside[found]] = lo[found]
         return out
 
     def at(self, i: np.ndarray) -> np.ndarray:

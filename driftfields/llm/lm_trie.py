@@ -42,13 +42,16 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from driftfields.llm import elias_fano
-from driftfields.llm.common import RUN_SCHEMA, Run, checkpoint_root, column, lower_words, merge_rows, pack_counts, pack_sorted, run_batches, saved, texts_of, unpack_counts, unpack_sorted
+from driftfields.llm.common import RUN_SCHEMA, Run, WordHashes, checkpoint_root, column, lower_words, merge_rows, pack_counts, pack_sorted, run_batches, saved, texts_of, thin, unpack_counts, unpack_sorted
 from driftfields.llm.shared_files import make_folder, mapped, put_array
 
 _U = np.uint64
-SHARD_KEYS = 3_000_000
+SHARD_KEYS = 1_000_000
 STEP = 1 / 2048  # of a log10
-SLICE_TOKENS = 200_000
+SLICE_TOKENS = 100_000
+REMEMBERED = 250_000
+#: Distinct keys that a counting task holds before it sends them on.
+RUN_KEYS = 1_000_000
 
 
 def _code(log10: np.ndarray) -> np.ndarray:
@@ -116,11 +119,10 @@ class Trie:
     def ids(self, some: list[bytes]) -> np.ndarray:
         """Word ids, -1 for unknown words."""
         known = self._known
-        new = [w for w in set(some) if w not in known]
+        if len(known) > REMEMBERED:
+            known.clear()
+        new = list(set(some).difference(known))
         if new:
-            if len(known) > 300_000:
-                known.clear()
-                new = list(set(some))
             h = np.fromiter(map(xxhash.xxh3_64_intdigest, new), _U, len(new))
             order = np.argsort(h)
             node = np.empty(len(new), np.int64)
@@ -265,24 +267,28 @@ def _merge(pdf: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"shard": [int(pdf["shard"].iloc[0])], "keys": [pack_sorted(k)], "counts": [pack_counts(c)], "n": [len(k)], "total": [int(c.sum())], **{f"n{j}": [int((c == j).sum())] for j in (1, 2, 3, 4)}})
 
 
-def train(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> str:
-    """Train on docs(text); returns the folder of the model."""
+def train(docs: DataFrame, order: int = 2, shard_keys: int = SHARD_KEYS) -> tuple[str, DataFrame]:
+    """Train on the rows of docs(doc_id, held_out, text) that are not held out.
+
+    Returns the folder of the model and tokens() of all rows.
+    """
     spark = docs.sparkSession
     root = f"{checkpoint_root(spark)}/lm-{uuid.uuid4().hex}"
     make_folder(root)
-    text = docs.select("text")
+    text = docs.where(~F.coalesce("held_out", F.lit(True))).select("text")
 
     def vocabulary(batches):
         run, ends = Run(), 0
-        seen: dict[bytes, int] = {}
+        seen = WordHashes(REMEMBERED)
+        n = max(1, int(spread.value))
+        bounds = np.array([(k << 64) // n for k in range(1, n)], _U)
         for b in batches:
             for part in _slices(texts_of(b)):
                 ends += len(part)
-                for d in part:
-                    run.add(_hashes(d, seen))
-        run.flush()
-        n = max(1, int(spread.value))
-        bounds = np.array([(k << 64) // n for k in range(1, n)], _U)
+                run.add(seen.of([w for d in part for w in d]))
+                if len(run.keys) > RUN_KEYS:
+                    yield from run_batches(run, bounds)
+                    run = Run()
         yield from run_batches(run, bounds)
         yield pa.RecordBatch.from_arrays([pa.array([-1], pa.int32()), pa.array([b""], pa.binary()), pa.array([str(ends).encode()], pa.binary())], ["shard", "keys", "counts"])
 
@@ -327,6 +333,8 @@ def train(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> str:
 
     if any(r["total"] > share for r in rows.values()):
         hot += [(r["id"], r["n"]) for r in vocab.mapInArrow(hot_words, "id long, n long").collect()]  # at most total / share rows
+    ids = tokens(docs, root)
+    seen_ids = ids.where(~F.coalesce("held_out", F.lit(True)))
     contexts = words + 2
     for level in range(2, order + 1):
         if not total:
@@ -336,39 +344,60 @@ def train(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> str:
         for ctx, c in hot:
             pieces = -(-c // share)
             bounds |= {ctx * radix + k * radix // pieces for k in range(pieces)} | {(ctx + 1) * radix}
-        contexts, hot = _add_level(spark, root, text, meta, level, np.array(sorted(b for b in bounds if b), _U), share)
-    return root
+        contexts, hot = _add_level(spark, root, seen_ids, level == order, meta, level, np.array(sorted(b for b in bounds if b), _U), share)
+    return root, ids
+
+
+def tokens(docs: DataFrame, root: str) -> DataFrame:
+    """doc_id, held_out, ids: word ids of all texts (-1: unknown), each with its end; kept, as every later pass reads them."""
+    kind, arrow = ("int", pa.int32()) if Trie(root).radix < 1 << 31 else ("long", pa.int64())
+
+    def run(batches):
+        trie = opened(root, 1)
+        for b in thin(batches, 2000):
+            doc, held = column(b, "doc_id"), column(b, "held_out")
+            flat, lens = [], []
+            for part in _slices(texts_of(b)):
+                ids, starts = _sequence(trie, part)
+                flat.append(ids)
+                lens.append(np.diff(np.append(starts, len(ids))))
+            ends = np.concatenate(([0], np.cumsum(np.concatenate(lens)))) if lens else np.zeros(1, np.int64)
+            values = pa.array(np.concatenate(flat) if flat else np.empty(0, np.int64)).cast(arrow)
+            lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), values)
+            yield pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(held, pa.bool_()), lists], ["doc_id", "held_out", "ids"])
 
+    return saved(docs.select("doc_id", "held_out", "text").mapInArrow(run, f"doc_id long, held_out boolean, ids array<{kind}>"), "lm-ids")
 
-def _hashes(some: list[bytes], seen: dict[bytes, int]) -> np.ndarray:
-    try:
-        return np.fromiter(map(seen.__getitem__, some), _U, len(some))
-    except KeyError:
-        if len(seen) > 300_000:
-            seen.clear()
-        seen.update((w, xxhash.xxh3_64_intdigest(w)) for w in some if w not in seen)
-        return np.fromiter(map(seen.__getitem__, some), _U, len(some))
 
+def _sequences(batches, rows: int = 300) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
+    """(batch, ids, starts) of some hundred texts at a time."""
+    for b in thin(batches, rows):
+        lists = b.column(b.schema.get_field_index("ids"))
+        starts = lists.offsets.to_numpy()[:-1].astype(np.int64)
+        if len(starts):
+            yield b, lists.flatten().to_numpy().astype(np.int64), starts - starts[0]
 
-def _add_level(spark: SparkSession, root: str, text: DataFrame, meta: dict, level: int, bounds: np.ndarray, share: int) -> tuple[int, list]:
+
+def _add_level(spark: SparkSession, root: str, ids_: DataFrame, last: bool, meta: dict, level: int, bounds: np.ndarray, share: int) -> tuple[int, list]:
     """Count, smooth and write a level; returns the number of its nodes and its hot nodes."""
 
     def count(batches):
         trie, run = opened(root, level), Run()
-        for b in batches:
-            for part in _slices(texts_of(b)):
-                ids, starts = _sequence(trie, part)
-                if level == 2:
-                    before = np.empty(len(ids), np.int64)
-                    before[1:] = ids[:-1]
-                    before[starts] = trie.start
-                else:
-                    before = trie.walk(ids, starts, level - 1)[1][level - 2]
-                ok = before >= 0
-                run.add(before[ok].astype(_U) * _U(trie.radix) + ids[ok].astype(_U))
+        for _, ids, starts in _sequences(batches):
+            if level == 2:
+                before = np.empty(len(ids), np.int64)
+                before[1:] = ids[:-1]
+                before[starts] = trie.start
+            else:
+                before = trie.walk(ids, starts, level - 1)[1][level - 2]
+            ok = before >= 0
+            run.add(before[ok].astype(_U) * _U(trie.radix) + ids[ok].astype(_U))
+            if len(run.keys) > RUN_KEYS:
+                yield from run_batches(run, bounds)
+                run = Run()
         yield from run_batches(run, bounds)
 
-    merged_ = saved(text.mapInArrow(count, RUN_SCHEMA).groupBy("shard").applyInPandas(_merge, _merge_schema()), f"lm-level{level}")
+    merged_ = saved(ids_.select("ids").mapInArrow(count, RUN_SCHEMA).groupBy("shard").applyInPandas(_merge, _merge_schema()), f"lm-level{level}")
     rows = sorted(merged_.drop("keys", "counts").collect(), key=lambda r: r["shard"])
     d = discounts([sum(r[f"n{j}"] for r in rows) for j in (1, 2, 3, 4)])
     sizes = np.zeros(len(bounds) + 1, np.int64)
@@ -390,7 +419,8 @@ def _add_level(spark: SparkSession, root: str, text: DataFrame, meta: dict, leve
                 sums = np.add.reduceat(mass, first)
                 hots = np.flatnonzero(c > share)
                 _write_ef(root, level, s, keys)
-                put_array(root, f"{level}-{s}-c", c if c.max(initial=0) >= 1 << 32 else c.astype(np.uint32))
+                if not last:  # counts of contexts for the next level
+                    put_array(root, f"{level}-{s}-c", c if c.max(initial=0) >= 1 << 32 else c.astype(np.uint32))
                 yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([[int(own[0]), int(own[-1])]], pa.list_(pa.int64())), pa.array([[float(sums[0]), float(sums[-1])]], pa.list_(pa.float64())), pa.array([(hots + offsets[s]).tolist()], pa.list_(pa.int64())), pa.array([c[hots].tolist()], pa.list_(pa.int64()))], ["shard", "ctx", "mass", "hot", "hot_n"])
 
     edges = saved(merged_.mapInArrow(build, "shard int, ctx array<long>, mass array<double>, hot array<long>, hot_n array<long>"), f"lm-edges{level}").collect()
@@ -473,33 +503,26 @@ def is_held_out(doc_id: str = "doc_id", folds: int = 10):
 SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
-def score(docs: DataFrame, root: str) -> DataFrame:
-    """docs(doc_id, held_out, text) scored by the model under root."""
+def score(ids: DataFrame, root: str) -> DataFrame:
+    """The rows of tokens(), scored by the model under root."""
 
     def run(batches):
         trie = opened(root, 99)
-        for b in batches:
-            ids_, held = column(b, "doc_id"), column(b, "held_out")
-            at = 0
-            for part in _slices(texts_of(b)):
-                ids, starts = _sequence(trie, part)
-                counts = trie.counts(ids)
-                p = trie.walk(ids, starts, trie.order)[0]
-                base = np.log10((counts + 0.1) / (trie.total + 0.1 * (trie.types + 1)))
-                n = len(part)
-                cols = [
-                    pa.array(ids_[at : at + n], pa.int64()), pa.array(held[at : at + n], pa.bool_()),
-                    pa.array(np.diff(np.append(starts, len(ids))), pa.int64()), pa.array(np.add.reduceat((counts > 0).astype(np.int64), starts), pa.int64()),
-                    pa.array(np.full(n, trie.total, np.int64)), pa.array(np.add.reduceat(base, starts)), pa.array(np.add.reduceat(p, starts)),
-                ]
-                at += n
-                yield pa.RecordBatch.from_arrays(cols, [x.split()[0] for x in SCORES.split(", ")])
-
-    return docs.select("doc_id", "held_out", "text").mapInArrow(run, SCORES)
-
-
-def train_and_score(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> DataFrame:
+        for b, ids, starts in _sequences(batches):
+            counts = trie.counts(ids)
+            p = trie.walk(ids, starts, trie.order)[0]
+            base = np.log10((counts + 0.1) / (trie.total + 0.1 * (trie.types + 1)))
+            cols = [
+                b.column(b.schema.get_field_index("doc_id")), b.column(b.schema.get_field_index("held_out")),
+                pa.array(np.diff(np.append(starts, len(ids)))), pa.array(np.add.reduceat((counts > 0).astype(np.int64), starts)),
+                pa.array(np.full(len(starts), trie.total, np.int64)), pa.array(np.add.reduceat(base, starts)), pa.array(np.add.reduceat(p, starts)),
+            ]
+            yield pa.RecordBatch.from_arrays(cols, [x.split()[0] for x in SCORES.split(", ")])
+
+    return ids.mapInArrow(run, SCORES)
+
+
+def train_and_score(docs: DataFrame, order: int = 2, shard_keys: int = SHARD_KEYS) -> DataFrame:
     """Train on the rows outside the held-out fold, score all rows."""
-    rows = docs.select("doc_id", "text", is_held_out().alias("held_out"))
-    root = train(rows.where(~F.coalesce("held_out", F.lit(True))), order, shard_keys)
-    return score(rows, root)
+    root, ids = train(docs.select("doc_id", "text", is_held_out().alias("held_out")), order, shard_keys)
+    return score(ids, root)

@@ -1,9 +1,9 @@
 """Removal of repeated passages as content-defined chunks of lines.
 
 A text is cut into lines at "\\n". A rolling hash over the hashes of the last
-two lines ends a chunk where it is a multiple of ``divisor`` (chunks have at
-least ``min_lines`` and at most ``max_lines`` lines, the text's end ends one
-too), so a passage is cut alike wherever it stands. Chunks of several lines
+two lines ends a chunk where it is less than before and not more than behind (a
+third of all lines, never two in a row; ``max_lines`` at most, the text's end
+ends one too), so a passage is cut alike wherever it stands. Chunks of several lines
 with a word that occur more than once in the corpus are compared byte by byte,
 and of equal ones only the first, by (doc_id, position), stays.
 
@@ -29,24 +29,29 @@ from pyspark.sql import types as T
 
 from driftfields.llm.common import mix, saved, texts_of
 
-DIVISOR, MIN_LINES, MAX_LINES = 2, 2, 64
+MAX_LINES = 64
 
 
-def chunks_of(text: str, divisor: int = DIVISOR, min_lines: int = MIN_LINES, max_lines: int = MAX_LINES) -> list[list[str]]:
-    """The text's lines, cut into chunks."""
+def chunks_of(text: str, max_lines: int = MAX_LINES) -> list[list[str]]:
+    """The text's lines, cut into chunks.
+
+    A cut depends on the four lines around it alone, never on an earlier cut, so
+    inside equal passages all cuts are equal.
+    """
     lines = text.split("\n")
     n = len(lines)
-    if n <= min_lines:
+    if n < 4:
         return [lines]
     h = np.fromiter((xxhash.xxh3_64_intdigest(x.encode("utf-8", "surrogatepass")) for x in lines), np.uint64, n)
     roll = mix(h[:-1] * np.uint64(0x9E3779B97F4A7C15) + h[1:])
-    ends = (np.flatnonzero(roll % np.uint64(divisor) == 0) + 2).tolist()
+    low = (roll[:-2] > roll[1:-1]) & (roll[1:-1] <= roll[2:])
+    ends = (np.flatnonzero(low) + 3).tolist()
     out, at = [], 0
     for e in [*ends, n]:
         while e - at > max_lines:
             out.append(lines[at : at + max_lines])
             at += max_lines
-        if e - at >= min_lines or e == n and e > at:
+        if e > at:
             out.append(lines[at:e])
             at = e
     return out
@@ -61,9 +66,9 @@ def _hash(chunk: str) -> int:
     return h - (1 << 64) if h >> 63 else h
 
 
-def dedup_lines(docs: DataFrame, divisor: int = DIVISOR, min_lines: int = MIN_LINES, max_lines: int = MAX_LINES) -> DataFrame:
+def dedup_lines(docs: DataFrame, max_lines: int = MAX_LINES) -> DataFrame:
     """docs(doc_id, text, ...) with repeated chunks cut out of text; adds n_chunks and removed_chunks."""
-    cut = lambda text: chunks_of(text or "", divisor, min_lines, max_lines)
+    cut = lambda text: chunks_of(text or "", max_lines)
     docs = docs.drop("n_chunks", "removed_chunks").withColumn("_key", F.xxhash64("text"))
     rest = [c for c in docs.columns if c != "_key"]
     narrow = docs.select("doc_id", "_key", "text")

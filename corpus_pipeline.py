@@ -41,7 +41,7 @@ def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encoding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Piece ids, read back as text to prove the round trip."""
-    ids = sentencepiece_codec.decode(sentencepiece_codec.encode(docs.select(*COLUMNS)))
+    ids = sentencepiece_codec.encode(docs.select(*COLUMNS), decoded_col="decoded")
     return ids.select("doc_id", "lang", "source", F.size("ids").cast("long").alias("n_ids"), "ids", (F.col("decoded") == F.coalesce("text", F.lit(""))).alias("round_trip"))
 
 

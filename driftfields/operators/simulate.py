@@ -36,6 +36,8 @@ class Planted:
     frames: int | None = None
     censor: bool = False
     outliers: float = 0.0
+    #: factor on the fields: smaller ones are harder to tell apart
+    scale: float = 1.0
 
 
 def plant(obs: DataFrame, p: Planted) -> tuple[DataFrame, DataFrame]:
@@ -45,9 +47,9 @@ def plant(obs: DataFrame, p: Planted) -> tuple[DataFrame, DataFrame]:
     s = planted_state(F.col("frame_id"), p.k, p.dwell, f"state{p.salt}")
     sd = p.noise**0.5
     if p.dim == 1:
-        ys = [P.wave(s, F.col("x")[0]) + sd * P.gauss(F.col("obs_id"), f"n{p.salt}")]
+        ys = [p.scale * P.wave(s, F.col("x")[0]) + sd * P.gauss(F.col("obs_id"), f"n{p.salt}")]
     else:
-        ys = [P.flow(s, F.col("x")[0], F.col("x")[1], j) + sd * P.gauss(F.col("obs_id"), f"n{j}{p.salt}") for j in (0, 1)]
+        ys = [p.scale * P.flow(s, F.col("x")[0], F.col("x")[1], j) + sd * P.gauss(F.col("obs_id"), f"n{j}{p.salt}") for j in (0, 1)]
     rows = obs.withColumn("odd", (P.unit(F.col("obs_id"), f"out{p.salt}") < p.outliers) if p.outliers else F.lit(False))
     # an odd point is reversed, and pushed further the wrong way
     rows = rows.withColumn("y", F.array(*[F.when(F.col("odd"), -y - F.signum(y) * 8.0 * sd).otherwise(y) for y in ys]))

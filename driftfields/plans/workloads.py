@@ -30,6 +30,8 @@ from driftfields.operators.store import staged
 
 PAPER = Concentrations(3, 2, 1)
 WIDE = GpSearch(ells=tuple(2 * e for e in GpSearch().ells))
+#: The fields of the ablations are this much smaller, so that settings make a difference.
+HARD = 0.35
 MIN20, MIN15 = S.HOUR // 3, S.HOUR // 4
 
 
@@ -39,8 +41,9 @@ def config(dim: int, **over) -> FitConfig:
 
 
 def measures(labels: DataFrame, truth: DataFrame, k_true: int, k: int) -> dict:
-    both = labels.select("frame_id", "state").join(truth.withColumnRenamed("state", "truth"), "frame_id")
-    return {"k": k, "k_error": abs(k - k_true), **Me.all_measures(both.persist(), "truth", "state")}
+    both = labels.select("frame_id", "state").join(truth.withColumnRenamed("state", "truth"), "frame_id").persist()
+    seen = both.select("truth").distinct().count()  # fields that occur in these frames
+    return {"k": k, "k_true": min(k_true, seen), "k_error": abs(k - min(k_true, seen)), **Me.all_measures(both, "truth", "state")}
 
 
 def full(obs: DataFrame, truth: DataFrame, k_true: int, cfg: FitConfig, packed: DataFrame | None = None, fits: DataFrame | None = None) -> tuple[dict, FieldModel]:
@@ -64,7 +67,7 @@ def planted(spark: SparkSession, sf: str, p: S.Planted) -> tuple[DataFrame, Data
 
 def w1(spark, sf, salt="0"):
     """Refinement on and off."""
-    p = S.Planted(MIN20, 2, 9, 1.0, 8, salt, frames=100)
+    p = S.Planted(MIN20, 2, 9, 1.0, 4, salt, frames=100, scale=HARD)
     obs, truth = planted(spark, sf, p)
     for on in (True, False):
         yield {"refine": on} | full(obs, truth, 9, config(2, m0=None, refine=on, n0=0, polish=False))[0]
@@ -72,21 +75,21 @@ def w1(spark, sf, salt="0"):
 
 def w2(spark, sf, salt="0"):
     """Block size."""
-    obs, truth = planted(spark, sf, S.Planted(MIN20, 2, 9, 2.0, 8, salt, frames=600))
+    obs, truth = planted(spark, sf, S.Planted(MIN20, 2, 9, 2.0, 4, salt, frames=600, scale=HARD))
     for m0 in (50, 100, 300, None):
         yield {"m0": m0} | full(obs, truth, 9, config(2, m0=m0))[0]
 
 
 def w3(spark, sf, salt="0"):
     """Concentrations."""
-    obs, truth = planted(spark, sf, S.Planted(MIN20, 2, 9, 2.0, 8, salt, frames=100))
+    obs, truth = planted(spark, sf, S.Planted(MIN20, 2, 9, 2.0, 4, salt, frames=100, scale=HARD))
     for c in ((10, 1, 1), (1, 10, 1), (1, 1, 10)):
         yield {"conc": c} | full(obs, truth, 9, config(2, m0=None, conc=Concentrations(*c)))[0]
 
 
 def w4(spark, sf, salt="0"):
     """n0."""
-    obs, truth = planted(spark, sf, S.Planted(MIN20, 2, 9, 2.0, 8, salt, frames=150))
+    obs, truth = planted(spark, sf, S.Planted(MIN20, 2, 9, 2.0, 4, salt, frames=150, scale=HARD))
     for n0 in (0, 5, 10):
         yield {"n0": n0} | full(obs, truth, 9, config(2, m0=None, n0=n0))[0]
 
@@ -119,7 +122,7 @@ def w7(spark, sf, salt="0"):
 def w8(spark, sf, salt="0"):
     """Noise and points per frame, on test frames."""
     for width, noise, frames in ((MIN20, 1.0, 600), (MIN20, 3.0, 600), (S.HOUR, 3.0, 600)):
-        obs, truth = planted(spark, sf, S.Planted(width, 2, 9, noise, 8, salt, frames=frames))
+        obs, truth = planted(spark, sf, S.Planted(width, 2, 9, noise, 8, salt, frames=frames, scale=HARD))
         cut = frames * 3 // 4
         row, m = full(obs.where(F.col("frame_id") <= cut), truth, 9, config(2))
         test = staged(pack(obs.where(F.col("frame_id") > cut), 200), "test")

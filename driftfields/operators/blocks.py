@@ -32,7 +32,6 @@ class BlockConfig:
     keep_moves: bool = False
     sweeps: int = 1
     shared: tuple[int, tuple[float, ...]] | None = None
-    gap: str = "skip"
 
 
 def feature(field: Field | ExactField, noise: np.ndarray) -> np.ndarray:

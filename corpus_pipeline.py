@@ -1,25 +1,49 @@
 """The corpus pipeline: quality rules, line dedup, near duplicates, mixing, encoding.
 
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame that run() writes
-as Parquet in the shared folder and reads again for the next one.
+as Parquet in the shared folder and reads again for the next one. When a stage
+begins, the one before has been written, so tables that it kept are deleted.
 """
 
 from __future__ import annotations
 
+import functools
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from driftfields.llm import jaccard_join, line_dedup, quality_rules, sentencepiece_codec, source_mixing
-from driftfields.llm.common import saved
+from driftfields.llm.common import checkpoint_root, collecting, release, saved
+
+_KEPT: list[str] = []
+
+
+def stage(f):
+    """f, deleting what the stage before has kept."""
+
+    @functools.wraps(f)
+    def run_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        release(spark, _KEPT)
+        _KEPT.clear()
+        with collecting() as mine:
+            out = f(spark, docs, sf_dir)
+        _KEPT.extend(mine)
+        return out
+
+    return run_stage
+
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 
+@stage
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rejected documents go."""
     return quality_rules.judge(docs.select(*COLUMNS)).where("kept").select(*COLUMNS)
 
 
+@stage
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Repeated passages are cut out; a document of which nothing is left goes."""
     cut = line_dedup.dedup_lines(docs.select(*COLUMNS))
@@ -27,6 +51,7 @@ def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return cut.where(left).withColumn("n_chars", F.length("text").cast("long")).select(*COLUMNS)
 
 
+@stage
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of linked documents (five-word shingles, similarity 0.8 or more) the one with the least doc_id stays."""
     docs = docs.select(*COLUMNS)
@@ -34,11 +59,13 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     return docs.join(groups.where("doc_id <> component_id").select("doc_id"), "doc_id", "left_anti").select(*COLUMNS)
 
 
+@stage
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Copies by source, all sources to the same weight, in shuffled order."""
     return source_mixing.mix_sources(docs.select(*COLUMNS)).select(*COLUMNS)
 
 
+@stage
 def encoding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Piece ids, read back as text to prove the round trip."""
     ids = sentencepiece_codec.encode(docs.select(*COLUMNS), decoded_col="decoded")
@@ -59,6 +86,9 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for name, stage in STAGES:
-        docs = saved(stage(spark, docs, sf_dir), f"pipeline-{name}")
+    for name, step in STAGES:
+        path = f"{checkpoint_root(spark)}/pipeline-{name}-{uuid.uuid4().hex}"
+        out = step(spark, docs, sf_dir)
+        out.write.parquet(path)
+        docs = spark.read.schema(out.schema).parquet(path)
     return docs

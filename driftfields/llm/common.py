@@ -6,6 +6,7 @@ import os
 import re
 import uuid
 from collections.abc import Iterable, Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -75,17 +76,46 @@ def saved(df: DataFrame, what: str) -> DataFrame:
     path = f"{checkpoint_root(spark)}/{what}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     _SAVED.append(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._saved_at = path
+    return out
+
+
+def _delete(spark: SparkSession, path: str) -> bool:
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return bool(p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True))
+
+
+def forget(*tables: DataFrame) -> None:
+    """Delete tables of saved() that nothing will read again."""
+    for t in tables:
+        if t._saved_at in _SAVED:
+            _SAVED.remove(t._saved_at)
+        _delete(t.sparkSession, t._saved_at)
+
+
+@contextmanager
+def collecting() -> Iterator[list[str]]:
+    """The paths that saved() writes inside and that are still there at the end."""
+    before = set(_SAVED)
+    mine: list[str] = []
+    yield mine
+    mine += [p for p in _SAVED if p not in before]
+
+
+def release(spark: SparkSession, paths: list[str]) -> None:
+    """Delete saved tables by path."""
+    for p in paths:
+        if p in _SAVED:
+            _SAVED.remove(p)
+            _delete(spark, p)
 
 
 def clear_saved(spark: SparkSession) -> int:
     """Delete every table that saved() wrote in this process; call it when results are consumed."""
-    jvm = spark.sparkContext._jvm
-    conf = spark.sparkContext._jsc.hadoopConfiguration()
     n = 0
     while _SAVED:
-        path = jvm.org.apache.hadoop.fs.Path(_SAVED.pop())
-        n += bool(path.getFileSystem(conf).delete(path, True))
+        n += _delete(spark, _SAVED.pop())
     return n
 
 

@@ -5,9 +5,10 @@ hashes of word n-grams (texts with fewer words: the whole sequence as one).
 
 1. Equal sets collapse to one node, by a 128-bit digest of the set.
 2. Size bands (upper edge = RATIO x lower edge) bound the difference of two
-   linked sets by H. The hash range is cut into H + 1 parts, so one part must
-   agree in full: parts' digests are the tiles' keys. A set also enters the next
-   band's tiles if it is large enough to link into that band.
+   linked sets by H. The hash range is cut into K > H parts, so K - H of them must
+   agree in full: digests of parts are the tiles' keys. Empty parts give none,
+   unless a set has K - H of them: then pairs of them do. A set also enters the
+   next band's tiles if it is large enough to link into that band.
 3. Tasks send at most two entries per key to range shards, which find the keys
    that different sets share; these go to the shared folder as sorted arrays.
 4. A second pass over the texts gives the members of shared keys, with their
@@ -28,6 +29,7 @@ other columns are not read.
 
 from __future__ import annotations
 
+import math
 import uuid
 
 import numpy as np
@@ -36,8 +38,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from driftfields.llm.common import WordHashes, checkpoint_root, column, lower_words, mix, pack_sorted, saved, texts_of, unpack_sorted
-from driftfields.llm.shared_files import make_folder, mapped, put_array
+from driftfields.llm.common import WordHashes, checkpoint_root, column, forget, lower_words, mix, pack_sorted, saved, texts_of, unpack_sorted
+from driftfields.llm.shared_files import drop_folder, make_folder, mapped, put_array
 
 _U = np.uint64
 RATIO = 1.4
@@ -55,11 +57,24 @@ class Bands:
         while self.lower[-1] < 1 << 40:
             self.lower.append(max(self.lower[-1] + 1, int(self.lower[-1] * RATIO)))
         self.edges: dict[int, np.ndarray] = {}
-
-    def parts(self, band: int) -> int:
-        """Linked sets of size up to s differ in at most 2 s (den - num) / (den + num) places."""
-        top = self.lower[band + 1] - 1
-        return 2 * top * (self.den - self.num) // (self.den + self.num) + 1
+        self.counts: dict[int, tuple[int, int]] = {}
+
+    def parts(self, band: int) -> tuple[int, int]:
+        """(parts, how many of them agree at least) for linked sets of a band.
+
+        Linked sets of size up to s differ in at most 2 s (den - num) / (den + num)
+        places. Beyond one part more than that there are about twice as many as
+        stay empty by chance, so that agreement on empty parts alone is rare.
+        """
+        if band not in self.counts:
+            top = self.lower[band + 1] - 1
+            least = max(1, self.lower[band] * self.num // self.den)
+            differ = 2 * top * (self.den - self.num) // (self.den + self.num)
+            k = differ + 1
+            for _ in range(4):
+                k = differ + 1 + min(math.ceil(2 * k * math.exp(-least / k)) + 1, differ + 1) if differ else 1
+            self.counts[band] = k, k - differ
+        return self.counts[band]
 
     def of(self, n: int) -> list[int]:
         b = int(np.searchsorted(self.lower, n, side="right")) - 1
@@ -96,11 +111,17 @@ def tile_keys(u: np.ndarray, bands: Bands) -> np.ndarray:
     sums = np.concatenate((np.zeros(1, _U), np.cumsum(mix(u ^ _U(0x2545F4914F6CDD1D)), dtype=_U)))
     out = []
     for b in bands.of(len(u)):
-        k = bands.parts(b)
+        k, agree = bands.parts(b)
         at = np.concatenate(([0], np.searchsorted(u, bands.cuts(k)), [len(u)]))
         part = sums[at[1:]] - sums[at[:-1]]
         salt = np.arange(k, dtype=_U) * _U(0xD1342543DE82EF95) + _U((b + 1) * 0xAF251AF3B0F025B5 & (1 << 64) - 1)
-        out.append(mix(mix(part) + salt) >> _U(64 - KEY_BITS))
+        empty = at[1:] == at[:-1]
+        out.append(mix(mix(part) + salt)[~empty] >> _U(64 - KEY_BITS))
+        # sets that agree on empty parts alone agree on this many; two of them make a key
+        if empty.sum() >= agree:
+            e = salt[empty]
+            i, j = np.triu_indices(len(e), 1) if agree > 1 else (np.arange(len(e)),) * 2
+            out.append(mix(mix(e[i]) + e[j] + _U(1)) >> _U(64 - KEY_BITS))
     return np.concatenate(out)
 
 
@@ -284,20 +305,26 @@ def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFram
         return bool(may_link(fold(p, to), np.int64(n), fold(q, to), np.int64(m), num, den))
 
     close = saved(_decided(pairs, sets, "bits", by_bits), "join-close")
-    return _decided(close, sets, "grams", lambda n, x, m, y: linked(x, y, num, den)).distinct()
+    links = saved(_decided(close, sets, "grams", lambda n, x, m, y: linked(x, y, num, den)).distinct(), "join-links")
+    forget(close)
+    return links
 
 
 def components(edges: DataFrame, nodes: DataFrame) -> DataFrame:
     """nodes(node), edges(a, b) -> (node, comp), comp being the least node that paths reach."""
     both = saved(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).where("a <> b").distinct(), "join-edges")
     labels = saved(nodes.join(both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("low")), "node", "left").select("node", F.least("node", "low").alias("comp")), "join-labels")
+    old = labels
     while True:
         near = both.join(labels.select(F.col("node").alias("b"), F.col("comp").alias("c")), "b").groupBy(F.col("a").alias("node")).agg(F.min("c").alias("c"))
         lower = labels.join(near, "node", "left").select("node", F.col("comp").alias("was"), F.least("comp", "c").alias("comp"))
         jump = labels.select(F.col("node").alias("comp"), F.col("comp").alias("root"))
         new = saved(lower.join(jump, "comp", "left").select("node", "was", F.least("comp", "root").alias("comp")), "join-labels")
         labels = new.select("node", "comp")
+        forget(old)
+        old = new
         if not new.where("was <> comp").limit(1).count():
+            forget(both)
             return labels
 
 
@@ -347,7 +374,8 @@ def join_components(docs: DataFrame, shingle: int = 3, num: int = 90, den: int =
     make_folder(root)
     sizes = _shared_keys(_first_pass(docs, shingle, bands, parts), root)
     second = saved(_second_pass(docs, shingle, bands, parts, root, sizes), "join-second")
-    rows = second.where("key is null and grams is null").select("doc_id", "n", "d1", "d2")
+    drop_folder(root)
+    rows = saved(second.where("key is null and grams is null").select("doc_id", "n", "d1", "d2"), "join-rows")
     arrays = second.where("grams is not null")
     # a set is named by one document that sent its arrays; these move once and stay dealt by that name
     named = saved(arrays.groupBy("d1", "d2").agg(F.min("doc_id").alias("node")), "join-named")
@@ -358,7 +386,7 @@ def join_components(docs: DataFrame, shingle: int = 3, num: int = 90, den: int =
     tiles = members.groupBy("key").agg(F.min("node").alias("center"), F.count("*").alias("m")).where("m > 1")
     tiled = members.join(tiles, "key")
     stars = saved(tiled.where("node <> center").select(F.col("center").alias("a"), F.col("node").alias("b")).distinct(), "join-stars")
-    links = saved(_verified(stars, sets, num, den), "join-links")
+    links = _verified(stars, sets, num, den)
     nodes = named.select("node").distinct()
     labels = components(links, nodes)
     # pairs with the center are decided; tiles of two have no others
@@ -373,6 +401,8 @@ def join_components(docs: DataFrame, shingle: int = 3, num: int = 90, den: int =
     reps = rows.where("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("low"))
     classes = reps.join(named.join(labels, "node").select("d1", "d2", "comp"), ["d1", "d2"], "left")
     least = classes.where("comp is not null").groupBy("comp").agg(F.min("low").alias("least"))
-    classes = classes.join(least, "comp", "left").select("d1", "d2", F.coalesce("least", "low").alias("component_id"))
+    classes = saved(classes.join(least, "comp", "left").select("d1", "d2", F.coalesce("least", "low").alias("component_id")), "join-classes")
+    sets.unpersist()
+    forget(second, named, members, stars, links, more)
     full = rows.where("n > 0").join(classes, ["d1", "d2"]).select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     return full.union(rows.where("n = 0").select("doc_id", "n", "doc_id"))

@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from driftfields.llm.common import mix, saved, texts_of
+from driftfields.llm.common import forget, mix, saved, texts_of
 
 MAX_LINES = 64
 
@@ -102,6 +102,7 @@ def dedup_lines(docs: DataFrame, max_lines: int = MAX_LINES) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.int32()), pa.array(out[3], pa.int64()), pa.array(out[4], pa.string())], ["doc_id", "_key", "pos", "h", "chunk"])
 
     members = saved(candidates.mapInArrow(read, "doc_id long, _key long, pos int, h long, chunk string"), "line-members")
+    forget(found)
     place = F.struct("doc_id", "pos", "_key")
     first = members.groupBy("h", "chunk").agg(F.min(place).alias("first"))
     drop = members.join(first, ["h", "chunk"]).where(place != F.col("first")).groupBy("doc_id", "_key").agg(F.collect_set("pos").alias("_at"))

@@ -42,7 +42,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from driftfields.llm import elias_fano
-from driftfields.llm.common import RUN_SCHEMA, Run, WordHashes, checkpoint_root, column, lower_words, merge_rows, pack_counts, pack_sorted, run_batches, saved, texts_of, thin, unpack_counts, unpack_sorted
+from driftfields.llm.common import RUN_SCHEMA, Run, WordHashes, checkpoint_root, column, forget, lower_words, merge_rows, pack_counts, pack_sorted, run_batches, saved, texts_of, thin, unpack_counts, unpack_sorted
 from driftfields.llm.shared_files import make_folder, mapped, put_array
 
 _U = np.uint64
@@ -333,6 +333,7 @@ def train(docs: DataFrame, order: int = 2, shard_keys: int = SHARD_KEYS) -> tupl
 
     if any(r["total"] > share for r in rows.values()):
         hot += [(r["id"], r["n"]) for r in vocab.mapInArrow(hot_words, "id long, n long").collect()]  # at most total / share rows
+    forget(vocab)
     ids = tokens(docs, root)
     seen_ids = ids.where(~F.coalesce("held_out", F.lit(True)))
     contexts = words + 2
@@ -476,6 +477,7 @@ def _add_level(spark: SparkSession, root: str, ids_: DataFrame, last: bool, meta
                 yield pa.RecordBatch.from_arrays([pa.array([e[0] for e in ends], pa.int64()), pa.array([e[1] for e in ends], pa.float64())], ["ctx", "weight"])
 
     weights = saved(merged_.mapInArrow(smooth, "ctx long, weight double"), f"lm-weights{level}").collect()
+    forget(merged_)
     info["split"] = {str(r["ctx"]): r["weight"] for r in weights}
     del info["mass"]
     meta["levels"][str(level)] = info

@@ -30,8 +30,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from driftfields.llm.common import WordHashes, checkpoint_root, column, mix, saved, texts_of, thin, words
-from driftfields.llm.shared_files import make_folder, mapped, put_array
+from driftfields.llm.common import WordHashes, checkpoint_root, collecting, column, mix, release, saved, texts_of, thin, words
+from driftfields.llm.shared_files import drop_folder, make_folder, mapped, put_array
 
 _U = np.uint64
 ORDER = 4
@@ -285,9 +285,12 @@ def judge(docs: DataFrame, order: int = ORDER, width: float = WIDTH, least: floa
     """docs(doc_id, text, lang, ...) with OWN and kept."""
     root = f"{checkpoint_root(docs.sparkSession)}/kn-{uuid.uuid4().hex}"
     make_folder(root)
-    grams = saved(count_grams(docs, order), "kn-grams")
-    store(kneser_ney(grams, order), root)
+    with collecting() as tables:
+        grams = saved(count_grams(docs, order), "kn-grams")
+        store(kneser_ney(grams, order), root)
+    release(docs.sparkSession, tables)
     rows = saved(measure(docs, root, order, keep_text), "quality-rows")
+    drop_folder(root)
     # as many rows as languages: adaptive execution broadcasts it, or splits a hot language
     limits = saved(bands(rows, width, least), "quality-bands")
     limits = F.broadcast(limits) if limits.limit(10_001).count() <= 10_000 else limits

@@ -213,19 +213,17 @@ def heldout_loglik_m2(spark, sf):
     return ev(test).join(test.select("frame_id", "state"), "frame_id").join(low, "state").select("frame_id", "state", r(F.col("evidence") - F.col("low"), 3).alias("loglik"))
 
 
-@query(f"""WITH {DAY_POINTS}, f AS (SELECT *, row_number() OVER (PARTITION BY frame_id ORDER BY obs_id) AS k FROM obs),
-p AS (SELECT a.frame_id, a.y AS y1, b.y AS y2, 8.0 * exp(-(a.x - b.x) * (a.x - b.x) / 0.18) AS c, 8.0 * exp(-(a.x - 0.5) * (a.x - 0.5) / 0.18) AS t1, 8.0 * exp(-(b.x - 0.5) * (b.x - 0.5) / 0.18) AS t2 FROM f a JOIN f b ON a.frame_id = b.frame_id AND a.k = 1 AND b.k = 2)
+@query(f"""WITH {DAY_POINTS},
+p AS (SELECT a.obs_id // 2 AS frame_id, a.y AS y1, b.y AS y2, 8.0 * exp(-(a.x - b.x) * (a.x - b.x) / 0.18) AS c, 8.0 * exp(-(a.x - 0.5) * (a.x - 0.5) / 0.18) AS t1, 8.0 * exp(-(b.x - 0.5) * (b.x - 0.5) / 0.18) AS t2 FROM obs a JOIN obs b ON a.obs_id // 2 = b.obs_id // 2 AND a.obs_id < b.obs_id)
 SELECT frame_id, {rs('-ln(2 * pi()) - 0.5 * ln(81.0 - c * c) - 0.5 * (9.0 * y1 * y1 - 2 * c * y1 * y2 + 9.0 * y2 * y2) / (81.0 - c * c)', 5)} AS loglik,
  {rs('(t1 * (9.0 * y1 - c * y2) + t2 * (9.0 * y2 - c * y1)) / (81.0 - c * c)', 5)} AS mean, {rs('8.0 - (9.0 * t1 * t1 - 2 * c * t1 * t2 + 9.0 * t2 * t2) / (81.0 - c * c)', 5)} AS var FROM p""")
 def gp_exact_small(spark, sf):
-    from pyspark.sql.window import Window as W
-
-    obs = day_planted(spark, sf)[0]
-    two = obs.withColumn("k", F.row_number().over(W.partitionBy("frame_id").orderBy("obs_id"))).where("k <= 2").drop("k", "zone", "odd")
-    targets = spark.range(1, 31).select(F.col("id").alias("frame_id"), F.lit(0).cast("long").alias("target_id"), F.array(F.lit(0.5)).alias("x"))
-    post = gp_posterior(two.select("frame_id", "obs_id", "x", "y"), targets, 0.3, 8.0, 1.0)
-    ll = gp_log_marginal(Fr.pack(two, None), (1, 1), 0.3, [8.0], [1.0])
-    post = post.toDF("frame", "target_id", "mean", "var")
+    """All events as frames of two neighbouring points, where the exact process has a closed form."""
+    obs = day_planted(spark, sf)[0].withColumn("frame_id", F.floor(F.col("obs_id") / 2)).select("frame_id", "obs_id", "x", "y")
+    packed = Fr.pack(obs, 500).where("n = 2")
+    targets = packed.select((F.col("frame_id") + 0).alias("frame_id"), F.lit(0).cast("long").alias("target_id"), F.array(F.lit(0.5)).alias("x"))
+    post = gp_posterior(obs, targets, 0.3, 8.0, 1.0).toDF("frame", "target_id", "mean", "var")
+    ll = gp_log_marginal(packed, (1, 1), 0.3, [8.0], [1.0])
     return ll.join(post, F.col("frame_id") == F.col("frame")).select("frame_id", r("loglik", 5).alias("loglik"), r("mean", 5).alias("mean"), r("var", 5).alias("var"))
 
 
@@ -576,7 +574,7 @@ def fit_one_block(spark, sf):
 
 @query()
 def fit_exact_fields(spark, sf):
-    return _assigned(spark, sf, S.Planted(4 * S.HOUR, 1, 4, 1.0, 8, frames=40), emission="exact", m0=20, n0=1)
+    return _assigned(spark, sf, S.Planted(4 * S.HOUR, 1, 4, 1.0, 8), emission="exact", m0=15, n0=1)
 
 
 @query()
@@ -633,17 +631,17 @@ def tune_n0(spark, sf):
 
 @query()
 def sparse_gradient(spark, sf):
-    """One frame's generic gradient fit against fixed knots."""
+    """The generic gradient fit of each frame, which fixed knots replace."""
     from driftfields.operators.sparse import fit_sparse_gradient
 
     obs, _ = day_planted(spark, sf)
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("obs_id").head(120)
-        f = fit_sparse_gradient(np.stack(pdf["x"].to_numpy()), np.array([v[0] for v in pdf["y"]]), 6, 25)
+        pdf = pdf.sort_values("obs_id")
+        f = fit_sparse_gradient(np.stack(pdf["x"].to_numpy()), np.array([v[0] for v in pdf["y"]]), 6, 20)
         return pd.DataFrame({"frame_id": [pdf["frame_id"].iloc[0]], "first": [f["trace"][0]], "last": [f["bound"]], "ell": [f["ell"]], "noise": [f["noise"]]})
 
-    return obs.where("frame_id <= 4").groupBy("frame_id").applyInPandas(run, "frame_id long, first double, last double, ell double, noise double")
+    return obs.groupBy("frame_id").applyInPandas(run, "frame_id long, first double, last double, ell double, noise double")
 
 
 @query()

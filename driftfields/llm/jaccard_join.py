@@ -16,7 +16,8 @@ hashes of word n-grams (texts with fewer words: the whole sequence as one).
 5. In every tile all members are first compared with the least one. Tiles whose
    members are then still in several components are compared in blocks: bit
    counts of bitmaps bound the overlap from above, and what remains is decided
-   by exact intersection of the sorted arrays.
+   by exact intersection of the sorted arrays; first each member with its
+   nearest one by that bound, then all pairs of components still apart.
 6. Components spread by least labels with pointer jumping.
 
 Comparing members with one first leaves out only pairs that are joined already,
@@ -146,13 +147,18 @@ def linked(a: np.ndarray, b: np.ndarray, num: int, den: int) -> bool:
     return den * both >= num * (len(a) + len(b) - both)
 
 
-def may_link(a: np.ndarray, na: np.ndarray, b: np.ndarray, nb: np.ndarray, num: int, den: int) -> np.ndarray:
-    """True unless the bitmaps (rows) show that too few n-grams can be shared.
+def most_shared(a: np.ndarray, na: np.ndarray, b: np.ndarray, nb: np.ndarray) -> np.ndarray:
+    """An upper bound of the overlap.
 
     A bit of A that B lacks stands for an n-gram of A that B lacks, so
     |A and B| <= |A| - count(A & ~B), and likewise for B.
     """
-    most = np.minimum(na - np.bitwise_count(a & ~b).sum(axis=-1, dtype=np.int64), nb - np.bitwise_count(b & ~a).sum(axis=-1, dtype=np.int64))
+    return np.minimum(na - np.bitwise_count(a & ~b).sum(axis=-1, dtype=np.int64), nb - np.bitwise_count(b & ~a).sum(axis=-1, dtype=np.int64))
+
+
+def may_link(a: np.ndarray, na: np.ndarray, b: np.ndarray, nb: np.ndarray, num: int, den: int) -> np.ndarray:
+    """True unless the bitmaps (rows) show that too few n-grams can be shared."""
+    most = most_shared(a, na, b, nb)
     return den * most >= num * (na + nb - most)
 
 
@@ -328,8 +334,12 @@ def components(edges: DataFrame, nodes: DataFrame) -> DataFrame:
             return labels
 
 
-def _open_pairs(open_: DataFrame, num: int, den: int, tasks: int) -> DataFrame:
-    """open_(key, node, comp, n, bits, center, m): pairs of nodes in different components that the bitmaps allow."""
+def _open_pairs(open_: DataFrame, num: int, den: int, tasks: int, nearest: bool) -> DataFrame:
+    """open_(key, node, comp, n, bits, center, m): pairs of nodes in different components that the bitmaps allow.
+
+    nearest: of a tile, for each node only the pair of the greatest possible
+    similarity, so that large groups of near copies join before pairs are listed.
+    """
     blocks = F.ceil(F.col("m") / BLOCK).cast("int")
     own = F.pmod(F.xxhash64("node"), blocks).cast("int")
     tiles = open_.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
@@ -347,12 +357,15 @@ def _open_pairs(open_: DataFrame, num: int, den: int, tasks: int) -> DataFrame:
         b = np.stack([fold(x, to) for x in bits])
         n, node, comp, own = (rows[c].to_numpy() for c in ("n", "node", "comp", "own"))
         for i in range(len(rows)):
-            j = np.arange(i + 1, len(rows))
+            j = np.arange(0 if nearest else i + 1, len(rows))
             j = j[(comp[j] != comp[i]) & (den * np.minimum(n[j], n[i]) >= num * np.maximum(n[j], n[i]))]
             if ti != tj:
                 j = j[own[j] != own[i]]
             if len(j):
-                j = j[may_link(b[i], n[i], b[j], n[j], num, den)]
+                most = most_shared(b[i], n[i], b[j], n[j])
+                j, most = (v[den * most >= num * (n[i] + n[j] - most)] for v in (j, most))
+                if nearest and len(j):
+                    j = j[[int(np.argmax(most / (n[i] + n[j] - most)))]]
                 out += [(min(int(node[i]), int(x)), max(int(node[i]), int(x))) for x in node[j]]
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -389,20 +402,29 @@ def join_components(docs: DataFrame, shingle: int = 3, num: int = 90, den: int =
     links = _verified(stars, sets, num, den)
     nodes = named.select("node").distinct()
     labels = components(links, nodes)
-    # pairs with the center are decided; tiles of two have no others
-    wide = tiled.where("m > 2").join(labels, "node")
-    mixed = wide.where("node <> center").groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("key")
-    open_ = wide.join(mixed, "key", "left_semi").join(sets.select("node", "n", "bits"), "node")
-    more = saved(_open_pairs(open_, num, den, parts).join(stars, ["a", "b"], "left_anti"), "join-open")
-    if more.limit(1).count():
-        extra = saved(_decided(more, sets, "grams", lambda n, x, m, y: linked(x, y, num, den)).distinct(), "join-extra")
-        if extra.limit(1).count():
-            labels = components(links.union(extra), nodes)
+    tested = [stars]
+    for nearest in (True, False):
+        # pairs with the center are decided; tiles of two have no others
+        wide = tiled.where("m > 2").join(labels, "node")
+        mixed = wide.where("node <> center").groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("key")
+        open_ = wide.join(mixed, "key", "left_semi").join(sets.select("node", "n", "bits"), "node")
+        more = _open_pairs(open_, num, den, parts, nearest)
+        for t in tested:
+            more = more.join(t, ["a", "b"], "left_anti")
+        more = saved(more, "join-open")
+        tested.append(more)
+        if more.limit(1).count():
+            extra = saved(_decided(more, sets, "grams", lambda n, x, m, y: linked(x, y, num, den)).distinct(), "join-links")
+            if extra.limit(1).count():
+                old, links = links, saved(links.union(extra), "join-links")
+                forget(old)
+                labels = components(links, nodes)
+            forget(extra)
     reps = rows.where("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("low"))
     classes = reps.join(named.join(labels, "node").select("d1", "d2", "comp"), ["d1", "d2"], "left")
     least = classes.where("comp is not null").groupBy("comp").agg(F.min("low").alias("least"))
     classes = saved(classes.join(least, "comp", "left").select("d1", "d2", F.coalesce("least", "low").alias("component_id")), "join-classes")
     sets.unpersist()
-    forget(second, named, members, stars, links, more)
+    forget(second, named, members, links, *tested)
     full = rows.where("n > 0").join(classes, ["d1", "d2"]).select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     return full.union(rows.where("n = 0").select("doc_id", "n", "doc_id"))

@@ -49,7 +49,7 @@ _U = np.uint64
 SHARD_KEYS = 1_000_000
 STEP = 1 / 2048  # of a log10
 SLICE_TOKENS = 100_000
-REMEMBERED = 250_000
+REMEMBERED = 500_000
 #: Distinct keys that a counting task holds before it sends them on.
 RUN_KEYS = 1_000_000
 

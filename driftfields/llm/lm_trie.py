@@ -267,7 +267,7 @@ def _merge(pdf: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"shard": [int(pdf["shard"].iloc[0])], "keys": [pack_sorted(k)], "counts": [pack_counts(c)], "n": [len(k)], "total": [int(c.sum())], **{f"n{j}": [int((c == j).sum())] for j in (1, 2, 3, 4)}})
 
 
-def train(docs: DataFrame, order: int = 2, shard_keys: int = SHARD_KEYS) -> tuple[str, DataFrame]:
+def train(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> tuple[str, DataFrame]:
     """Train on the rows of docs(doc_id, held_out, text) that are not held out.
 
     Returns the folder of the model and tokens() of all rows.
@@ -524,7 +524,7 @@ def score(ids: DataFrame, root: str) -> DataFrame:
     return ids.mapInArrow(run, SCORES)
 
 
-def train_and_score(docs: DataFrame, order: int = 2, shard_keys: int = SHARD_KEYS) -> DataFrame:
+def train_and_score(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> DataFrame:
     """Train on the rows outside the held-out fold, score all rows."""
     root, ids = train(docs.select("doc_id", "text", is_held_out().alias("held_out")), order, shard_keys)
     return score(ids, root)

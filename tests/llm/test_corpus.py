@@ -129,6 +129,14 @@ def test_lm_equals_brute_force(spark, order, shard):
     assert sum(prob(ctx, w) for w in uni) + prob(ctx, b"\x00never") == pytest.approx(1)
 
 
+def test_op4_query_is_a_trigram_model(spark):
+    docs = {k: r.text for k, r in all_docs(spark).items()}
+    _, _, prob = brute_lm(docs, 3)
+    for r in registry.op4_lm_scoring(spark, SMALL).collect()[:40]:
+        x = ["<s>", *docs[r.doc_id].encode().lower().split(), None]
+        assert r.score == pytest.approx(sum(math.log10(prob(x[max(0, i - 2) : i], x[i])) for i in range(1, len(x))), abs=r.n_tokens * lm_trie.STEP)
+
+
 def test_lm_edges(spark):
     rows = {r.doc_id: r for r in lm_trie.train_and_score(documents(spark, [None, "", "A a a", "b" * 50, "a\x0bb c"] * 3)).collect()}
     assert len(rows) == 15 and rows[0].n_tokens == 1 and rows[2].n_tokens == 4 and rows[4].n_tokens == 3

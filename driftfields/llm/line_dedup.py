@@ -1,11 +1,15 @@
 """Removal of repeated passages as content-defined chunks of lines.
 
-A text is cut into lines at "\\n". A rolling hash over the hashes of the last
-two lines ends a chunk where it is less than before and not more than behind (a
-third of all lines, never two in a row; ``max_lines`` at most, the text's end
-ends one too), so a passage is cut alike wherever it stands. Chunks of several lines
-with a word that occur more than once in the corpus are compared byte by byte,
-and of equal ones only the first, by (doc_id, position), stays.
+A text is cut into lines at "\\n". A line of ``LONG`` words or more is a chunk of
+its own, wherever it stands. Between long lines, shorter ones form chunks of two
+lines or more that end where a line's hash is less than that of the line before
+and not more than that of the line behind (``max_lines`` at most); that depends
+on the line before and the two behind. Of a repeated passage, all long lines go
+and all chunks of short lines between them; what can stay is short lines at its
+edges and single short lines between long ones. A passage of over 50 words in at
+most five lines has a long line. Long lines, and chunks of several lines with a
+word, that occur more than once in the corpus are compared byte by byte, and of
+equal ones only the first, by (doc_id, position), stays.
 
 Three narrow tables carry this: chunk hashes (counted with map-side combine);
 texts of chunks whose hash repeats, joined to their documents by key; and the
@@ -27,38 +31,51 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from driftfields.llm.common import forget, mix, saved, texts_of
+from driftfields.llm.common import forget, saved, texts_of
 
 MAX_LINES = 64
+#: 51 words in five lines leave one line of 11 words at least.
+LONG = 11
+
+
+def is_long(line: str) -> bool:
+    return len(line.split(None, LONG - 1)) >= LONG
 
 
 def chunks_of(text: str, max_lines: int = MAX_LINES) -> list[list[str]]:
     """The text's lines, cut into chunks.
 
-    A cut depends on the four lines around it alone, never on an earlier cut, so
+    A cut depends on four lines around it at most, never on an earlier cut, so
     inside equal passages all cuts are equal.
     """
     lines = text.split("\n")
     n = len(lines)
-    if n < 4:
-        return [lines]
-    h = np.fromiter((xxhash.xxh3_64_intdigest(x.encode("utf-8", "surrogatepass")) for x in lines), np.uint64, n)
-    roll = mix(h[:-1] * np.uint64(0x9E3779B97F4A7C15) + h[1:])
-    low = (roll[:-2] > roll[1:-1]) & (roll[1:-1] <= roll[2:])
-    ends = (np.flatnonzero(low) + 3).tolist()
+    long = np.fromiter(map(is_long, lines), bool, n)
+    end = np.zeros(n, bool)
+    end[long] = True
+    end[:-1] |= long[1:]
+    end[-1] = True
+    if n > 3:
+        short = ~long
+        near = short[:-3] & short[1:-2] & short[2:-1] & short[3:]
+        if near.any():
+            h = np.zeros(n, np.uint64)
+            for k in np.flatnonzero(short).tolist():
+                h[k] = xxhash.xxh3_64_intdigest(lines[k].encode("utf-8", "surrogatepass"))
+            end[1:-2] |= near & (h[:-3] > h[1:-2]) & (h[1:-2] <= h[2:-1])
     out, at = [], 0
-    for e in [*ends, n]:
+    for e in (np.flatnonzero(end) + 1).tolist():
         while e - at > max_lines:
             out.append(lines[at : at + max_lines])
             at += max_lines
-        if e > at:
-            out.append(lines[at:e])
-            at = e
+        out.append(lines[at:e])
+        at = e
     return out
 
 
 def multi(chunk: list[str]) -> bool:
-    return len(chunk) > 1 and any(x.split() for x in chunk)
+    """Several lines with a word, or a long line."""
+    return any(x.split() for x in chunk) if len(chunk) > 1 else is_long(chunk[0])
 
 
 def _hash(chunk: str) -> int:

@@ -75,6 +75,28 @@ def test_op3_query(spark):
     assert {r.doc_id: r.text for r in registry.op3_line_dedup(spark, SMALL).collect()} == brute_lines(docs)
 
 
+def test_line_dedup_finds_short_passages_inside_longer_texts(spark):
+    rng = random.Random(3)
+    line = lambda n: " ".join(f"w{rng.randrange(10**6)}" for _ in range(n))
+    own = lambda: [line(rng.choice([3, 8, 20, 30])) for _ in range(rng.randint(4, 9))]
+    texts, planted = [], []
+    for n_lines in (1, 2, 3, 4, 5):
+        for _ in range(12):
+            sizes = [51 // n_lines + 1 + rng.randint(0, 6) for _ in range(n_lines)]
+            passage = [line(n) for n in sizes]
+            planted.append((len(texts) + 1, passage))
+            texts += ["\n".join(own() + passage + own()) for _ in range(2)]
+    got = {r.doc_id: r.text.split("\n") for r in line_dedup.dedup_lines(documents(spark, texts)).collect()}
+    assert all(x not in got[k] and x in got[k - 1] for k, passage in planted for x in passage)
+    # nothing else goes
+    assert all(got[k] == [x for x in texts[k].split("\n") if x not in passage] for k, passage in planted)
+    assert all(got[k - 1] == texts[k - 1].split("\n") for k, _ in planted)
+    # short lines between long ones go, short lines at the edge may stay
+    mixed = [line(30), line(4), line(5), line(40)]
+    got = line_dedup.dedup_lines(documents(spark, ["\n".join(own() + mixed + own()) for _ in range(2)])).orderBy("doc_id").collect()
+    assert not any(x in got[1].text for x in mixed)
+
+
 # language model
 def brute_lm(docs, order):
     train = [docs[k].encode().lower().split() + [None] for k in sorted(docs) if zlib.crc32(str(k).encode()) % 10]

@@ -23,23 +23,32 @@ class MixtureResult:
     seconds: float
 
 
-def dirichlet_gp_mixture(obs: DataFrame, knots: np.ndarray, concentration: float = 1.0, sweeps: int = 3, n_cap: int = 30, seed: int = 0, search: GpSearch | None = None, emission: str = "lowrank") -> MixtureResult:
-    """Sequential by nature: a chain is one task over all frames of a replica (no more than n_cap points of each)."""
+def dirichlet_gp_mixture(obs: DataFrame, knots: np.ndarray, concentration: float = 1.0, sweeps: int = 3, n_cap: int | None = None, seed: int = 0, search: GpSearch | None = None, emission: str = "lowrank") -> MixtureResult:
+    """Sequential by nature: a chain is one task over all frames of a replica; frames are fitted apart before.
+
+    All points count; n_cap keeps as many evenly spread ones of each frame (30 in the published comparison).
+    """
     t0, s = time.time(), search or GpSearch()
     packed = pack(obs, None)
 
+    def fits(batches):
+        for pdf in batches:
+            rows = []
+            for b, t, n, x, y in zip(pdf["block_id"], pdf["frame_id"], pdf["n"], pdf["x"], pdf["y"]):
+                x, y = unpack(x, len(x) // int(n)), unpack(y, len(y) // int(n))
+                if n_cap is not None and len(x) > n_cap:
+                    pick = np.linspace(0, len(x) - 1, n_cap).astype(int)
+                    x, y = x[pick], y[pick]
+                g, amp, noise, _ = fit_frame(x, y, s)
+                rows.append((b, t, len(x), x.ravel().tolist(), y.ravel().tolist(), g, amp.tolist(), noise.tolist()))
+            yield pd.DataFrame(rows, columns=["block_id", "frame_id", "n", "x", "y", "ell_id", "amp", "noise"])
+
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("frame_id")
         rng = np.random.default_rng(seed)
-        dx = len(pdf["x"].iloc[0]) // int(pdf["n"].iloc[0])
-        dy = len(pdf["y"].iloc[0]) // int(pdf["n"].iloc[0])
         data = []
-        for t, x, y in zip(pdf["frame_id"], pdf["x"], pdf["y"]):
-            x, y = unpack(x, dx), unpack(y, dy)
-            if len(x) > n_cap:
-                pick = np.linspace(0, len(x) - 1, n_cap).astype(int)
-                x, y = x[pick], y[pick]
-            data.append((int(t), x, y, *fit_frame(x, y, s)[:3]))
+        for t, n, x, y, g, amp, noise in zip(pdf["frame_id"], pdf["n"], pdf["x"], pdf["y"], pdf["ell_id"], pdf["amp"], pdf["noise"]):
+            data.append((int(t), unpack(x, len(x) // int(n)), unpack(y, len(y) // int(n)), int(g), np.asarray(amp), np.asarray(noise)))
         noise = np.mean([d[5] for d in data], 0)
         basis = Basis(knots, s.ells, s.kind)
         frames = [make_frame(basis, t, x, y, g, amp, noise) for t, x, y, g, amp, _ in data]
@@ -73,5 +82,7 @@ def dirichlet_gp_mixture(obs: DataFrame, knots: np.ndarray, concentration: float
                 fields[k].add(f)
         return pd.DataFrame({"frame_id": pdf["frame_id"], "state": np.unique(z, return_inverse=True)[1].astype("int32"), "loglik": ll})
 
-    rows = packed.groupBy("block_id").applyInPandas(run, "frame_id long, state int, loglik double").toPandas()
+    parts = max(8, packed.sparkSession.sparkContext.defaultParallelism)
+    fitted = packed.repartition(parts, "frame_id").mapInPandas(fits, "block_id long, frame_id long, n long, x array<double>, y array<double>, ell_id int, amp array<double>, noise array<double>")
+    rows = fitted.groupBy("block_id").applyInPandas(run, "frame_id long, state int, loglik double").toPandas()
     return MixtureResult(rows, int(rows["state"].nunique()), float(rows["loglik"].mean()), time.time() - t0)

@@ -116,7 +116,7 @@ def w7(spark, sf, salt="0"):
     obs, truth = planted(spark, sf, S.Planted(MIN15, 2, 9, 1.0, 8, salt, frames=600, censor=True))
     yield {"method": "full"} | full(obs, truth, 9, config(2))[0]
     yield {"method": "gaussian_hmm_15"} | other(spark, gaussian_hmm(obs, 15, bins=4, domain=(-1.0, 1.0)), truth, 9)
-    yield {"method": "dirichlet_gp_mixture"} | other(spark, dirichlet_gp_mixture(obs, K.grid_knots(10), search=WIDE), truth, 9)
+    yield {"method": "dirichlet_gp_mixture"} | other(spark, dirichlet_gp_mixture(obs, K.grid_knots(10), n_cap=30, search=WIDE), truth, 9)
 
 
 def w8(spark, sf, salt="0"):

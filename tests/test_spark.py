@@ -242,3 +242,19 @@ def test_entry(spark):
     rows = e.entry(spark).collect()
     assert len(rows) == 30 and len({r.state for r in rows}) <= 5
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+def test_dirichlet_mixture_uses_all_points(spark):
+    from driftfields.baselines.dirichlet_mixture import dirichlet_gp_mixture
+    from driftfields.operators.forward import make_frame
+    from driftfields.operators.gp import fit_frame
+    from driftfields.operators.sparse import Basis
+
+    rng = np.random.default_rng(0)
+    x, y = rng.random((70, 1)), rng.normal(size=(70, 1))
+    obs = spark.createDataFrame([(1, k, x[k].tolist(), y[k].tolist()) for k in range(70)], "frame_id long, obs_id long, x array<double>, y array<double>")
+    z, s = knots.line_knots(10), GpSearch()
+    g, amp, noise, _ = fit_frame(x, y, s)
+    want = make_frame(Basis(z, s.ells, s.kind), 1, x, y, g, amp, noise).fresh
+    assert dirichlet_gp_mixture(obs, z, sweeps=1).loglik_per_frame == pytest.approx(want)
+    assert abs(dirichlet_gp_mixture(obs, z, sweeps=1, n_cap=30).loglik_per_frame) < 0.6 * abs(want)

@@ -17,6 +17,8 @@ from driftfields.operators.sparse import Basis, ExactField, Field
 RESULT = "kind string, block_id long, frame_id long, local_state int, oracle int, loglik double, ell_id int, amp array<double>, n_frames long, n_obs long, feature array<double>"
 #: Above so many numbers the merge runs as a distributed k-means instead of on the driver.
 DRIVER_NUMBERS = 20_000_000
+#: Numbers of merged states that are all tried; larger ones are first tried in steps.
+EACH_K = 64
 
 
 @dataclass(frozen=True)
@@ -116,17 +118,47 @@ def silhouette_np(x: np.ndarray, labels: np.ndarray) -> float:
     return float(s.mean())
 
 
+def search_k(k_low: int, k_high: int, attempt):
+    """(what attempt gave for the best k, scores) for attempt(k) -> (score, result); ties: the smaller k.
+
+    Every k up to EACH_K is tried, then up to k_high in steps of a sixteenth, and
+    last every k between the neighbours of the best.
+    """
+    scores: dict[int, float] = {}
+    best: list = [None, None, None]
+
+    def go(ks) -> None:
+        for k in ks:
+            if k not in scores:
+                scores[k], made = attempt(k)
+                if best[0] is None or scores[k] > best[1] + 1e-6 or (k < best[0] and scores[k] >= best[1] - 1e-6):
+                    best[:] = k, scores[k], made
+
+    low = max(k_low, 2)
+    go(range(low, min(k_high, EACH_K) + 1))
+    k = max(low, EACH_K + 1)
+    while k < k_high:
+        go([k])
+        k += max(1, k // 16)
+    if low <= k_high:
+        go([k_high])
+    if best[0] is not None:
+        tried = sorted(scores)
+        at = tried.index(best[0])
+        go(range(tried[max(at - 1, 0)], tried[min(at + 1, len(tried) - 1)]))
+    return best[2], scores
+
+
 def merge_features(x: np.ndarray, k_low: int, k_high: int, seed: int = 0) -> tuple[np.ndarray, dict[int, float]]:
     """Global state of each component by k-means, k by the best silhouette (ties: the smaller k)."""
-    scores, best = {}, None
-    for k in range(max(k_low, 2), k_high + 1):
+    def attempt(k: int):
         labels, _ = _kmeans(x, k, seed)
-        scores[k] = silhouette_np(x, labels)
-        if best is None or scores[k] > best[0] + 1e-6:
-            best = scores[k], labels
+        return silhouette_np(x, labels), labels
+
+    best, scores = search_k(k_low, k_high, attempt)
     if best is None:
         return np.zeros(len(x), int), scores
-    return np.unique(best[1], return_inverse=True)[1], scores
+    return np.unique(best, return_inverse=True)[1], scores
 
 
 def merge_distributed(fields: DataFrame, k_low: int, k_high: int, seed: int = 0) -> tuple[DataFrame, dict[int, float]]:
@@ -136,10 +168,10 @@ def merge_distributed(fields: DataFrame, k_low: int, k_high: int, seed: int = 0)
     from pyspark.ml.functions import array_to_vector
 
     data = fields.select("block_id", "local_state", array_to_vector("feature").alias("features")).persist()
-    best, scores = None, {}
-    for k in range(max(k_low, 2), k_high + 1):
+
+    def attempt(k: int):
         made = KMeans(k=k, seed=seed, maxIter=50).fit(data).transform(data)
-        scores[k] = ClusteringEvaluator().evaluate(made)
-        if best is None or scores[k] > best[0] + 1e-6:
-            best = scores[k], made
-    return best[1].select("block_id", "local_state", best[1]["prediction"].alias("state")), scores
+        return ClusteringEvaluator().evaluate(made), made
+
+    best, scores = search_k(k_low, k_high, attempt)
+    return best.select("block_id", "local_state", best["prediction"].alias("state")), scores

@@ -39,7 +39,6 @@ class FitConfig:
     search: GpSearch = GpSearch()
     noise: tuple[float, ...] | None = None
     k_range: tuple[int, int] | None = None
-    k_cap: int = 64
     guard: bool = True
     seed: int = 0
     polish: bool = True
@@ -336,7 +335,7 @@ def fit(obs: DataFrame, cfg: FitConfig, packed: DataFrame | None = None, fits: D
     comp = done.where("kind = 'field'").select("block_id", "local_state", "ell_id", "amp", "n_frames", "n_obs")
     sizes = comp.groupBy("block_id").agg(F.count("*").alias("k")).agg(F.max("k").alias("hi"), F.min("k").alias("lo"), F.sum("k").alias("all")).first()
     info: dict = {"components": int(sizes["all"]), "k_blocks": [int(sizes["lo"]), int(sizes["hi"])]}
-    k_low, k_high = cfg.k_range or (int(sizes["hi"]), max(int(sizes["hi"]), min(int(sizes["all"]) - 1, cfg.k_cap)))
+    k_low, k_high = cfg.k_range or (int(sizes["hi"]), max(int(sizes["hi"]), int(sizes["all"]) - 1))
     local = done.where("kind = 'frame'").select("block_id", "frame_id", "local_state", "oracle")
     spark = packed.sparkSession
     if blocks == 1:

@@ -258,3 +258,17 @@ def test_dirichlet_mixture_uses_all_points(spark):
     want = make_frame(Basis(z, s.ells, s.kind), 1, x, y, g, amp, noise).fresh
     assert dirichlet_gp_mixture(obs, z, sweeps=1).loglik_per_frame == pytest.approx(want)
     assert abs(dirichlet_gp_mixture(obs, z, sweeps=1, n_cap=30).loglik_per_frame) < 0.6 * abs(want)
+
+
+def test_fit_finds_more_than_64_states(spark):
+    rng = np.random.default_rng(1)
+    waves = 4 * rng.normal(size=(80, 4))
+    rows = []
+    for t in range(640):
+        field = (t // 4 * 7) % 80  # four frames of a field, two visits in different blocks
+        x = rng.random(12)
+        y = np.cos(np.pi * np.outer(x, np.arange(4))) @ waves[field] + 0.1 * rng.normal(size=12)
+        rows += [(t, 100 * t + k, [float(x[k])], [float(y[k])]) for k in range(12)]
+    obs = spark.createDataFrame(rows, "frame_id long, obs_id long, x array<double>, y array<double>")
+    fitted = model.fit(obs, model.FitConfig(knots.line_knots(8), m0=20, conc=ihmm.Concentrations(3, 2, 1), n0=0, polish=False))
+    assert fitted.info["components"] > 130 and 72 <= len(fitted.fields) <= 88

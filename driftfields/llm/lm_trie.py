@@ -462,10 +462,9 @@ def _add_level(spark: SparkSession, root: str, ids_: DataFrame, last: bool, meta
                 whole = context_counts(trie, own)
                 weight = np.clip(1 - sums / whole, 1e-12, 1)
                 low = trie.unigram(trie.counts(ids))
-                if level == 3:  # (v, w) below (u, v, w)
-                    v = last_ids(trie, level - 1, own)
-                    v = np.repeat(v, lens)
-                    low = trie.descend(2, v, ids, low)[0]
+                # (v, w) below (u, v, w), and so on
+                for below, node in enumerate(suffixes(trie, level - 1, own), 2):
+                    low = trie.descend(below, np.repeat(node, lens), ids, low)[0]
                 p = disc / np.repeat(whole, lens) + np.repeat(weight, lens) * 10**low
                 put_array(root, f"{level}-{s}-prob", _code(np.log10(p)))
                 lo, hi = int(own[0]), int(own[-1])
@@ -486,15 +485,32 @@ def _add_level(spark: SparkSession, root: str, ids_: DataFrame, last: bool, meta
     return int(sizes.sum()), [(k, c) for r in edges for k, c in zip(r["hot"], r["hot_n"])]
 
 
-def last_ids(trie: Trie, level: int, nodes: np.ndarray) -> np.ndarray:
-    """The last word of nodes of a level."""
-    out = np.empty(len(nodes), np.int64)
+def keys_of(trie: Trie, level: int, nodes: np.ndarray) -> np.ndarray:
+    """The keys of nodes of a level."""
+    out = np.empty(len(nodes), _U)
     off = trie.offsets[level]
     # of equal offsets (empty shards) the last one holds the node
     shard = np.searchsorted(off, nodes, side="right") - 1
     for s in np.unique(shard):
         sel = shard == s
-        out[sel] = (trie.part(level, int(s))[0].at(nodes[sel] - off[s]) % _U(trie.radix)).astype(np.int64)
+        out[sel] = trie.part(level, int(s))[0].at(nodes[sel] - off[s])
+    return out
+
+
+def suffixes(trie: Trie, level: int, nodes: np.ndarray) -> list[np.ndarray]:
+    """Context numbers of the last 1, 2, ... level - 1 words of nodes of a level."""
+    words: list[np.ndarray] = []
+    for k in range(level, 1, -1):
+        keys = keys_of(trie, k, nodes)
+        words.insert(0, (keys % _U(trie.radix)).astype(np.int64))
+        nodes = (keys // _U(trie.radix)).astype(np.int64)
+    out = []
+    for n in range(1, level):
+        node = words[-n]
+        for k, w in enumerate(words[len(words) - n + 1 :], 2):
+            some, back = np.unique(node.astype(_U) * _U(trie.radix) + w.astype(_U), return_inverse=True)
+            node = trie.find(k, some)[0][back]
+        out.append(node)
     return out
 
 

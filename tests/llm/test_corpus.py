@@ -159,6 +159,15 @@ def test_op4_query_is_a_trigram_model(spark):
         assert r.score == pytest.approx(sum(math.log10(prob(x[max(0, i - 2) : i], x[i])) for i in range(1, len(x))), abs=r.n_tokens * lm_trie.STEP)
 
 
+def test_lm_of_order_five_equals_brute_force(spark):
+    rng = random.Random(5)
+    docs = {k: " ".join(rng.choice("abcd") for _ in range(rng.randint(1, 40))) for k in range(80)}
+    _, _, prob = brute_lm(docs, 5)
+    for r in lm_trie.train_and_score(documents(spark, list(docs.values())), 5, 300).collect():
+        x = ["<s>", *docs[r.doc_id].encode().split(), None]
+        assert r.score == pytest.approx(sum(math.log10(prob(x[max(0, i - 4) : i], x[i])) for i in range(1, len(x))), abs=r.n_tokens * lm_trie.STEP)
+
+
 def test_lm_edges(spark):
     rows = {r.doc_id: r for r in lm_trie.train_and_score(documents(spark, [None, "", "A a a", "b" * 50, "a\x0bb c"] * 3)).collect()}
     assert len(rows) == 15 and rows[0].n_tokens == 1 and rows[2].n_tokens == 4 and rows[4].n_tokens == 3

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from driftfields.llm.common import forget, saved, texts_of
+from driftfields.llm.common import forget, saved, texts_of, thin
 
 MAX_LINES = 64
 #: 51 words in five lines leave one line of 11 words at least.
@@ -91,7 +91,7 @@ def dedup_lines(docs: DataFrame, max_lines: int = MAX_LINES) -> DataFrame:
     narrow = docs.select("doc_id", "_key", "text")
 
     def hashes(batches):
-        for b in batches:
+        for b in thin(batches):
             ids, keys = b.column(0).to_pylist(), b.column(1).to_pylist()
             out: tuple[list, ...] = ([], [], [], [])
             for i, k, text in zip(ids, keys, texts_of(b)):
@@ -107,7 +107,7 @@ def dedup_lines(docs: DataFrame, max_lines: int = MAX_LINES) -> DataFrame:
     candidates = narrow.join(wanted, ["doc_id", "_key"])
 
     def read(batches):
-        for b in batches:
+        for b in thin(batches):
             ids, keys, at = b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(b.schema.get_field_index("at")).to_pylist()
             out: tuple[list, ...] = ([], [], [], [], [])
             for i, k, pos, text in zip(ids, keys, at, texts_of(b)):
@@ -126,7 +126,7 @@ def dedup_lines(docs: DataFrame, max_lines: int = MAX_LINES) -> DataFrame:
     schema = T.StructType([*(T.StructField("text", T.StringType()) if f.name == "text" else f for f in docs.schema.fields if f.name != "_key"), T.StructField("n_chunks", T.LongType()), T.StructField("removed_chunks", T.LongType())])
 
     def keep(batches):
-        for b in batches:
+        for b in thin(batches):
             at = b.column(b.schema.get_field_index("_at")).to_pylist()
             texts, n, gone = [], [], []
             for pos, text in zip(at, texts_of(b)):

@@ -11,17 +11,21 @@ hashes of word n-grams (texts with fewer words: the whole sequence as one).
    next band's tiles if it is large enough to link into that band.
 3. Tasks send at most two entries per key to range shards, which find the keys
    that different sets share; these go to the shared folder as sorted arrays.
-4. A second pass over the texts gives the members of shared keys, with their
-   sorted arrays and hashed bitmaps.
-5. In every tile all members are first compared with the least one. Tiles whose
+4. A second pass over the texts keeps, of a set's keys in a band, the shared ones
+   if they are as many as the agreeing parts that are not empty must be at least,
+   and sends them with the set's sorted array and hashed bitmap.
+5. Sets that share a key form a tile. Tiles with one least member are one bundle,
+   and all members of a bundle are compared with that one first. Bundles whose
    members are then still in several components are compared in blocks: bit
    counts of bitmaps bound the overlap from above, and what remains is decided
-   by exact intersection of the sorted arrays; first each member with its
-   nearest one by that bound, then all pairs of components still apart.
+   by exact intersection of the sorted arrays. First each set meets its nearest
+   one by that bound; then the blocks walk all pairs of components still apart,
+   leave out pairs that are joined meanwhile and send only the links that join.
+   Members of a bundle's largest component do not meet each other again.
 6. Components spread by least labels with pointer jumping.
 
-Comparing members with one first leaves out only pairs that are joined already,
-so components are exact; copies are never expanded into pairs.
+Pairs left out are joined already, so components are exact; copies are never
+expanded into pairs, and a block sends fewer links than it has sets.
 
 Null and empty texts have no n-grams and link with nothing. Rows that share a
 doc_id count as one document with several texts. An empty table gives no rows;
@@ -39,12 +43,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from driftfields.llm.common import WordHashes, checkpoint_root, column, forget, lower_words, mix, pack_sorted, saved, texts_of, unpack_sorted
+from driftfields.llm.common import WordHashes, checkpoint_root, column, forget, lower_words, mix, pack_sorted, saved, texts_of, thin, unpack_sorted
 from driftfields.llm.shared_files import drop_folder, make_folder, mapped, put_array
 
 _U = np.uint64
 RATIO = 1.4
 BLOCK = 1024
+#: n-grams of a block
+BLOCK_GRAMS = 1_000_000
 FLUSH = 1_500_000
 KEY_BITS = 56
 
@@ -108,7 +114,8 @@ def digest(u: np.ndarray) -> tuple[int, int]:
     return int(a.view(np.int64)), int(b.view(np.int64))
 
 
-def tile_keys(u: np.ndarray, bands: Bands) -> np.ndarray:
+def band_keys(u: np.ndarray, bands: Bands) -> list[tuple[np.ndarray, int]]:
+    """For each band of a set, its keys and how many of them a linked set shares at least."""
     sums = np.concatenate((np.zeros(1, _U), np.cumsum(mix(u ^ _U(0x2545F4914F6CDD1D)), dtype=_U)))
     out = []
     for b in bands.of(len(u)):
@@ -117,13 +124,19 @@ def tile_keys(u: np.ndarray, bands: Bands) -> np.ndarray:
         part = sums[at[1:]] - sums[at[:-1]]
         salt = np.arange(k, dtype=_U) * _U(0xD1342543DE82EF95) + _U((b + 1) * 0xAF251AF3B0F025B5 & (1 << 64) - 1)
         empty = at[1:] == at[:-1]
-        out.append(mix(mix(part) + salt)[~empty] >> _U(64 - KEY_BITS))
+        keys = mix(mix(part) + salt)[~empty] >> _U(64 - KEY_BITS)
+        void = int(empty.sum())
         # sets that agree on empty parts alone agree on this many; two of them make a key
-        if empty.sum() >= agree:
+        if void >= agree:
             e = salt[empty]
             i, j = np.triu_indices(len(e), 1) if agree > 1 else (np.arange(len(e)),) * 2
-            out.append(mix(mix(e[i]) + e[j] + _U(1)) >> _U(64 - KEY_BITS))
-    return np.concatenate(out)
+            keys = np.concatenate((keys, mix(mix(e[i]) + e[j] + _U(1)) >> _U(64 - KEY_BITS)))
+        out.append((keys, max(1, agree - void)))
+    return out
+
+
+def tile_keys(u: np.ndarray, bands: Bands) -> np.ndarray:
+    return np.concatenate([k for k, _ in band_keys(u, bands)])
 
 
 def bitmap(u: np.ndarray) -> np.ndarray:
@@ -143,7 +156,9 @@ def fold(words: np.ndarray, to: int) -> np.ndarray:
 
 
 def linked(a: np.ndarray, b: np.ndarray, num: int, den: int) -> bool:
-    both = len(np.intersect1d(a, b, assume_unique=True))
+    if len(a) > len(b):
+        a, b = b, a
+    both = int(np.count_nonzero(b[np.minimum(np.searchsorted(b, a), len(b) - 1)] == a))
     return den * both >= num * (len(a) + len(b) - both)
 
 
@@ -234,56 +249,82 @@ def _shared_keys(found: DataFrame, root: str) -> dict[int, int]:
     return {r["shard"]: r["n"] for r in saved(rows, "join-shards").collect()}
 
 
+class _Shared:
+    """Search in the arrays of shared keys, for many keys at once."""
+
+    def __init__(self, root: str, bounds: np.ndarray, sizes: dict[int, int]):
+        self.root, self.bounds, self.sizes = root, bounds, sizes
+        self.maps: dict[int, np.ndarray] = {}
+
+    def has(self, keys: np.ndarray) -> np.ndarray:
+        order = np.argsort(keys)
+        some = keys[order]
+        cut = np.concatenate(([0], np.searchsorted(some, self.bounds), [len(some)]))
+        hit = np.zeros(len(keys), bool)
+        for k in np.flatnonzero(cut[1:] > cut[:-1]).tolist():
+            if self.sizes.get(k):
+                if k not in self.maps:
+                    self.maps[k] = mapped(self.root, f"keys-{k}")
+                own, at = self.maps[k], slice(cut[k], cut[k + 1])
+                hit[order[at]] = own[np.minimum(np.searchsorted(own, some[at]), len(own) - 1)] == some[at]
+        return hit
+
+
 def _second_pass(docs: DataFrame, n: int, bands: Bands, shards: int, root: str, sizes: dict[int, int]) -> DataFrame:
     """Three kinds of rows: every document (doc_id, n, d1, d2), members of shared keys (key, d1, d2), and once
     per set and task its arrays (doc_id, n, d1, d2, grams, bits)."""
     bounds = np.array([(i << KEY_BITS) // shards for i in range(1, shards)], _U)
 
-    def run(batches):
-        hashes, maps, seen = WordHashes(), {}, set()
-
-        def shared(keys: np.ndarray) -> np.ndarray:
-            keys = np.unique(keys)
-            s, out = np.searchsorted(bounds, keys, side="right"), []
-            cut = np.flatnonzero(np.concatenate(([True], s[1:] != s[:-1], [True])))
-            for a, b in zip(cut[:-1], cut[1:]):
-                k = int(s[a])
-                if sizes.get(k):
-                    if k not in maps:
-                        maps[k] = mapped(root, f"keys-{k}")
-                    at = np.searchsorted(maps[k], keys[a:b])
-                    out.append(keys[a:b][maps[k][np.minimum(at, len(maps[k]) - 1)] == keys[a:b]])
-            return np.concatenate(out) if out else keys[:0]
+    def out(cols):
+        kinds = (pa.int64(),) * 5 + (pa.binary(), pa.binary())
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds)], ["key", "doc_id", "n", "d1", "d2", "grams", "bits"])
 
-        for b in batches:
+    def tied(new: list, search: _Shared):
+        """The rows of new sets (doc_id, digest, array) that share enough keys."""
+        found = [(doc, d, u, keys, need) for doc, d, u in new for keys, need in band_keys(u, bands)]
+        if not found:
+            return
+        lens = np.array([len(x[3]) for x in found])
+        hit = search.has(np.concatenate([x[3] for x in found]))
+        at = np.concatenate(([0], np.cumsum(lens)))
+        enough = np.add.reduceat(hit, at[:-1]) >= np.array([x[4] for x in found])
+        cols: tuple[list, ...] = ([], [], [], [], [], [], [])
+        held, last = 0, None
+        for k in np.flatnonzero(enough).tolist():
+            doc, d, u, keys, _ = found[k]
+            for key in np.unique(keys[hit[at[k] : at[k + 1]]]).astype(np.int64).tolist():
+                for c, x in zip(cols, (key, None, None, d[0], d[1], None, None)):
+                    c.append(x)
+            if last is not u:
+                for c, x in zip(cols, (None, doc, len(u), d[0], d[1], u.tobytes(), bitmap(u).tobytes())):
+                    c.append(x)
+                held, last = held + 10 * len(u), u
+            if held > 8_000_000:
+                yield out(cols)
+                cols, held = ([], [], [], [], [], [], []), 0
+        if cols[0]:
+            yield out(cols)
+
+    def run(batches):
+        hashes, seen, search = WordHashes(), set(), _Shared(root, bounds, sizes)
+        for b in thin(batches, 500):
             cols: tuple[list, ...] = ([], [], [], [], [], [], [])
-            held = 0
+            new, held = [], 0
             for doc, text in zip(column(b, "doc_id"), texts_of(b)):
                 u = gram_set(text, n, hashes)
                 d = digest(u)
                 for c, x in zip(cols, (None, doc, len(u), d[0], d[1], None, None)):
                     c.append(x)
-                if not len(u) or d in seen:
-                    continue
-                own = shared(tile_keys(u, bands))
-                if len(own):
-                    if len(seen) < 500_000:
+                if len(u) and d not in seen:
+                    if len(seen) < 200_000:
                         seen.add(d)
-                    for k in own.astype(np.int64).tolist():
-                        for c, x in zip(cols, (k, None, None, d[0], d[1], None, None)):
-                            c.append(x)
-                    for c, x in zip(cols, (None, doc, len(u), d[0], d[1], u.tobytes(), bitmap(u).tobytes())):
-                        c.append(x)
-                    held += 10 * len(u) + 24 * len(own)
-                    if held > 8_000_000:
-                        yield out(cols)
-                        cols, held = ([], [], [], [], [], [], []), 0
-            if cols[0]:
-                yield out(cols)
-
-    def out(cols):
-        kinds = (pa.int64(),) * 5 + (pa.binary(), pa.binary())
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds)], ["key", "doc_id", "n", "d1", "d2", "grams", "bits"])
+                    new.append((doc, d, u))
+                    held += len(u)
+                    if held > 1_000_000:
+                        yield from tied(new, search)
+                        new, held = [], 0
+            yield out(cols)
+            yield from tied(new, search)
 
     return docs.select("doc_id", "text").mapInArrow(run, "key long, doc_id long, n long, d1 long, d2 long, grams binary, bits binary")
 
@@ -324,7 +365,9 @@ def components(edges: DataFrame, nodes: DataFrame) -> DataFrame:
     while True:
         near = both.join(labels.select(F.col("node").alias("b"), F.col("comp").alias("c")), "b").groupBy(F.col("a").alias("node")).agg(F.min("c").alias("c"))
         lower = labels.join(near, "node", "left").select("node", F.col("comp").alias("was"), F.least("comp", "c").alias("comp"))
-        jump = labels.select(F.col("node").alias("comp"), F.col("comp").alias("root"))
+        # few components point on, so adaptive execution broadcasts them as a rule and a hot one is not dealt
+        jump = labels.where("node <> comp").select(F.col("node").alias("comp"), F.col("comp").alias("root"))
+        jump = jump.join(lower.select("comp").distinct(), "comp", "left_semi")
         new = saved(lower.join(jump, "comp", "left").select("node", "was", F.least("comp", "root").alias("comp")), "join-labels")
         labels = new.select("node", "comp")
         forget(old)
@@ -334,48 +377,92 @@ def components(edges: DataFrame, nodes: DataFrame) -> DataFrame:
             return labels
 
 
-def _open_pairs(open_: DataFrame, num: int, den: int, tasks: int, nearest: bool) -> DataFrame:
-    """open_(key, node, comp, n, bits, center, m): pairs of nodes in different components that the bitmaps allow.
+class _Block:
+    """Some sets of a bundle: node, comp, n, own (its block), bitmaps and, if given, sorted arrays."""
 
-    nearest: of a tile, for each node only the pair of the greatest possible
-    similarity, so that large groups of near copies join before pairs are listed.
-    """
-    blocks = F.ceil(F.col("m") / BLOCK).cast("int")
-    own = F.pmod(F.xxhash64("node"), blocks).cast("int")
-    tiles = open_.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-    tiles = tiles.select("key", F.least("own", "other").alias("ti"), F.greatest("own", "other").alias("tj"), "own", "node", "comp", "n", "bits", "center")
-    # many small tiles share a group; a tile stays whole
-    tiles = tiles.withColumn("grp", F.pmod(F.xxhash64("key", "ti", "tj"), F.lit(tasks)).cast("int"))
-
-    def compare(rows: pd.DataFrame, ti: int, tj: int, out: list) -> None:
-        rows = rows.drop_duplicates("node")
-        rows = rows[rows["node"] != rows["center"]]
-        if len(rows) < 2:
-            return
+    def __init__(self, rows: pd.DataFrame):
+        self.node, self.n, self.own = (rows[c].to_numpy() for c in ("node", "n", "own"))
+        self.comp = np.unique(rows["comp"], return_inverse=True)[1]
         bits = [np.frombuffer(x, _U) for x in rows["bits"]]
         to = min(map(len, bits))
-        b = np.stack([fold(x, to) for x in bits])
-        n, node, comp, own = (rows[c].to_numpy() for c in ("n", "node", "comp", "own"))
-        for i in range(len(rows)):
-            j = np.arange(0 if nearest else i + 1, len(rows))
-            j = j[(comp[j] != comp[i]) & (den * np.minimum(n[j], n[i]) >= num * np.maximum(n[j], n[i]))]
-            if ti != tj:
-                j = j[own[j] != own[i]]
+        self.bits = np.stack([fold(x, to) for x in bits])
+        self.grams = [np.frombuffer(x, _U) for x in rows["grams"]] if "grams" in rows else []
+
+    def candidates(self, i: int, start: int, across: bool, num: int, den: int) -> tuple[np.ndarray, np.ndarray]:
+        """Places from start on that may link with i and lie in other components, and bounds of their similarity."""
+        n = self.n
+        j = start + np.flatnonzero((self.comp[start:] != self.comp[i]) & (den * np.minimum(n[start:], n[i]) >= num * np.maximum(n[start:], n[i])))
+        if across:
+            j = j[self.own[j] != self.own[i]]
+        if not len(j):
+            return j, np.empty(0)
+        most = most_shared(self.bits[i], n[i], self.bits[j], n[j])
+        ok = den * most >= num * (n[i] + n[j] - most)
+        j, most = j[ok], most[ok]
+        return j, most / (n[i] + n[j] - most)
+
+    def nearest(self, across: bool, num: int, den: int):
+        """(node, other, bound): of each set the one in another component that may be the most similar."""
+        for i in range(len(self.n)):
+            j, bound = self.candidates(i, 0, across, num, den)
             if len(j):
-                most = most_shared(b[i], n[i], b[j], n[j])
-                j, most = (v[den * most >= num * (n[i] + n[j] - most)] for v in (j, most))
-                if nearest and len(j):
-                    j = j[[int(np.argmax(most / (n[i] + n[j] - most)))]]
-                out += [(min(int(node[i]), int(x)), max(int(node[i]), int(x))) for x in node[j]]
+                k = int(np.argmax(bound))
+                yield int(self.node[i]), int(self.node[j[k]]), float(bound[k])
+
+    def joining(self, across: bool, num: int, den: int):
+        """(node, other): links that join components, one fewer than are joined."""
+        for i in range(len(self.n)):
+            j, bound = self.candidates(i, i + 1, across, num, den)
+            for k in j[np.argsort(-bound, kind="stable")].tolist():
+                if self.comp[k] != self.comp[i] and linked(self.grams[i], self.grams[k], num, den):
+                    self.comp[self.comp == self.comp[k]] = self.comp[i]
+                    yield int(self.node[i]), int(self.node[k])
+
+
+def _blocks(open_: DataFrame, tasks: int) -> DataFrame:
+    """open_(center, node, comp, n, ...) with own, ti, tj and grp: each pair of sets in different components meets.
+
+    Sets of a bundle's largest component lie in blocks below 0, the others in
+    blocks from 0 on; the former are copied to the latter's blocks only.
+    """
+    per = open_.groupBy("center", "comp").agg(F.count("*").alias("c"), F.sum("n").alias("w"))
+    big = F.max_by(F.struct("comp", "c", "w"), F.struct("c", F.negate("comp")))
+    cut = lambda c, w: F.ceil(F.greatest(c / BLOCK, w / BLOCK_GRAMS)).cast("int")
+    sides = per.groupBy("center").agg(big.alias("b"), F.sum("c").alias("c"), F.sum("w").alias("w"))
+    sides = sides.select("center", F.col("b.comp").alias("most"), cut(F.col("b.c"), F.col("b.w")).alias("low"), cut(F.col("c") - F.col("b.c"), F.col("w") - F.col("b.w")).alias("high"))
+    rows = open_.join(sides.where("high > 0"), "center")
+    major = F.col("comp") == F.col("most")
+    rows = rows.withColumn("own", F.when(major, -1 - F.pmod(F.xxhash64("node"), F.col("low"))).otherwise(F.pmod(F.xxhash64("node"), F.col("high"))).cast("int"))
+    all_high = F.sequence(F.lit(0), F.col("high") - 1)
+    rows = rows.withColumn("other", F.explode(F.when(major, all_high).otherwise(F.concat(F.sequence(-F.col("low"), F.lit(-1)), all_high))))
+    rows = rows.withColumn("ti", F.least("own", "other")).withColumn("tj", F.greatest("own", "other"))
+    # many small bundles share a group; a pair of blocks stays whole
+    return rows.withColumn("grp", F.pmod(F.xxhash64("center", "ti", "tj"), F.lit(tasks)).cast("int")).drop("other", "most", "low", "high")
+
+
+def _near_pairs(open_: DataFrame, num: int, den: int, tasks: int) -> DataFrame:
+    """(a, b): of each node of open_ the pair with its nearest one by the bitmaps' bound."""
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        out: list = []
-        for (_, ti, tj), rows in pdf.groupby(["key", "ti", "tj"], sort=False):
-            if rows["comp"].nunique() > 1:
-                compare(rows, ti, tj, out)
-        return pd.DataFrame(sorted(set(out)), columns=["a", "b"], dtype="int64")
+        best: dict[int, tuple[float, int]] = {}
+        for (_, ti, tj), rows in pdf.groupby(["center", "ti", "tj"], sort=False):
+            for a, b, bound in _Block(rows).nearest(ti != tj, num, den):
+                best[a] = max(best.get(a, (0.0, 0)), (bound, -b))
+        return pd.DataFrame([(a, -b, bound) for a, (bound, b) in best.items()], columns=["node", "other", "bound"]).astype({"node": "int64", "other": "int64", "bound": "float64"})
+
+    rows = _blocks(open_, tasks).groupBy("grp").applyInPandas(run, "node long, other long, bound double")
+    near = rows.groupBy("node").agg(F.max_by("other", F.struct("bound", F.negate("other"))).alias("other"))
+    return near.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct()
 
-    return tiles.groupBy("grp").applyInPandas(run, "a long, b long").distinct()
+
+def _joining_links(open_: DataFrame, num: int, den: int, tasks: int) -> DataFrame:
+    """(a, b): links that join components of open_, decided by the sorted arrays."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        out = [p for (_, ti, tj), rows in pdf.groupby(["center", "ti", "tj"], sort=False) for p in _Block(rows).joining(ti != tj, num, den)]
+        return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
+
+    return _blocks(open_, tasks).groupBy("grp").applyInPandas(run, "a long, b long")
 
 
 def join_components(docs: DataFrame, shingle: int = 3, num: int = 90, den: int = 100) -> DataFrame:
@@ -388,8 +475,8 @@ def join_components(docs: DataFrame, shingle: int = 3, num: int = 90, den: int =
     sizes = _shared_keys(_first_pass(docs, shingle, bands, parts), root)
     second = saved(_second_pass(docs, shingle, bands, parts, root, sizes), "join-second")
     drop_folder(root)
-    rows = saved(second.where("key is null and grams is null").select("doc_id", "n", "d1", "d2"), "join-rows")
-    arrays = second.where("grams is not null")
+    rows = second.where("key is null and bits is null").select("doc_id", "n", "d1", "d2")
+    arrays = second.where("bits is not null")
     # a set is named by one document that sent its arrays; these move once and stay dealt by that name
     named = saved(arrays.groupBy("d1", "d2").agg(F.min("doc_id").alias("node")), "join-named")
     name = named.select("node", F.col("d1").alias("e1"), F.col("d2").alias("e2")).hint("merge")
@@ -397,34 +484,35 @@ def join_components(docs: DataFrame, shingle: int = 3, num: int = 90, den: int =
     sets = arrays.join(name, (F.col("doc_id") == F.col("node")) & same).select("node", "n", "grams", "bits").persist()
     members = saved(second.where("key is not null").select("key", "d1", "d2").distinct().join(named, ["d1", "d2"]).select("key", "node").distinct(), "join-members")
     tiles = members.groupBy("key").agg(F.min("node").alias("center"), F.count("*").alias("m")).where("m > 1")
-    tiled = members.join(tiles, "key")
-    stars = saved(tiled.where("node <> center").select(F.col("center").alias("a"), F.col("node").alias("b")).distinct(), "join-stars")
+    bundles = saved(members.join(tiles, "key").select("center", "node").distinct(), "join-bundles")
+    stars = bundles.where("node <> center").select(F.col("center").alias("a"), F.col("node").alias("b"))
     links = _verified(stars, sets, num, den)
     nodes = named.select("node").distinct()
     labels = components(links, nodes)
-    tested = [stars]
+
+    def open_(*what: str) -> DataFrame:
+        """Bundles in several components (pairs with the center are decided), with the columns what of their sets."""
+        wide = bundles.where("node <> center").join(labels, "node")
+        mixed = wide.groupBy("center").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("center")
+        return wide.join(mixed, "center", "left_semi").join(sets.select("node", "n", *what), "node")
+
     for nearest in (True, False):
-        # pairs with the center are decided; tiles of two have no others
-        wide = tiled.where("m > 2").join(labels, "node")
-        mixed = wide.where("node <> center").groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("key")
-        open_ = wide.join(mixed, "key", "left_semi").join(sets.select("node", "n", "bits"), "node")
-        more = _open_pairs(open_, num, den, parts, nearest)
-        for t in tested:
-            more = more.join(t, ["a", "b"], "left_anti")
-        more = saved(more, "join-open")
-        tested.append(more)
-        if more.limit(1).count():
-            extra = saved(_decided(more, sets, "grams", lambda n, x, m, y: linked(x, y, num, den)).distinct(), "join-links")
-            if extra.limit(1).count():
-                old, links = links, saved(links.union(extra), "join-links")
-                forget(old)
-                labels = components(links, nodes)
-            forget(extra)
+        if nearest:
+            near = saved(_near_pairs(open_("bits"), num, den, parts).join(stars, ["a", "b"], "left_anti"), "join-near")
+            extra = saved(_decided(near, sets, "grams", lambda n, x, m, y: linked(x, y, num, den)), "join-links")
+            forget(near)
+        else:
+            extra = saved(_joining_links(open_("bits", "grams"), num, den, parts), "join-links")
+        if extra.limit(1).count():
+            old, links = links, saved(links.union(extra), "join-links")
+            forget(old)
+            labels = components(links, nodes)
+        forget(extra)
     reps = rows.where("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("low"))
     classes = reps.join(named.join(labels, "node").select("d1", "d2", "comp"), ["d1", "d2"], "left")
     least = classes.where("comp is not null").groupBy("comp").agg(F.min("low").alias("least"))
     classes = saved(classes.join(least, "comp", "left").select("d1", "d2", F.coalesce("least", "low").alias("component_id")), "join-classes")
     sets.unpersist()
-    forget(second, named, members, links, *tested)
+    forget(named, members, bundles, links)
     full = rows.where("n > 0").join(classes, ["d1", "d2"]).select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     return full.union(rows.where("n = 0").select("doc_id", "n", "doc_id"))

@@ -361,6 +361,28 @@ def test_join_of_many_copies_and_blocks(spark, monkeypatch):
     assert got == brute_join(dict(enumerate(texts)), 3, 90, 100)
 
 
+def test_join_of_copies_around_the_threshold_sends_few_links(spark, monkeypatch):
+    """Near copies of one text that is not in the table's first place: most pairs just fail, all link through it."""
+    monkeypatch.setattr(jaccard_join, "BLOCK", 16)
+    rng = random.Random(4)
+    base = [f"w{k}" for k in range(200)]
+
+    def near(k):
+        v = base.copy()
+        for at in rng.sample(range(0, 200, 4), 4):
+            v[at] = f"z{k}-{at}"
+        return " ".join(v)
+
+    texts = [near(k) for k in range(70)] + [" ".join(base)] + [" ".join(base[:150] + [f"q{k}-{j}" for j in range(50)]) for k in range(30)]
+    want = brute_join(dict(enumerate(texts)), 3, 80, 100)
+    sent = []
+    real = jaccard_join._joining_links
+    monkeypatch.setattr(jaccard_join, "_joining_links", lambda *a: sent.append(real(*a).count()) or real(*a))
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_join.join_components(documents(spark, texts), 3, 80).collect()}
+    assert got == want and sum(sent) < len(texts)
+    assert collections.Counter(c for _, c in want.values()).most_common(1)[0][1] == 71
+
+
 def test_bitmaps_never_lose_a_link():
     rng = np.random.default_rng(0)
     for _ in range(200):

@@ -7,55 +7,70 @@ rank is its id. Level k holds, for every (context node of level k-1, word id)
 that occurs, the key ``node * (V + 2) + id`` in one monotone sequence: a
 context's children are a contiguous range, found by the context's own number.
 A node is its rank, which is the context number of the next level. Beside each
-key lies a 16-bit logarithm of its smoothed probability, beside each context
-a 16-bit back-off weight.
+key lie two 16-bit logarithms: of its discounted relative frequency, and of the
+weight that the next level gives to the order below after this node.
 
 Smoothing: absolute discounts for counts 1, 2 and 3+ from counts of counts,
-interpolated with the next lower order. The lowest order is relative frequency,
-less the Good-Turing share n1/N, which is the probability of an unknown token;
-probabilities of all known tokens and "unknown" add to one.
-
-Counting keeps, in each task, distinct sorted keys with counts, and sends packed
-runs to range shards. Shard limits follow the words' ids (uniform, as ranks of
-hashes); words with more than a shard's share are split inside, so a hot word's
-children spread. Shards are merged, written to the shared folder and mapped by
-the scoring tasks. No array of the corpus passes the driver; it sees one row of
-totals per shard.
-
-Null text: only the end. Every row is scored, repeated rows too; without
+interpolated with the next lower order when a text is read, so that one look-up
+a level gives all that the token and its successor need. The lowest order is
+relative frequency, less the Good-Turing share n1/N, which is the probability of
+an unknown token; probabilities of all known tokens and "unknown" add to one.
+
+Texts are read once: tasks number their distinct words and keep texts as such
+numbers, in chunks of a bounded vocabulary, whose words get their ids, counts
+and weights in one look-up a chunk. Counting sends sorted distinct keys with
+counts as packed runs to range shards. Shard limits follow the words' ids
+(uniform, as ranks of hashes); contexts with more than a shard's share are split
+inside, so a hot word's children spread. Shards are merged, written to the
+shared folder and mapped by the scoring tasks, which look up a slice of a
+million tokens at a time, each shard once a slice, and keep a bounded number of
+shards open. No array of the corpus passes the driver; it sees one row of totals
+per shard.
+
+Null text: only the end. A very long text is one slice of its own, so its ids
+must fit a task's memory. Every row is scored, repeated rows too; without
 training rows every token is unknown with probability one. An empty table gives
-no rows. Two words with one 64-bit hash would count as one (chance below 1e-6
-for a million words).
+no rows; null doc_ids are never trained on. Other columns are not read. Two words
+with one 64-bit hash would count as one (chance below 1e-6 for a million words).
 """
 
 from __future__ import annotations
 
 import json
 import uuid
-from collections.abc import Callable, Iterator
+from collections import OrderedDict
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from driftfields.llm import elias_fano
-from driftfields.llm.common import RUN_SCHEMA, Run, WordHashes, checkpoint_root, column, forget, lower_words, merge_rows, pack_counts, pack_sorted, run_batches, saved, texts_of, thin, unpack_counts, unpack_sorted
+from driftfields.llm.common import Run, checkpoint_root, column, forget, lower_words, merge_rows, pack_counts, pack_sorted, run_batches, saved, texts_of, thin, unpack_counts, unpack_sorted
 from driftfields.llm.shared_files import make_folder, mapped, put_array
 
 _U = np.uint64
-SHARD_KEYS = 1_000_000
+#: Tokens of a shard of keys on average.
+SHARD_KEYS = 2_000_000
 STEP = 1 / 2048  # of a log10
-SLICE_TOKENS = 100_000
-REMEMBERED = 500_000
-#: Distinct keys that a counting task holds before it sends them on.
-RUN_KEYS = 1_000_000
+#: 10 ** -(code * STEP)
+_VALUE = 10.0 ** (-STEP * np.arange(1 << 16))
+SLICE_TOKENS = 1_000_000
+#: Distinct words of a chunk.
+CHUNK_WORDS = 300_000
+#: Keys that a counting task sorts at a time, and how many distinct ones it holds before it sends them on.
+SORTED_KEYS, RUN_KEYS = 2_000_000, 1_000_000
+#: Mapped shards that a task keeps open.
+OPEN_SHARDS = 200
+END = 0  # local number of a text's end
 
 
-def _code(log10: np.ndarray) -> np.ndarray:
-    return np.clip(np.rint(-log10 / STEP), 0, 65535).astype(np.uint16)
+def _code(p: np.ndarray) -> np.ndarray:
+    return np.clip(np.rint(-np.log10(p) / STEP), 0, 65535).astype(np.uint16)
 
 
 def discounts(n: list[int]) -> list[float]:
@@ -68,149 +83,186 @@ def discounts(n: list[int]) -> list[float]:
     return out
 
 
+def _write_shard(root: str, level: int, shard: int, keys: np.ndarray, values: np.ndarray) -> None:
+    """One file: the sizes of the parts, the Elias-Fano arrays, the values beside the keys."""
+    parts = [*elias_fano.build(keys).values(), np.concatenate((values, np.zeros(-len(values) % (8 // values.itemsize), values.dtype)))]
+    parts = [np.ascontiguousarray(x).view(_U) for x in parts]
+    put_array(root, f"{level}-{shard}", np.concatenate([np.array([len(x) for x in parts], _U), *parts]))
+
+
 class Trie:
     """The mapped levels of a model."""
 
     def __init__(self, root: str):
         self.root = root
-        self.meta = json.loads(bytes(mapped(root, "meta")))
-        m = self.meta
+        m = json.loads(bytes(mapped(root, "meta")))
         self.total, self.types, self.words, self.ends = m["total"], m["types"], m["words"], m["ends"]
         self.end, self.start, self.radix = self.words, self.words + 1, self.words + 2
-        self.order = m["order"]
-        self.unknown = m["unknown"]
-        self._open: dict = {}
-        self._known: dict[bytes, int] = {}
-        self.limits = {k: np.array(v["bounds"], _U) for k, v in ((int(a), b) for a, b in m["levels"].items())}
-        self.offsets = {k: np.array(v["offsets"], np.int64) for k, v in ((int(a), b) for a, b in m["levels"].items())}
-
-    def part(self, level: int, shard: int) -> tuple[elias_fano.EliasFano, Callable[[str], np.ndarray]]:
-        if (level, shard) not in self._open:
-            get = lambda name: mapped(self.root, f"{level}-{shard}-{name}")
-            ef = elias_fano.EliasFano({k: get(k) for k in elias_fano.ARRAYS})
-            cache: dict = {}
-            self._open[level, shard] = ef, lambda name: cache[name] if name in cache else cache.setdefault(name, get(name))
-        return self._open[level, shard]
-
-    def _shards(self, level: int, keys: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-        s = np.searchsorted(self.limits[level], keys, side="right")
-        for k in np.unique(s):
+        self.order, self.unknown = m["order"], m["unknown"]
+        self.levels = {int(k): v for k, v in m["levels"].items()}
+        self.limits = {k: np.array(v["bounds"], _U) for k, v in self.levels.items()}
+        self.offsets = {k: np.array(v["offsets"], np.int64) for k, v in self.levels.items()}
+        self.present = {k: set(v["present"]) for k, v in self.levels.items()}
+        self._open: OrderedDict = OrderedDict()
+
+    def _held(self, key: tuple, make):
+        if key in self._open:
+            self._open.move_to_end(key)
+        else:
+            if len(self._open) >= OPEN_SHARDS:
+                self._open.popitem(last=False)
+            self._open[key] = make()
+        return self._open[key]
+
+    def part(self, level: int, shard: int) -> tuple[elias_fano.EliasFano, np.ndarray]:
+        """Keys of a shard and the values beside them (counts at level 1, else codes)."""
+
+        def make():
+            a = mapped(self.root, f"{level}-{shard}")
+            n = len(elias_fano.ARRAYS) + 1
+            at = np.concatenate(([n], n + np.cumsum(a[:n].astype(np.int64))))
+            arrays = [a[x:y] for x, y in zip(at[:-1], at[1:])]
+            arrays[3] = arrays[3].view(np.int64)
+            return elias_fano.EliasFano(dict(zip(elias_fano.ARRAYS, arrays))), arrays[4].view(np.int64 if level == 1 else np.uint16)
+
+        return self._held((level, shard), make)
+
+    def back(self, level: int, shard: int) -> np.ndarray:
+        """Codes of the weights after the nodes of a shard."""
+        return self._held((level, shard, "back"), lambda: mapped(self.root, f"{level}-{shard}-back"))
+
+    def _by_shard(self, level: int, s: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+        order = np.argsort(s.astype(np.uint16) if len(self.offsets[level]) < 1 << 16 else s, kind="stable")
+        cut = np.flatnonzero(np.concatenate(([True], np.diff(s[order]) != 0, [True]))) if len(s) else np.zeros(1, int)
+        for a, b in zip(cut[:-1], cut[1:]):
+            k = int(s[order[a]])
             if k in self.present[level]:
-                yield int(k), np.flatnonzero(s == k)
-
-    @property
-    def present(self) -> dict[int, set]:
-        if not hasattr(self, "_present"):
-            self._present = {int(k): set(v["present"]) for k, v in self.meta["levels"].items()}
-        return self._present
-
-    def find(self, level: int, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(node or -1, probability code) of keys."""
-        node, code = np.full(len(keys), -1, np.int64), np.zeros(len(keys), np.uint16)
-        for s, rows in self._shards(level, keys):
-            ef, get = self.part(level, s)
-            at = ef.find(keys[rows])
+                yield k, order[a:b]
+
+    def word_ids(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(id or -1, training count) of words by hash."""
+        ids, counts = np.full(len(hashes), -1, np.int64), np.zeros(len(hashes), np.int64)
+        for s, rows in self._by_shard(1, np.searchsorted(self.limits[1], hashes, side="right")):
+            ef, count = self.part(1, s)
+            at = ef.find(hashes[rows])
             hit = at >= 0
-            node[rows[hit]] = at[hit] + self.offsets[level][s]
-            if level > 1:
-                code[rows[hit]] = get("prob")[at[hit]]
-        return node, code
-
-    def ids(self, some: list[bytes]) -> np.ndarray:
-        """Word ids, -1 for unknown words."""
-        known = self._known
-        if len(known) > REMEMBERED:
-            known.clear()
-        new = list(set(some).difference(known))
-        if new:
-            h = np.fromiter(map(xxhash.xxh3_64_intdigest, new), _U, len(new))
-            order = np.argsort(h)
-            node = np.empty(len(new), np.int64)
-            node[order] = self.find(1, h[order])[0]
-            known.update(zip(new, node.tolist()))
-        return np.fromiter(map(known.__getitem__, some), np.int64, len(some))
-
-    def counts(self, ids: np.ndarray) -> np.ndarray:
-        """Training counts by id (0 for unknown)."""
-        out = np.where(ids == self.end, self.ends, np.where(ids == self.start, self.ends, 0)).astype(np.int64)
-        rows = np.flatnonzero((ids >= 0) & (ids < self.words))
-        if len(rows):
+            ids[rows[hit]] = at[hit] + self.offsets[1][s]
+            counts[rows[hit]] = count[at[hit]]
+        return ids, counts
+
+    def word_weights(self, ids: np.ndarray) -> np.ndarray:
+        """Weights of the lowest order after words (1 where nothing follows them)."""
+        out = np.ones(len(ids))
+        if 2 in self.levels:
+            rows = np.flatnonzero(ids >= 0)
             shard = np.searchsorted(self.offsets[1], ids[rows], side="right") - 1
             for s in np.unique(shard):
                 own = rows[shard == s]
-                out[own] = self.part(1, int(s))[1]("count")[ids[own] - self.offsets[1][s]]
+                out[own] = _VALUE[self.back(1, int(s))[ids[own] - self.offsets[1][s]]]
         return out
 
+    def find(self, level: int, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(node or -1, discounted frequency, weight after the node) of keys."""
+        node, own, back = np.full(len(keys), -1, np.int64), np.zeros(len(keys)), np.ones(len(keys))
+        for s, rows in self._by_shard(level, np.searchsorted(self.limits[level], keys, side="right")):
+            ef, codes = self.part(level, s)
+            at = ef.find(keys[rows])
+            hit = np.flatnonzero(at >= 0)
+            at, rows = at[hit], rows[hit]
+            node[rows] = at + self.offsets[level][s]
+            own[rows] = _VALUE[codes[at]]
+            if level + 1 in self.levels:
+                back[rows] = _VALUE[self.back(level, s)[at]]
+        return node, own, back
+
     def unigram(self, counts: np.ndarray) -> np.ndarray:
-        """log10 probability by training count."""
-        known = np.log10(np.maximum(counts, 1)) + np.log10(max(1 - self.unknown, 1e-300) / max(self.total, 1))
-        return np.where(counts > 0, known, np.log10(self.unknown))
-
-    def backoff(self, level: int, context: np.ndarray) -> np.ndarray:
-        """log10 weight of the lower order after context numbers of a level (0 where the context never occurs)."""
-        out = np.zeros(len(context))
-        rows = np.flatnonzero(context >= 0)
-        if not len(rows) or str(level) not in self.meta["levels"]:
-            return out
-        keys = context[rows].astype(_U) * _U(self.radix)
-        # a context's weight lies in the shard where its key range begins, or among the split ones
-        for s, sub in self._shards_of_contexts(level, keys):
-            own = rows[sub]
-            get = self.part(level, s)[1]
-            lo, codes = int(get("range")[0]), get("weight")
-            k = context[own] - lo
-            ok = (k >= 0) & (k < len(codes))
-            out[own[ok]] = -codes[k[ok]].astype(float) * STEP
-        split = self.meta["levels"][str(level)]["split"]
-        if split:
-            if not hasattr(self, "_split"):
-                self._split = {}
-            if level not in self._split:
-                ks = np.array(sorted(map(int, split)), np.int64)
-                self._split[level] = ks, np.array([split[str(k)] for k in ks.tolist()])
-            ks, ws = self._split[level]
-            at = np.minimum(np.searchsorted(ks, context[rows]), len(ks) - 1)
-            hit = ks[at] == context[rows]
-            out[rows[hit]] = ws[at[hit]]
+        """Probability by training count."""
+        return np.where(counts > 0, counts / max(self.total, 1) * (1 - self.unknown), self.unknown)
+
+
+class Chunk:
+    """Ids, counts, lowest probabilities and weights by the local numbers of a chunk's words."""
+
+    def __init__(self, trie: Trie, name: str, scoring: bool):
+        self.name = name
+        ids, self.counts = (x.astype(np.int64) for x in mapped(trie.root, f"ids-{name}"))
+        self.ids = ids
+        if scoring:
+            self.low, self.weight = trie.unigram(self.counts), trie.word_weights(ids)
+
+
+class Slice:
+    """Some texts of a chunk: doc_ids, held_out, the local numbers of their tokens (ends included), where each text begins."""
+
+    def __init__(self, chunk: Chunk, rows: list[tuple[pa.Array, pa.Array]], local: list[np.ndarray], lens: list[np.ndarray]):
+        self.chunk = chunk
+        self.doc, self.held = (pa.chunked_array([r[k] for r in rows]).combine_chunks() for k in (0, 1))
+        words = np.concatenate(lens)
+        ends = np.cumsum(words + 1)
+        self.starts = ends - words - 1
+        self.local = np.full(int(ends[-1]), END, np.int64)
+        inner = np.ones(len(self.local), bool)
+        inner[ends - 1] = False
+        self.local[inner] = np.concatenate(local)
+
+    def before(self, of: np.ndarray, first) -> np.ndarray:
+        """The values of the tokens before, first for a text's first token."""
+        out = np.empty_like(of)
+        out[1:] = of[:-1]
+        out[self.starts] = first
         return out
 
-    def _shards_of_contexts(self, level: int, keys: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-        # children of a context may begin in the shard that holds its first key
-        first = np.searchsorted(self.limits[level], keys, side="right")
-        last = np.searchsorted(self.limits[level], keys + _U(self.radix - 1), side="right")
-        for s in np.unique(np.concatenate((first, last))):
-            if s in self.present[level]:
-                yield int(s), np.flatnonzero((first == s) | (last == s))
-
-    def walk(self, ids: np.ndarray, starts: np.ndarray, upto: int) -> tuple[np.ndarray, list[np.ndarray]]:
-        """log10 probabilities of a sequence of texts (starts: where each begins) and the context numbers by level."""
-        low = self.unigram(self.counts(ids))
-        history: list[np.ndarray] = []
-        before = np.empty(len(ids), np.int64)
-        before[1:] = ids[:-1]
-        before[starts] = self.start
-        history.append(before)
-        p = low
-        for level in range(2, upto + 1):
-            p, node = self.descend(level, history[level - 2], ids, p)
-            ctx = np.full(len(ids), -1, np.int64)
-            ctx[1:] = node[:-1]
-            ctx[starts] = -1
-            history.append(ctx)
-        return p, history
-
-    def descend(self, level: int, ctx: np.ndarray, ids: np.ndarray, p: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(log10 probability, node or -1) of ids after contexts of a level, p being that of the next lower order."""
+
+def slices(batches: Iterator[pa.RecordBatch], trie: Trie, scoring: bool) -> Iterator[Slice]:
+    """Slices of about SLICE_TOKENS tokens of rows (chunk, doc_id, held_out, ids), each of one chunk."""
+    chunk, rows, local, lens, n = None, [], [], [], 0
+    for b in batches:
+        col = lambda c, b=b: b.column(b.schema.get_field_index(c))
+        names, lists = col("chunk").to_pylist(), col("ids")
+        offsets = lists.offsets.to_numpy().astype(np.int64)
+        values = lists.values.to_numpy()
+        at = 0
+        while at < len(names):
+            # rows of one chunk, up to the end of a slice
+            room = int(np.searchsorted(offsets, offsets[at] + max(SLICE_TOKENS - n, 1), side="left"))
+            to = next((k for k in range(at + 1, len(names)) if names[k] != names[at]), len(names))
+            to = max(at + 1, min(to, room))
+            if chunk is None or chunk.name != names[at]:
+                if n:
+                    yield Slice(chunk, rows, local, lens)
+                    rows, local, lens, n = [], [], [], 0
+                chunk = Chunk(trie, names[at], scoring)
+            rows.append((col("doc_id").slice(at, to - at), col("held_out").slice(at, to - at)))
+            local.append(values[offsets[at] : offsets[to]])
+            lens.append(np.diff(offsets[at : to + 1]))
+            n += int(offsets[to] - offsets[at]) + to - at
+            at = to
+            if n >= SLICE_TOKENS:
+                yield Slice(chunk, rows, local, lens)
+                rows, local, lens, n = [], [], [], 0
+    if n:
+        yield Slice(chunk, rows, local, lens)
+
+
+def contexts(trie: Trie, s: Slice, upto: int, p: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray | None]:
+    """(context numbers of level upto + 1 before each token, probabilities by the levels up to upto).
+
+    p: those of the lowest order; None leaves probabilities out.
+    """
+    ids = s.chunk.ids[s.local]
+    ctx = s.before(ids, trie.start)
+    weight = None
+    if p is not None:
+        weight = s.before(s.chunk.weight[s.local], trie.word_weights(np.array([trie.start]))[0])
+    for level in range(2, upto + 1):
         ok = np.flatnonzero((ctx >= 0) & (ids >= 0))
-        some, back = np.unique(ctx[ok].astype(_U) * _U(self.radix) + ids[ok].astype(_U), return_inverse=True)
-        n, c = self.find(level, some)
-        n, c = n[back], c[back]
-        p = p + self.backoff(level, ctx)
-        node = np.full(len(ids), -1, np.int64)
-        hit = n >= 0
-        p[ok[hit]] = -c[hit].astype(float) * STEP
-        node[ok[hit]] = n[hit]
-        return p, node
+        node, own, back = np.full(len(ids), -1, np.int64), np.zeros(len(ids)), np.ones(len(ids))
+        node[ok], own[ok], back[ok] = trie.find(level, ctx[ok].astype(_U) * _U(trie.radix) + ids[ok].astype(_U))
+        if p is not None:
+            p = own + weight * p
+            weight = s.before(back, 1.0)
+        ctx = s.before(node, -1)
+    return ctx, p
 
 
 _TRIES: dict[str, Trie] = {}
@@ -225,46 +277,110 @@ def opened(root: str, stage: int = 0) -> Trie:
     return _TRIES[key]
 
 
-def _slices(texts: Iterator[str | None]) -> Iterator[list[list[bytes]]]:
-    part, n = [], 0
-    for text in texts:
-        w = lower_words(text)
-        part.append(w)
-        n += len(w) + 1
-        if n >= SLICE_TOKENS:
-            yield part
-            part, n = [], 0
-    if part:
-        yield part
+def _write_meta(root: str, meta: dict) -> None:
+    put_array(root, "meta", np.frombuffer(json.dumps(meta).encode(), np.uint8))
 
 
-def _sequence(trie: Trie, docs: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:
-    """Ids of all texts' tokens, and where each text begins."""
-    lens = np.array([len(w) + 1 for w in docs])
-    starts = np.concatenate(([0], np.cumsum(lens)))[:-1]
-    ids = np.full(int(lens.sum()), trie.end, np.int64)
-    inner = np.ones(len(ids), bool)
-    inner[starts + lens - 1] = False
-    ids[inner] = trie.ids([w for d in docs for w in d])
-    return ids, starts
+class _Numbers(dict):
+    """word -> local number, from 1 on."""
 
+    def __missing__(self, word: bytes) -> int:
+        k = self[word] = len(self) + 1
+        return k
 
-def _write_ef(root: str, level: int, shard: int, keys: np.ndarray) -> None:
-    for k, a in elias_fano.build(keys).items():
-        put_array(root, f"{level}-{shard}-{k}", a)
 
+TOKENS = "chunk string, doc_id long, held_out boolean, ids array<int>, shard int, keys binary, counts binary"
 
-def _write_meta(root: str, meta: dict) -> None:
-    put_array(root, "meta", np.frombuffer(json.dumps(meta).encode(), np.uint8))
 
+def _read(docs: DataFrame, root: str, bounds: np.ndarray | None) -> DataFrame:
+    """Texts as local numbers (chunk, doc_id, held_out, ids), the chunks' words written under root.
+
+    bounds: also runs (shard, keys, counts) of the words of rows that are not held
+    out, and their number of texts as a run of shard -1.
+    """
+
+    def doc_rows(name: str, b: pa.RecordBatch, flat: list, lens: list[int]) -> pa.RecordBatch:
+        lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(lens))), pa.int32()), pa.array(np.concatenate(flat) if flat else np.empty(0, np.int32), pa.int32()))
+        n = len(lens)
+        cols = [pa.array([name] * n), b.column(b.schema.get_field_index("doc_id")), b.column(b.schema.get_field_index("held_out")), lists, pa.nulls(n, pa.int32()), pa.nulls(n, pa.binary()), pa.nulls(n, pa.binary())]
+        return pa.RecordBatch.from_arrays(cols, [x.split()[0] for x in TOKENS.split(", ")])
+
+    def run_rows(b: pa.RecordBatch) -> pa.RecordBatch:
+        n = b.num_rows
+        cols = [pa.nulls(n, pa.string()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.bool_()), pa.nulls(n, pa.list_(pa.int32())), *(b.column(k) for k in range(3))]
+        return pa.RecordBatch.from_arrays(cols, [x.split()[0] for x in TOKENS.split(", ")])
 
-def _merge_schema() -> str:
-    return "shard int, keys binary, counts binary, n long, total long, n1 long, n2 long, n3 long, n4 long"
+    def run(batches):
+        task = TaskContext.get()
+        # attempts may see rows in another order, so each has chunks of its own
+        names = (f"{task.partitionId()}-{task.taskAttemptId()}-{k}" for k in range(1 << 62))
+        name, numbers, times, ends = next(names), _Numbers(), np.zeros(1, np.int64), 0
+
+        def close():
+            hashes = np.fromiter(map(xxhash.xxh3_64_intdigest, numbers), _U, len(numbers))
+            put_array(root, f"words-{name}", hashes)
+            if bounds is not None:
+                n = np.zeros(len(numbers), np.int64)
+                m = min(len(n), len(times) - 1)
+                n[:m] = times[1 : m + 1]
+                order = np.argsort(hashes)
+                order = order[n[order] > 0]
+                r = Run()
+                r.keys, r.counts = hashes[order], n[order]
+                yield from map(run_rows, run_batches(r, bounds))
+
+        for b in thin(batches):
+            held = column(b, "held_out")
+            flat, lens = [], []
+            for text in texts_of(b):
+                w = lower_words(text)
+                lens.append(len(w))
+                flat.append(np.fromiter(map(numbers.__getitem__, w), np.int32, len(w)))
+            if bounds is not None:
+                seen = [x for x, h in zip(flat, held) if h is False]
+                ends += len(seen)
+                n = np.bincount(np.concatenate(seen), minlength=len(numbers) + 1) if seen else np.zeros(1, np.int64)
+                if len(n) > len(times):
+                    times = np.concatenate((times, np.zeros(len(n) - len(times), np.int64)))
+                times[: len(n)] += n
+            yield doc_rows(name, b, flat, lens)
+            if len(numbers) >= CHUNK_WORDS:
+                yield from close()
+                name, numbers, times = next(names), _Numbers(), np.zeros(1, np.int64)
+        yield from close()
+        if bounds is not None:
+            yield run_rows(pa.RecordBatch.from_arrays([pa.array([-1], pa.int32()), pa.array([b""], pa.binary()), pa.array([str(ends).encode()], pa.binary())], ["shard", "keys", "counts"]))
+
+    return saved(docs.select("doc_id", "held_out", "text").mapInArrow(run, TOKENS), "lm-tokens")
+
+
+def _translate(read: DataFrame, root: str, stage: int) -> DataFrame:
+    """Write ids and counts of the chunks' words; returns the rows of texts."""
+
+    def run(batches):
+        trie = opened(root, stage)
+        for b in batches:
+            for name in column(b, "chunk"):
+                ids, counts = trie.word_ids(np.array(mapped(root, f"words-{name}")))
+                out = np.array([np.concatenate(([trie.end], ids)), np.concatenate(([trie.ends], counts))])
+                put_array(root, f"ids-{name}", out.astype(np.int32) if max(trie.radix, trie.total) < 1 << 31 else out)
+                yield pa.RecordBatch.from_arrays([pa.array([name])], ["chunk"])
+
+    rows = read.where("chunk is not null").select("chunk", "doc_id", "held_out", "ids")
+    forget(saved(rows.select("chunk").distinct().mapInArrow(run, "chunk string"), "lm-chunks"))
+    return rows
 
 
-def _merge(pdf: pd.DataFrame) -> pd.DataFrame:
-    k, c = merge_rows(pdf["keys"], pdf["counts"])
-    return pd.DataFrame({"shard": [int(pdf["shard"].iloc[0])], "keys": [pack_sorted(k)], "counts": [pack_counts(c)], "n": [len(k)], "total": [int(c.sum())], **{f"n{j}": [int((c == j).sum())] for j in (1, 2, 3, 4)}})
+def tokens(docs: DataFrame, root: str) -> DataFrame:
+    """The texts of docs(doc_id, held_out, text) as score() takes them, by the words of the model under root."""
+    return _translate(_read(docs, root, None), root, 1000)
+
+
+MERGED = "shard int, keys binary, counts binary, n long, total long, n1 long, n2 long, n3 long, n4 long"
+
+
+def _totals(shard: int, k: np.ndarray, c: np.ndarray) -> dict:
+    return {"shard": [shard], "keys": [pack_sorted(k)], "counts": [pack_counts(c)], "n": [len(k)], "total": [int(c.sum())], **{f"n{j}": [int((c == j).sum())] for j in (1, 2, 3, 4)}}
 
 
 def train(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> tuple[str, DataFrame]:
@@ -275,52 +391,34 @@ def train(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> tupl
     spark = docs.sparkSession
     root = f"{checkpoint_root(spark)}/lm-{uuid.uuid4().hex}"
     make_folder(root)
-    text = docs.where(~F.coalesce("held_out", F.lit(True))).select("text")
-
-    def vocabulary(batches):
-        run, ends = Run(), 0
-        seen = WordHashes(REMEMBERED)
-        n = max(1, int(spread.value))
-        bounds = np.array([(k << 64) // n for k in range(1, n)], _U)
-        for b in batches:
-            for part in _slices(texts_of(b)):
-                ends += len(part)
-                run.add(seen.of([w for d in part for w in d]))
-                if len(run.keys) > RUN_KEYS:
-                    yield from run_batches(run, bounds)
-                    run = Run()
-        yield from run_batches(run, bounds)
-        yield pa.RecordBatch.from_arrays([pa.array([-1], pa.int32()), pa.array([b""], pa.binary()), pa.array([str(ends).encode()], pa.binary())], ["shard", "keys", "counts"])
-
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    spread = spark.sparkContext.broadcast(parts)
+    word_bounds = np.array([(k << 64) // parts for k in range(1, parts)], _U)
+    read = _read(docs, root, word_bounds)
+    share = max(shard_keys, 1)
 
     def merge_words(pdf: pd.DataFrame) -> pd.DataFrame:
         s = int(pdf["shard"].iloc[0])
         if s < 0:
-            return pd.DataFrame({"shard": [-1], "keys": [b""], "counts": [b""], "n": [0], "total": [sum(int(x) for x in pdf["counts"])], **{f"n{j}": [0] for j in (1, 2, 3, 4)}})
-        out = _merge(pdf)
-        keys, counts = unpack_sorted(out["keys"][0]), unpack_counts(out["counts"][0], out["n"][0])
-        _write_ef(root, 1, s, keys)
-        put_array(root, f"1-{s}-count", counts if counts.max(initial=0) >= 1 << 32 else counts.astype(np.uint32))
-        return out
+            return pd.DataFrame({**_totals(s, np.empty(0, _U), np.empty(0, np.int64)), "total": [sum(int(x) for x in pdf["counts"])]})
+        k, c = merge_rows(pdf["keys"], pdf["counts"])
+        _write_shard(root, 1, s, k, c)
+        return pd.DataFrame(_totals(s, k, c))
 
-    vocab = saved(text.mapInArrow(vocabulary, RUN_SCHEMA).groupBy("shard").applyInPandas(merge_words, _merge_schema()), "lm-words")
+    vocab = saved(read.where("shard is not null").select("shard", "keys", "counts").groupBy("shard").applyInPandas(merge_words, MERGED), "lm-words")
     rows = {r["shard"]: r for r in vocab.drop("keys", "counts").collect()}
     ends = rows.pop(-1)["total"] if -1 in rows else 0
     sizes = [rows[s]["n"] if s in rows else 0 for s in range(parts)]
     words, total = sum(sizes), sum(r["total"] for r in rows.values()) + ends
     n1 = sum(r["n1"] for r in rows.values())
+    # the end and the start of a text are contexts of a shard of their own, the last one
+    offsets = [*np.concatenate(([0], np.cumsum(sizes)))[:-1].tolist(), words]
     meta = {
         "order": 1, "total": total, "words": words, "types": words + (ends > 0), "ends": ends,
         "unknown": min(0.5, max(n1, 1) / (total + 1)) if total else 1.0,
-        "levels": {"1": {"bounds": [(k << 64) // parts for k in range(1, parts)], "offsets": np.concatenate(([0], np.cumsum(sizes)))[:-1].tolist(), "present": sorted(rows), "split": {}}},
+        "levels": {"1": {"bounds": word_bounds.tolist(), "offsets": offsets, "present": sorted(rows)}},
     }
     _write_meta(root, meta)
-    radix = words + 2
     # hot words: more than a shard's share
-    share = max(shard_keys, 1)
-    offsets = meta["levels"]["1"]["offsets"]
     hot = [(words + 1, ends)] if ends > share else []
 
     def hot_words(batches):
@@ -334,184 +432,114 @@ def train(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> tupl
     if any(r["total"] > share for r in rows.values()):
         hot += [(r["id"], r["n"]) for r in vocab.mapInArrow(hot_words, "id long, n long").collect()]  # at most total / share rows
     forget(vocab)
-    ids = tokens(docs, root)
-    seen_ids = ids.where(~F.coalesce("held_out", F.lit(True)))
-    contexts = words + 2
+    ids = _translate(read, root, 1)
+    nodes = words + 2
     for level in range(2, order + 1):
         if not total:
             break
         n_shards = max(1, -(-total // share))
-        bounds = {k * contexts // n_shards * radix for k in range(1, n_shards)}
+        bounds = {k * nodes // n_shards * (words + 2) for k in range(1, n_shards)}
         for ctx, c in hot:
             pieces = -(-c // share)
-            bounds |= {ctx * radix + k * radix // pieces for k in range(pieces)} | {(ctx + 1) * radix}
-        contexts, hot = _add_level(spark, root, seen_ids, level == order, meta, level, np.array(sorted(b for b in bounds if b), _U), share)
+            bounds |= {ctx * (words + 2) + k * (words + 2) // pieces for k in range(pieces)} | {(ctx + 1) * (words + 2)}
+        nodes, hot = _add_level(spark, root, ids, meta, level, np.array(sorted(b for b in bounds if b), _U), share)
     return root, ids
 
 
-def tokens(docs: DataFrame, root: str) -> DataFrame:
-    """doc_id, held_out, ids: word ids of all texts (-1: unknown), each with its end; kept, as every later pass reads them."""
-    kind, arrow = ("int", pa.int32()) if Trie(root).radix < 1 << 31 else ("long", pa.int64())
-
-    def run(batches):
-        trie = opened(root, 1)
-        for b in thin(batches, 2000):
-            doc, held = column(b, "doc_id"), column(b, "held_out")
-            flat, lens = [], []
-            for part in _slices(texts_of(b)):
-                ids, starts = _sequence(trie, part)
-                flat.append(ids)
-                lens.append(np.diff(np.append(starts, len(ids))))
-            ends = np.concatenate(([0], np.cumsum(np.concatenate(lens)))) if lens else np.zeros(1, np.int64)
-            values = pa.array(np.concatenate(flat) if flat else np.empty(0, np.int64)).cast(arrow)
-            lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), values)
-            yield pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(held, pa.bool_()), lists], ["doc_id", "held_out", "ids"])
-
-    return saved(docs.select("doc_id", "held_out", "text").mapInArrow(run, f"doc_id long, held_out boolean, ids array<{kind}>"), "lm-ids")
-
-
-def _sequences(batches, rows: int = 300) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
-    """(batch, ids, starts) of some hundred texts at a time."""
-    for b in thin(batches, rows):
-        lists = b.column(b.schema.get_field_index("ids"))
-        starts = lists.offsets.to_numpy()[:-1].astype(np.int64)
-        if len(starts):
-            yield b, lists.flatten().to_numpy().astype(np.int64), starts - starts[0]
-
-
-def _add_level(spark: SparkSession, root: str, ids_: DataFrame, last: bool, meta: dict, level: int, bounds: np.ndarray, share: int) -> tuple[int, list]:
+def _add_level(spark: SparkSession, root: str, ids_: DataFrame, meta: dict, level: int, bounds: np.ndarray, share: int) -> tuple[int, list]:
     """Count, smooth and write a level; returns the number of its nodes and its hot nodes."""
+    radix = meta["words"] + 2
 
     def count(batches):
-        trie, run = opened(root, level), Run()
-        for _, ids, starts in _sequences(batches):
-            if level == 2:
-                before = np.empty(len(ids), np.int64)
-                before[1:] = ids[:-1]
-                before[starts] = trie.start
-            else:
-                before = trie.walk(ids, starts, level - 1)[1][level - 2]
-            ok = before >= 0
-            run.add(before[ok].astype(_U) * _U(trie.radix) + ids[ok].astype(_U))
+        trie, run = opened(root, level), Run(SORTED_KEYS)
+        for s in slices(batches, trie, False):
+            ctx = contexts(trie, s, level - 1)[0]
+            ids = s.chunk.ids[s.local]
+            ok = np.flatnonzero(ctx >= 0)
+            run.add(ctx[ok].astype(_U) * _U(radix) + ids[ok].astype(_U))
             if len(run.keys) > RUN_KEYS:
                 yield from run_batches(run, bounds)
-                run = Run()
+                run = Run(SORTED_KEYS)
         yield from run_batches(run, bounds)
 
-    merged_ = saved(ids_.select("ids").mapInArrow(count, RUN_SCHEMA).groupBy("shard").applyInPandas(_merge, _merge_schema()), f"lm-level{level}")
+    def merge(pdf: pd.DataFrame) -> pd.DataFrame:
+        k, c = merge_rows(pdf["keys"], pdf["counts"])
+        ctx = (k // _U(radix)).astype(np.int64)
+        # what the shard's first and last contexts, which may go on elsewhere, add: occurrences, keys by count
+        edges = []
+        for e in (int(ctx[0]), int(ctx[-1])):
+            own = c[np.searchsorted(ctx, e) : np.searchsorted(ctx, e, side="right")]
+            edges.append([e, int(own.sum()), *(int((np.minimum(own, 3) == j).sum()) for j in (1, 2, 3))])
+        return pd.DataFrame({**_totals(int(pdf["shard"].iloc[0]), k, c), "first": [edges[0]], "last": [edges[1]]})
+
+    trained = ids_.where(~F.coalesce("held_out", F.lit(True)))
+    runs = trained.mapInArrow(count, "shard int, keys binary, counts binary")
+    merged_ = saved(runs.groupBy("shard").applyInPandas(merge, MERGED + ", first array<long>, last array<long>"), f"lm-level{level}")
     rows = sorted(merged_.drop("keys", "counts").collect(), key=lambda r: r["shard"])
-    d = discounts([sum(r[f"n{j}"] for r in rows) for j in (1, 2, 3, 4)])
+    d = np.array(discounts([sum(r[f"n{j}"] for r in rows) for j in (1, 2, 3, 4)]))
     sizes = np.zeros(len(bounds) + 1, np.int64)
+    split: dict[int, list[np.ndarray]] = {}
     for r in rows:
         sizes[r["shard"]] = r["n"]
+        for e in {tuple(r["first"]), tuple(r["last"])}:
+            split.setdefault(e[0], []).append(np.array(e[1:]))
+    # contexts in several shards: occurrences and discounted mass of the whole
+    whole = {c: sum(v) for c, v in split.items() if len(v) > 1}
+    whole = {c: (float(v[0]), float(v[0] - d @ v[1:])) for c, v in whole.items()}
     offsets = np.concatenate(([0], np.cumsum(sizes)))[:-1].tolist()
 
-    def build(batches):
-        trie = opened(root, level)
-        radix = _U(trie.radix)
+    def write(batches):
         for b in batches:
             for s, kb, cb, n in zip(*(column(b, x) for x in ("shard", "keys", "counts", "n"))):
                 keys, c = unpack_sorted(kb), unpack_counts(cb, n)
-                ctx, ids = (keys // radix).astype(np.int64), (keys % radix).astype(np.int64)
+                ctx = (keys // _U(radix)).astype(np.int64)
                 first = np.flatnonzero(np.concatenate(([True], ctx[1:] != ctx[:-1])))
                 own = ctx[first]
-                # the discounted mass of each context in this shard; those at the shard's edges may go on elsewhere
-                mass = c - np.choose(np.minimum(c, 3) - 1, d)
-                sums = np.add.reduceat(mass, first)
+                cut = c - d[np.minimum(c, 3) - 1]
+                times, mass = np.add.reduceat(c, first).astype(float), np.add.reduceat(cut, first)
+                for j in (0, len(own) - 1):
+                    times[j], mass[j] = whole.get(int(own[j]), (times[j], mass[j]))
+                _write_shard(root, level, s, keys, _code(cut / np.repeat(times, np.diff(np.append(first, len(ctx))))))
+                weights = np.zeros(int(own[-1] - own[0]) + 1, np.uint16)
+                weights[own - own[0]] = _code(np.clip(1 - mass / times, 1e-12, 1))
+                put_array(root, f"{level}-{s}-weight", weights)
                 hots = np.flatnonzero(c > share)
-                _write_ef(root, level, s, keys)
-                if not last:  # counts of contexts for the next level
-                    put_array(root, f"{level}-{s}-c", c if c.max(initial=0) >= 1 << 32 else c.astype(np.uint32))
-                yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([[int(own[0]), int(own[-1])]], pa.list_(pa.int64())), pa.array([[float(sums[0]), float(sums[-1])]], pa.list_(pa.float64())), pa.array([(hots + offsets[s]).tolist()], pa.list_(pa.int64())), pa.array([c[hots].tolist()], pa.list_(pa.int64()))], ["shard", "ctx", "mass", "hot", "hot_n"])
-
-    edges = saved(merged_.mapInArrow(build, "shard int, ctx array<long>, mass array<double>, hot array<long>, hot_n array<long>"), f"lm-edges{level}").collect()
-    split: dict[int, float] = {}
-    times: dict[int, int] = {}
-    for r in sorted(edges, key=lambda r: r["shard"]):
-        for c, m in {r["ctx"][0]: r["mass"][0], r["ctx"][1]: r["mass"][1]}.items():
-            split[c] = split.get(c, 0.0) + m
-            times[c] = times.get(c, 0) + 1
-    split = {c: m for c, m in split.items() if times[c] > 1}
-    info = {"bounds": bounds.tolist(), "offsets": offsets, "present": [r["shard"] for r in rows], "split": {}, "mass": {str(k): v for k, v in split.items()}}
-
-    def context_counts(trie: Trie, ctx: np.ndarray) -> np.ndarray:
-        if level == 2:
-            return trie.counts(ctx)
-        out = np.zeros(len(ctx), np.int64)
-        off = trie.offsets[level - 1]
-        shard = np.searchsorted(off, ctx, side="right") - 1
-        for s in np.unique(shard):
-            sel = shard == s
-            out[sel] = trie.part(level - 1, int(s))[1]("c")[ctx[sel] - off[s]]
-        return out
+                yield pa.RecordBatch.from_arrays([pa.array(hots + offsets[s], pa.int64()), pa.array(c[hots], pa.int64())], ["node", "n"])
 
-    def smooth(batches):
-        trie = opened(root, level)
-        radix = _U(trie.radix)
-        for b in batches:
-            for s, kb, cb, n in zip(*(column(b, x) for x in ("shard", "keys", "counts", "n"))):
-                keys, c = unpack_sorted(kb), unpack_counts(cb, n)
-                ctx, ids = (keys // radix).astype(np.int64), (keys % radix).astype(np.int64)
-                first = np.flatnonzero(np.concatenate(([True], ctx[1:] != ctx[:-1])))
-                own = ctx[first]
-                lens = np.diff(np.append(first, len(ctx)))
-                disc = c - np.choose(np.minimum(c, 3) - 1, d)
-                sums = np.add.reduceat(disc, first)
-                for j in (0, len(own) - 1):
-                    sums[j] = split.get(int(own[j]), sums[j])
-                whole = context_counts(trie, own)
-                weight = np.clip(1 - sums / whole, 1e-12, 1)
-                low = trie.unigram(trie.counts(ids))
-                # (v, w) below (u, v, w), and so on
-                for below, node in enumerate(suffixes(trie, level - 1, own), 2):
-                    low = trie.descend(below, np.repeat(node, lens), ids, low)[0]
-                p = disc / np.repeat(whole, lens) + np.repeat(weight, lens) * 10**low
-                put_array(root, f"{level}-{s}-prob", _code(np.log10(p)))
-                lo, hi = int(own[0]), int(own[-1])
-                codes = np.zeros(hi - lo + 1, np.uint16)
-                codes[own - lo] = _code(np.log10(weight))
-                put_array(root, f"{level}-{s}-range", np.array([lo, hi], np.int64))
-                put_array(root, f"{level}-{s}-weight", codes)
-                ends = [(int(own[j]), float(np.log10(weight[j]))) for j in {0, len(own) - 1} if int(own[j]) in split]
-                yield pa.RecordBatch.from_arrays([pa.array([e[0] for e in ends], pa.int64()), pa.array([e[1] for e in ends], pa.float64())], ["ctx", "weight"])
-
-    weights = saved(merged_.mapInArrow(smooth, "ctx long, weight double"), f"lm-weights{level}").collect()
+    # at most total / share rows
+    hot = [(r["node"], r["n"]) for r in saved(merged_.mapInArrow(write, "node long, n long"), f"lm-hot{level}").collect()]
     forget(merged_)
-    info["split"] = {str(r["ctx"]): r["weight"] for r in weights}
-    del info["mass"]
-    meta["levels"][str(level)] = info
+    _weights_by_node(spark, root, meta, level, [(r["shard"], r["first"][0], r["last"][0]) for r in rows])
+    meta["levels"][str(level)] = {"bounds": bounds.tolist(), "offsets": offsets, "present": [r["shard"] for r in rows], "n": int(sizes.sum())}
     meta["order"] = level
     _write_meta(root, meta)
-    return int(sizes.sum()), [(k, c) for r in edges for k, c in zip(r["hot"], r["hot_n"])]
-
-
-def keys_of(trie: Trie, level: int, nodes: np.ndarray) -> np.ndarray:
-    """The keys of nodes of a level."""
-    out = np.empty(len(nodes), _U)
-    off = trie.offsets[level]
-    # of equal offsets (empty shards) the last one holds the node
-    shard = np.searchsorted(off, nodes, side="right") - 1
-    for s in np.unique(shard):
-        sel = shard == s
-        out[sel] = trie.part(level, int(s))[0].at(nodes[sel] - off[s])
-    return out
+    return int(sizes.sum()), hot
 
 
-def suffixes(trie: Trie, level: int, nodes: np.ndarray) -> list[np.ndarray]:
-    """Context numbers of the last 1, 2, ... level - 1 words of nodes of a level."""
-    words: list[np.ndarray] = []
-    for k in range(level, 1, -1):
-        keys = keys_of(trie, k, nodes)
-        words.insert(0, (keys % _U(trie.radix)).astype(np.int64))
-        nodes = (keys // _U(trie.radix)).astype(np.int64)
-    out = []
-    for n in range(1, level):
-        node = words[-n]
-        for k, w in enumerate(words[len(words) - n + 1 :], 2):
-            some, back = np.unique(node.astype(_U) * _U(trie.radix) + w.astype(_U), return_inverse=True)
-            node = trie.find(k, some)[0][back]
-        out.append(node)
-    return out
+def _weights_by_node(spark: SparkSession, root: str, meta: dict, level: int, pieces: list[tuple[int, int, int]]) -> None:
+    """Write the weights that a level gives to its contexts beside the nodes of the level below, shard by shard.
+
+    pieces: (shard, first context, last context) of the level.
+    """
+    below = meta["levels"][str(level - 1)]
+    ends = [*below["offsets"][1:], meta["words"] + 2 if level == 2 else below["n"]]
+    spans = [(k, lo, hi) for k, (lo, hi) in enumerate(zip(below["offsets"], ends)) if lo < hi]
+
+    def run(batches):
+        for b in batches:
+            for k, lo, hi in zip(*(column(b, x) for x in ("shard", "lo", "hi"))):
+                out = np.zeros(hi - lo, np.uint16)
+                for s, a, z in pieces:
+                    if a < hi and z >= lo:
+                        x, y = max(a, lo), min(z + 1, hi)
+                        own = mapped(root, f"{level}-{s}-weight")[x - a : y - a]
+                        # of a context in several shards all have the same weight; 0 stands for none
+                        out[x - lo : y - lo] = np.maximum(out[x - lo : y - lo], own)
+                put_array(root, f"{level - 1}-{k}-back", out)
+                yield pa.RecordBatch.from_arrays([pa.array([k], pa.int64())], ["shard"])
+
+    if spans:
+        forget(saved(spark.createDataFrame(spans, "shard long, lo long, hi long").repartition(len(spans), "shard").mapInArrow(run, "shard long"), "lm-backs"))
 
 
 def is_held_out(doc_id: str = "doc_id", folds: int = 10):
@@ -526,16 +554,18 @@ def score(ids: DataFrame, root: str) -> DataFrame:
 
     def run(batches):
         trie = opened(root, 99)
-        for b, ids, starts in _sequences(batches):
-            counts = trie.counts(ids)
-            p = trie.walk(ids, starts, trie.order)[0]
+        for s in slices(batches, trie, True):
+            counts = s.chunk.counts
             base = np.log10((counts + 0.1) / (trie.total + 0.1 * (trie.types + 1)))
+            p = contexts(trie, s, trie.order, s.chunk.low[s.local])[1]
+            add = lambda x, s=s: pa.array(np.add.reduceat(x, s.starts))
+            n = len(s.starts)
             cols = [
-                b.column(b.schema.get_field_index("doc_id")), b.column(b.schema.get_field_index("held_out")),
-                pa.array(np.diff(np.append(starts, len(ids)))), pa.array(np.add.reduceat((counts > 0).astype(np.int64), starts)),
-                pa.array(np.full(len(starts), trie.total, np.int64)), pa.array(np.add.reduceat(base, starts)), pa.array(np.add.reduceat(p, starts)),
+                s.doc, s.held, pa.array(np.diff(np.append(s.starts, len(s.local)))), add((counts > 0).astype(np.int64)[s.local]),
+                pa.array(np.full(n, trie.total, np.int64)), add(base[s.local]), add(np.log10(p)),
             ]
-            yield pa.RecordBatch.from_arrays(cols, [x.split()[0] for x in SCORES.split(", ")])
+            out = pa.RecordBatch.from_arrays(cols, [x.split()[0] for x in SCORES.split(", ")])
+            yield out
 
     return ids.mapInArrow(run, SCORES)
 

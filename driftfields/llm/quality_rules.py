@@ -7,26 +7,30 @@ with the word's end as a symbol) and send counted n-grams; lower orders are
 distinct continuations of the next higher one. It is stored as arrays sorted by
 n-gram hash, in the shared folder, mapped by the scoring tasks.
 
-A document's score is its mean negative log10 probability per word. A
+A document's score is its mean negative log10 probability per word (perplexity:
+ten to that power). A
 language's band is median -/+ ``width`` robust deviations (1.4826 x median
 absolute deviation, ``least`` at least), exact, from a histogram of scores
 rounded to 1/1000. Documents outside the band are rejected, and so are short
 ones and ones whose words are mostly repeated windows.
 
-Null text: no words, so base_failed. Null language: a language of its own. Every row
-has a verdict, repeated rows the same; an empty table gives no rows. Other
-columns pass through, own columns are replaced.
+Null text: no words, so base_failed. Null and empty languages are languages of
+their own; names of any length do, files are named by their hash. Texts of any
+length are counted whole, a batch of 500 rows at a time. Every row has a verdict,
+repeated rows the same; an empty table gives no rows. doc_id may be null, it is
+not read. Other columns pass through, own columns are replaced.
 """
 
 from __future__ import annotations
 
+import hashlib
 import uuid
 from collections import Counter
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -44,6 +48,19 @@ MIN_WORDS = 50
 OWN = {"n_words": "long", "word_chars": "long", "n_symbols": "long", "n_dup_lines": "long", "n_repeat_words": "long", "base_failed": "boolean", "perplexity_score": "double"}
 
 
+def lang_key() -> Column:
+    """The language, null apart from empty."""
+    return F.coalesce(F.concat(F.lit("="), F.col("lang")), F.lit(""))
+
+
+def key_of(lang: str | None) -> str:
+    return "" if lang is None else f"={lang}"
+
+
+def file_key(key: str) -> str:
+    return hashlib.blake2b(key.encode("utf-8", "surrogatepass"), digest_size=16).hexdigest()
+
+
 def base_counts(text: str | None, hashes: WordHashes) -> tuple[list[bytes], int, int, int, int]:
     """(words, word_chars, n_symbols, n_dup_lines, n_repeat_words)."""
     t = text or ""
@@ -137,7 +154,7 @@ def count_grams(docs: DataFrame, order: int) -> DataFrame:
         cut(found, grams)
         yield flush(grams)
 
-    rows = docs.select(F.coalesce("lang", F.lit("")).alias("lang"), "text")
+    rows = docs.select(lang_key().alias("lang"), "text")
     sliced = lambda batches: run(thin(batches))
     return rows.mapInArrow(sliced, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
 
@@ -176,8 +193,8 @@ def kneser_ney(grams: DataFrame, order: int) -> list[DataFrame]:
 class Model:
     """Sorted hash arrays of one language and their search."""
 
-    def __init__(self, root: str, lang: str, order: int):
-        key = lang.encode().hex() or "none"
+    def __init__(self, root: str, lang: str | None, order: int):
+        key = file_key(key_of(lang))
         self.order = order
         self.grams = [(mapped(root, f"{key}-p{k}-hash"), mapped(root, f"{key}-p{k}-value")) for k in range(1, order + 1)]
         self.contexts = [(mapped(root, f"{key}-b{k}-hash"), mapped(root, f"{key}-b{k}-value")) for k in range(1, order + 1)]
@@ -215,7 +232,7 @@ def store(levels: list[DataFrame], root: str) -> None:
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         lang, k = pdf["lang"].iloc[0], int(pdf["k"].iloc[0])
-        key = lang.encode().hex() or "none"
+        key = file_key(lang)
         for kind, col, value, size in (("p", "gram", "p", k), ("b", "context", "back", k - 1)):
             part = pdf if kind == "p" else pdf.drop_duplicates("context")
             codes = np.frombuffer("".join(part[col]).encode("utf-32-le", "surrogatepass"), np.uint32).astype(_U)
@@ -234,18 +251,18 @@ def store(levels: list[DataFrame], root: str) -> None:
 
 def measure(docs: DataFrame, root: str, order: int, keep_text: bool = True) -> DataFrame:
     """docs(text, lang, ...) with the columns OWN, and without text if that is not wanted."""
-    kept = docs.drop(*OWN)
+    kept = docs.drop(*OWN, "lower", "upper", "kept", "perplexity")
     names = [c for c in kept.columns if keep_text or c != "text"]
     schema = T.StructType([*kept.select(*names).schema.fields, *T._parse_datatype_string(", ".join(f"{k} {v}" for k, v in OWN.items())).fields])
 
     def run(batches):
         hashes = WordHashes()
-        models: dict[str, Model] = {}
-        known: dict[str, dict] = {}
+        models: dict[str | None, Model] = {}
+        known: dict[str | None, dict] = {}
         for b in thin(batches, 500):
             out: list[list] = [[] for _ in OWN]
             ws: list[list[bytes]] = []
-            langs = [x or "" for x in column(b, "lang")]
+            langs = column(b, "lang")
             for text in texts_of(b):
                 w, chars, symbols, dup, repeat = base_counts(text, hashes)
                 ws.append(w)
@@ -273,7 +290,7 @@ def measure(docs: DataFrame, root: str, order: int, keep_text: bool = True) -> D
 
 def bands(measured: DataFrame, width: float = WIDTH, least: float = LEAST) -> DataFrame:
     """lang -> lower, upper: from a histogram, so one row a language and bin moves."""
-    bins = measured.where("perplexity_score is not null").groupBy(F.coalesce("lang", F.lit("")).alias("_lang"), F.round(F.col("perplexity_score") * STEP).alias("bin")).agg(F.count("*").alias("n"))
+    bins = measured.where("perplexity_score is not null").groupBy(lang_key().alias("_lang"), F.round(F.col("perplexity_score") * STEP).alias("bin")).agg(F.count("*").alias("n"))
     bins = saved(bins, "quality-bins")
     middle = bins.groupBy("_lang").agg(F.expr("percentile(bin, 0.5, n)").alias("middle"))
     spread = bins.join(middle, "_lang").groupBy("_lang").agg(F.first("middle").alias("middle"), F.expr("percentile(abs(bin - middle), 0.5, n)").alias("mad"))
@@ -295,4 +312,5 @@ def judge(docs: DataFrame, order: int = ORDER, width: float = WIDTH, least: floa
     limits = saved(bands(rows, width, least), "quality-bands")
     limits = F.broadcast(limits) if limits.limit(10_001).count() <= 10_000 else limits
     inside = F.col("perplexity_score").between(F.col("lower"), F.col("upper"))
-    return rows.join(limits, F.coalesce("lang", F.lit("")) == F.col("_lang"), "left").drop("kept", "_lang").withColumn("kept", ~F.col("base_failed") & F.coalesce(inside, F.lit(False)))
+    out = rows.join(limits, lang_key() == F.col("_lang"), "left").drop("kept", "perplexity", "_lang").withColumn("perplexity", F.pow(F.lit(10.0), "perplexity_score"))
+    return out.withColumn("kept", ~F.col("base_failed") & F.coalesce(inside, F.lit(False)))

@@ -79,11 +79,12 @@ def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 OP5_SQL = """
 WITH s AS (SELECT source, coalesce(sum(strlen(text)), 0)::BIGINT AS size FROM documents GROUP BY source),
-r AS (SELECT source, 1.0::DOUBLE / count(*) OVER () * 1.0::DOUBLE * sum(size) OVER () / greatest(size, 1) AS rate FROM s),
-k AS (SELECT source, rate, unnest(range(0, ceil(rate + 12 * sqrt(rate) + 41)::BIGINT)) AS k FROM r),
+r AS (SELECT source, CASE WHEN size = 0 THEN 1.0::DOUBLE
+    ELSE 1.0::DOUBLE / (count(*) FILTER (size > 0) OVER ()) * 1.0::DOUBLE * sum(size) OVER () / size END AS rate FROM s),
+k AS (SELECT source, rate, unnest(range(greatest(0, floor(rate - 12 * sqrt(rate) - 40))::BIGINT, ceil(rate + 12 * sqrt(rate) + 41)::BIGINT)) AS k FROM r),
 c AS (SELECT source, k, sum(exp(-rate + k * ln(rate) - lgamma(k + 1))) OVER (PARTITION BY source ORDER BY k) AS c FROM k),
 d AS (SELECT *, ((('0x' || substr(md5('mix:' || doc_id), 1, 13))::BIGINT)::DOUBLE + 0.5) / 4503599627370496.0 AS u FROM documents),
-n AS (SELECT d.doc_id, d.source, d.lang, d.n_chars, d.text, count(*) FILTER (c.c <= d.u) AS n
+n AS (SELECT d.doc_id, d.source, d.lang, d.n_chars, d.text, min(c.k) + count(*) FILTER (c.c <= d.u) AS n
   FROM d JOIN c ON d.source IS NOT DISTINCT FROM c.source GROUP BY ALL)
 SELECT doc_id, source, lang, n_chars, text, copy, ('0x' || substr(md5('mix:order:' || doc_id || ':' || copy), 1, 15))::BIGINT AS shuffle_key
 FROM (SELECT *, unnest(range(1, n + 1)) AS copy FROM n)
@@ -96,7 +97,7 @@ def op6_transport_streams(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     judged = quality_rules.judge(table(spark, sf_dir, "documents").select("doc_id", "text", "lang"), keep_text=False)
-    return judged.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "perplexity_score", "lower", "upper")
+    return judged.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "perplexity_score", "perplexity", "lower", "upper")
 
 
 def op8_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:

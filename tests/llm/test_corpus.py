@@ -214,6 +214,22 @@ def test_mixing_edges(spark):
     assert source_mixing.mix_sources(df.limit(0)).count() == 0
 
 
+def test_mixing_of_sources_without_bytes_and_of_high_rates(spark):
+    big = [(k, "t" * 50_000, "en", "big", 1) for k in range(40)]
+    df = spark.createDataFrame([*big, (100, "", "en", "none", 0), (101, None, "en", "none", 0), (200, "x" * 400, "en", "small", 1), (None, "y", "en", "big", 1)], DOCS)
+    got = collections.Counter((r.doc_id, r.source) for r in source_mixing.mix_sources(df).collect())
+    # 2 MB over 400 bytes, half of it: a mean of 2,500
+    assert 2500 - 8 * 50 < got[200, "small"] < 2500 + 8 * 50
+    assert sum(n for (_, s), n in got.items() if s == "none") <= 20
+    rates = spark.createDataFrame([("a", 2500.3), ("b", 0.0), ("c", 3.5), ("d", 500.0)], "source string, rate double")
+    for r in source_mixing.poisson_tables(rates).join(rates, "source").collect():
+        c, p = 0.0, []
+        for k in range(r.start + len(r.cdf)):
+            c += math.exp(-r.rate + (k * math.log(r.rate) if r.rate else 0 if k == 0 else -math.inf) - math.lgamma(k + 1))
+            p.append(c)
+        assert r.cdf == pytest.approx(p[r.start :], abs=1e-9) and (r.start == 0 or p[r.start - 1] < 1e-20)
+
+
 # quality
 def brute_base(t):
     w = [x for x in __import__("re").split(r"[\x20\x09-\x0D]+", t) if x]
@@ -306,6 +322,17 @@ def test_quality_edges(spark):
     assert quality_rules.judge(df.limit(0)).count() == 0
 
 
+def test_quality_languages_of_any_name(spark):
+    text = " ".join(f"word{k} and more" for k in range(60))
+    langs = [None, "", "x" * 400, "a/b", "="]
+    rows = [(None if k == 3 else k, text, langs[k % 5], "s", 1) for k in range(20)] + [(30, "zz" * 40_000, "", "s", 1)]
+    got = quality_rules.judge(spark.createDataFrame(rows, DOCS).withColumn("lower", F.lit("x")).withColumn("perplexity", F.lit(1))).collect()
+    assert len(got) == 21
+    # the junk word of '' is unknown to the model of null
+    by = {r.lang: r.perplexity_score for r in got if r.doc_id != 30}
+    assert by[None] == by["a/b"] != by[""] and all(r.perplexity == pytest.approx(10**r.perplexity_score) for r in got)
+
+
 # join
 def brute_join(docs, shingle, num, den):
     sets = {}

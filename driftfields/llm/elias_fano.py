@@ -118,3 +118,9 @@ class EliasFano:
         bits = np.unpackbits(np.ascontiguousarray(self.upper[word]).view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
         place = word * 64 + (np.cumsum(bits, axis=1) <= rest[:, None]).sum(axis=1)
         return ((place - i - 1).astype(_U) << _U(self.width) | self.low_of(i)) + _U(self.first)
+
+    def all(self) -> np.ndarray:
+        """Every value, in order."""
+        i = np.arange(self.n, dtype=np.int64)
+        place = np.flatnonzero(np.unpackbits(np.ascontiguousarray(self.upper).view(np.uint8), bitorder="little"))[: self.n]
+        return ((place - i - 1).astype(_U) << _U(self.width) | self.low_of(i)) + _U(self.first)

@@ -50,8 +50,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from driftfields.llm import elias_fano
-from driftfields.llm.common import Run, checkpoint_root, column, forget, lower_words, merge_rows, pack_counts, pack_sorted, run_batches, saved, texts_of, thin, unpack_counts, unpack_sorted
-from driftfields.llm.shared_files import make_folder, mapped, put_array
+from driftfields.llm.common import Run, checkpoint_root, column, forget, lower_words, merge_rows, run_batches, saved, texts_of, thin
+from driftfields.llm.shared_files import drop_arrays, make_folder, mapped, put_array
 
 _U = np.uint64
 #: Tokens of a shard of keys on average.
@@ -64,8 +64,8 @@ SLICE_TOKENS = 1_000_000
 CHUNK_WORDS = 300_000
 #: Keys that a counting task sorts at a time, and how many distinct ones it holds before it sends them on.
 SORTED_KEYS, RUN_KEYS = 2_000_000, 1_000_000
-#: Mapped shards that a task keeps open.
-OPEN_SHARDS = 200
+#: Files that a task keeps mapped.
+OPEN_FILES = 600
 END = 0  # local number of a text's end
 
 
@@ -83,11 +83,23 @@ def discounts(n: list[int]) -> list[float]:
     return out
 
 
-def _write_shard(root: str, level: int, shard: int, keys: np.ndarray, values: np.ndarray) -> None:
-    """One file: the sizes of the parts, the Elias-Fano arrays, the values beside the keys."""
-    parts = [*elias_fano.build(keys).values(), np.concatenate((values, np.zeros(-len(values) % (8 // values.itemsize), values.dtype)))]
-    parts = [np.ascontiguousarray(x).view(_U) for x in parts]
-    put_array(root, f"{level}-{shard}", np.concatenate([np.array([len(x) for x in parts], _U), *parts]))
+def _write_keys(root: str, level: int, shard: int, keys: np.ndarray) -> None:
+    """One file: the sizes of the Elias-Fano arrays, and these."""
+    parts = [np.ascontiguousarray(x).view(_U) for x in elias_fano.build(keys).values()]
+    put_array(root, f"{level}-{shard}-keys", np.concatenate([np.array([len(x) for x in parts], _U), *parts]))
+
+
+def _keys(root: str, level: int, shard: int) -> elias_fano.EliasFano:
+    a = mapped(root, f"{level}-{shard}-keys")
+    n = len(elias_fano.ARRAYS)
+    at = np.concatenate(([n], n + np.cumsum(a[:n].astype(np.int64))))
+    arrays = [a[x:y] for x, y in zip(at[:-1], at[1:])]
+    arrays[-1] = arrays[-1].view(np.int64)
+    return elias_fano.EliasFano(dict(zip(elias_fano.ARRAYS, arrays)))
+
+
+def _narrow(c: np.ndarray) -> np.ndarray:
+    return c.astype(np.min_scalar_type(int(c.max(initial=0))))
 
 
 class Trie:
@@ -109,27 +121,18 @@ class Trie:
         if key in self._open:
             self._open.move_to_end(key)
         else:
-            if len(self._open) >= OPEN_SHARDS:
+            if len(self._open) >= OPEN_FILES:
                 self._open.popitem(last=False)
             self._open[key] = make()
         return self._open[key]
 
-    def part(self, level: int, shard: int) -> tuple[elias_fano.EliasFano, np.ndarray]:
-        """Keys of a shard and the values beside them (counts at level 1, else codes)."""
-
-        def make():
-            a = mapped(self.root, f"{level}-{shard}")
-            n = len(elias_fano.ARRAYS) + 1
-            at = np.concatenate(([n], n + np.cumsum(a[:n].astype(np.int64))))
-            arrays = [a[x:y] for x, y in zip(at[:-1], at[1:])]
-            arrays[3] = arrays[3].view(np.int64)
-            return elias_fano.EliasFano(dict(zip(elias_fano.ARRAYS, arrays))), arrays[4].view(np.int64 if level == 1 else np.uint16)
-
-        return self._held((level, shard), make)
+    def part(self, level: int, shard: int) -> elias_fano.EliasFano:
+        """Keys of a shard."""
+        return self._held((level, shard), lambda: _keys(self.root, level, shard))
 
-    def back(self, level: int, shard: int) -> np.ndarray:
-        """Codes of the weights after the nodes of a shard."""
-        return self._held((level, shard, "back"), lambda: mapped(self.root, f"{level}-{shard}-back"))
+    def beside(self, level: int, shard: int, what: str) -> np.ndarray:
+        """count (level 1), own: codes of discounted frequencies, back: codes of the weights after the nodes."""
+        return self._held((level, shard, what), lambda: mapped(self.root, f"{level}-{shard}-{what}"))
 
     def _by_shard(self, level: int, s: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
         order = np.argsort(s.astype(np.uint16) if len(self.offsets[level]) < 1 << 16 else s, kind="stable")
@@ -143,11 +146,10 @@ class Trie:
         """(id or -1, training count) of words by hash."""
         ids, counts = np.full(len(hashes), -1, np.int64), np.zeros(len(hashes), np.int64)
         for s, rows in self._by_shard(1, np.searchsorted(self.limits[1], hashes, side="right")):
-            ef, count = self.part(1, s)
-            at = ef.find(hashes[rows])
+            at = self.part(1, s).find(hashes[rows])
             hit = at >= 0
             ids[rows[hit]] = at[hit] + self.offsets[1][s]
-            counts[rows[hit]] = count[at[hit]]
+            counts[rows[hit]] = self.beside(1, s, "count")[at[hit]]
         return ids, counts
 
     def word_weights(self, ids: np.ndarray) -> np.ndarray:
@@ -158,21 +160,20 @@ class Trie:
             shard = np.searchsorted(self.offsets[1], ids[rows], side="right") - 1
             for s in np.unique(shard):
                 own = rows[shard == s]
-                out[own] = _VALUE[self.back(1, int(s))[ids[own] - self.offsets[1][s]]]
+                out[own] = _VALUE[self.beside(1, int(s), "back")[ids[own] - self.offsets[1][s]]]
         return out
 
     def find(self, level: int, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(node or -1, discounted frequency, weight after the node) of keys."""
         node, own, back = np.full(len(keys), -1, np.int64), np.zeros(len(keys)), np.ones(len(keys))
         for s, rows in self._by_shard(level, np.searchsorted(self.limits[level], keys, side="right")):
-            ef, codes = self.part(level, s)
-            at = ef.find(keys[rows])
+            at = self.part(level, s).find(keys[rows])
             hit = np.flatnonzero(at >= 0)
             at, rows = at[hit], rows[hit]
             node[rows] = at + self.offsets[level][s]
-            own[rows] = _VALUE[codes[at]]
+            own[rows] = _VALUE[self.beside(level, s, "own")[at]]
             if level + 1 in self.levels:
-                back[rows] = _VALUE[self.back(level, s)[at]]
+                back[rows] = _VALUE[self.beside(level, s, "back")[at]]
         return node, own, back
 
     def unigram(self, counts: np.ndarray) -> np.ndarray:
@@ -376,11 +377,11 @@ def tokens(docs: DataFrame, root: str) -> DataFrame:
     return _translate(_read(docs, root, None), root, 1000)
 
 
-MERGED = "shard int, keys binary, counts binary, n long, total long, n1 long, n2 long, n3 long, n4 long"
+MERGED = "shard int, n long, total long, n1 long, n2 long, n3 long, n4 long"
 
 
-def _totals(shard: int, k: np.ndarray, c: np.ndarray) -> dict:
-    return {"shard": [shard], "keys": [pack_sorted(k)], "counts": [pack_counts(c)], "n": [len(k)], "total": [int(c.sum())], **{f"n{j}": [int((c == j).sum())] for j in (1, 2, 3, 4)}}
+def _totals(shard: int, c: np.ndarray) -> dict:
+    return {"shard": [shard], "n": [len(c)], "total": [int(c.sum())], **{f"n{j}": [int((c == j).sum())] for j in (1, 2, 3, 4)}}
 
 
 def train(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> tuple[str, DataFrame]:
@@ -399,13 +400,14 @@ def train(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> tupl
     def merge_words(pdf: pd.DataFrame) -> pd.DataFrame:
         s = int(pdf["shard"].iloc[0])
         if s < 0:
-            return pd.DataFrame({**_totals(s, np.empty(0, _U), np.empty(0, np.int64)), "total": [sum(int(x) for x in pdf["counts"])]})
+            return pd.DataFrame({**_totals(s, np.empty(0, np.int64)), "total": [sum(int(x) for x in pdf["counts"])]})
         k, c = merge_rows(pdf["keys"], pdf["counts"])
-        _write_shard(root, 1, s, k, c)
-        return pd.DataFrame(_totals(s, k, c))
+        _write_keys(root, 1, s, k)
+        put_array(root, f"1-{s}-count", c)
+        return pd.DataFrame(_totals(s, c))
 
     vocab = saved(read.where("shard is not null").select("shard", "keys", "counts").groupBy("shard").applyInPandas(merge_words, MERGED), "lm-words")
-    rows = {r["shard"]: r for r in vocab.drop("keys", "counts").collect()}
+    rows = {r["shard"]: r for r in vocab.collect()}
     ends = rows.pop(-1)["total"] if -1 in rows else 0
     sizes = [rows[s]["n"] if s in rows else 0 for s in range(parts)]
     words, total = sum(sizes), sum(r["total"] for r in rows.values()) + ends
@@ -421,16 +423,13 @@ def train(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> tupl
     # hot words: more than a shard's share
     hot = [(words + 1, ends)] if ends > share else []
 
-    def hot_words(batches):
-        for b in batches:
-            for s, k, c, n in zip(*(column(b, x) for x in ("shard", "keys", "counts", "n"))):
-                if s >= 0:
-                    counts = unpack_counts(c, n)
-                    at = np.flatnonzero(counts > share)
-                    yield pa.RecordBatch.from_arrays([pa.array(at + offsets[s], pa.int64()), pa.array(counts[at], pa.int64())], ["id", "n"])
-
-    if any(r["total"] > share for r in rows.values()):
-        hot += [(r["id"], r["n"]) for r in vocab.mapInArrow(hot_words, "id long, n long").collect()]  # at most total / share rows
+    def hot_words(s: int):
+        counts = mapped(root, f"1-{s}-count")
+        at = np.flatnonzero(counts > share)
+        yield from zip((at + offsets[s]).tolist(), counts[at].tolist())
+
+    # at most total / share rows
+    hot += _by_task(spark, [s for s, r in rows.items() if r["total"] > share], hot_words, "lm-hot1")
     forget(vocab)
     ids = _translate(read, root, 1)
     nodes = words + 2
@@ -443,9 +442,28 @@ def train(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> tupl
             pieces = -(-c // share)
             bounds |= {ctx * (words + 2) + k * (words + 2) // pieces for k in range(pieces)} | {(ctx + 1) * (words + 2)}
         nodes, hot = _add_level(spark, root, ids, meta, level, np.array(sorted(b for b in bounds if b), _U), share)
+        # lets Spark delete the shuffle files of counting, which nothing refers to any more
+        spark.sparkContext._jvm.System.gc()
     return root, ids
 
 
+def _by_task(spark: SparkSession, items: list, f, what: str) -> list[tuple[int, int]]:
+    """The pairs of numbers that f yields for the items (one for each shard), a task for each of many of them."""
+    if not items:
+        return []
+
+    def run(batches):
+        for b in batches:
+            for k in column(b, "id"):
+                pairs = list(f(items[k]))
+                yield pa.RecordBatch.from_arrays([pa.array([p[j] for p in pairs], pa.int64()) for j in (0, 1)], ["a", "b"])
+
+    out = saved(spark.range(0, len(items), 1, min(len(items), 10_000)).mapInArrow(run, "a long, b long"), what)
+    pairs = [(r["a"], r["b"]) for r in out.collect()]
+    forget(out)
+    return pairs
+
+
 def _add_level(spark: SparkSession, root: str, ids_: DataFrame, meta: dict, level: int, bounds: np.ndarray, share: int) -> tuple[int, list]:
     """Count, smooth and write a level; returns the number of its nodes and its hot nodes."""
     radix = meta["words"] + 2
@@ -465,17 +483,20 @@ def _add_level(spark: SparkSession, root: str, ids_: DataFrame, meta: dict, leve
     def merge(pdf: pd.DataFrame) -> pd.DataFrame:
         k, c = merge_rows(pdf["keys"], pdf["counts"])
         ctx = (k // _U(radix)).astype(np.int64)
+        s = int(pdf["shard"].iloc[0])
+        _write_keys(root, level, s, k)
+        put_array(root, f"{level}-{s}-count", _narrow(c))
         # what the shard's first and last contexts, which may go on elsewhere, add: occurrences, keys by count
         edges = []
         for e in (int(ctx[0]), int(ctx[-1])):
             own = c[np.searchsorted(ctx, e) : np.searchsorted(ctx, e, side="right")]
             edges.append([e, int(own.sum()), *(int((np.minimum(own, 3) == j).sum()) for j in (1, 2, 3))])
-        return pd.DataFrame({**_totals(int(pdf["shard"].iloc[0]), k, c), "first": [edges[0]], "last": [edges[1]]})
+        return pd.DataFrame({**_totals(s, c), "first": [edges[0]], "last": [edges[1]]})
 
     trained = ids_.where(~F.coalesce("held_out", F.lit(True)))
     runs = trained.mapInArrow(count, "shard int, keys binary, counts binary")
     merged_ = saved(runs.groupBy("shard").applyInPandas(merge, MERGED + ", first array<long>, last array<long>"), f"lm-level{level}")
-    rows = sorted(merged_.drop("keys", "counts").collect(), key=lambda r: r["shard"])
+    rows = sorted(merged_.collect(), key=lambda r: r["shard"])
     d = np.array(discounts([sum(r[f"n{j}"] for r in rows) for j in (1, 2, 3, 4)]))
     sizes = np.zeros(len(bounds) + 1, np.int64)
     split: dict[int, list[np.ndarray]] = {}
@@ -488,29 +509,29 @@ def _add_level(spark: SparkSession, root: str, ids_: DataFrame, meta: dict, leve
     whole = {c: (float(v[0]), float(v[0] - d @ v[1:])) for c, v in whole.items()}
     offsets = np.concatenate(([0], np.cumsum(sizes)))[:-1].tolist()
 
-    def write(batches):
-        for b in batches:
-            for s, kb, cb, n in zip(*(column(b, x) for x in ("shard", "keys", "counts", "n"))):
-                keys, c = unpack_sorted(kb), unpack_counts(cb, n)
-                ctx = (keys // _U(radix)).astype(np.int64)
-                first = np.flatnonzero(np.concatenate(([True], ctx[1:] != ctx[:-1])))
-                own = ctx[first]
-                cut = c - d[np.minimum(c, 3) - 1]
-                times, mass = np.add.reduceat(c, first).astype(float), np.add.reduceat(cut, first)
-                for j in (0, len(own) - 1):
-                    times[j], mass[j] = whole.get(int(own[j]), (times[j], mass[j]))
-                _write_shard(root, level, s, keys, _code(cut / np.repeat(times, np.diff(np.append(first, len(ctx))))))
-                weights = np.zeros(int(own[-1] - own[0]) + 1, np.uint16)
-                weights[own - own[0]] = _code(np.clip(1 - mass / times, 1e-12, 1))
-                put_array(root, f"{level}-{s}-weight", weights)
-                hots = np.flatnonzero(c > share)
-                yield pa.RecordBatch.from_arrays([pa.array(hots + offsets[s], pa.int64()), pa.array(c[hots], pa.int64())], ["node", "n"])
-
-    # at most total / share rows
-    hot = [(r["node"], r["n"]) for r in saved(merged_.mapInArrow(write, "node long, n long"), f"lm-hot{level}").collect()]
+    def write(s: int):
+        keys, c = _keys(root, level, s).all(), mapped(root, f"{level}-{s}-count").astype(np.int64)
+        ctx = (keys // _U(radix)).astype(np.int64)
+        first = np.flatnonzero(np.concatenate(([True], ctx[1:] != ctx[:-1])))
+        own = ctx[first]
+        cut = c - d[np.minimum(c, 3) - 1]
+        times, mass = np.add.reduceat(c, first).astype(float), np.add.reduceat(cut, first)
+        for j in (0, len(own) - 1):
+            times[j], mass[j] = whole.get(int(own[j]), (times[j], mass[j]))
+        put_array(root, f"{level}-{s}-own", _code(cut / np.repeat(times, np.diff(np.append(first, len(ctx))))))
+        weights = np.zeros(int(own[-1] - own[0]) + 1, np.uint16)
+        weights[own - own[0]] = _code(np.clip(1 - mass / times, 1e-12, 1))
+        put_array(root, f"{level}-{s}-weight", weights)
+        hots = np.flatnonzero(c > share)
+        yield from zip((hots + offsets[s]).tolist(), c[hots].tolist())
+
+    shards = [r["shard"] for r in rows]
+    hot = _by_task(spark, shards, write, f"lm-hot{level}")  # at most total / share rows
+    drop_arrays(root, [f"{level}-{s}-count" for s in shards])
     forget(merged_)
     _weights_by_node(spark, root, meta, level, [(r["shard"], r["first"][0], r["last"][0]) for r in rows])
-    meta["levels"][str(level)] = {"bounds": bounds.tolist(), "offsets": offsets, "present": [r["shard"] for r in rows], "n": int(sizes.sum())}
+    meta["levels"][str(level)] = {"bounds": bounds.tolist(), "offsets": offsets, "present": shards, "n": int(sizes.sum())}
+    drop_arrays(root, [f"{level}-{s}-weight" for s in shards])
     meta["order"] = level
     _write_meta(root, meta)
     return int(sizes.sum()), hot
@@ -525,21 +546,19 @@ def _weights_by_node(spark: SparkSession, root: str, meta: dict, level: int, pie
     ends = [*below["offsets"][1:], meta["words"] + 2 if level == 2 else below["n"]]
     spans = [(k, lo, hi) for k, (lo, hi) in enumerate(zip(below["offsets"], ends)) if lo < hi]
 
-    def run(batches):
-        for b in batches:
-            for k, lo, hi in zip(*(column(b, x) for x in ("shard", "lo", "hi"))):
-                out = np.zeros(hi - lo, np.uint16)
-                for s, a, z in pieces:
-                    if a < hi and z >= lo:
-                        x, y = max(a, lo), min(z + 1, hi)
-                        own = mapped(root, f"{level}-{s}-weight")[x - a : y - a]
-                        # of a context in several shards all have the same weight; 0 stands for none
-                        out[x - lo : y - lo] = np.maximum(out[x - lo : y - lo], own)
-                put_array(root, f"{level - 1}-{k}-back", out)
-                yield pa.RecordBatch.from_arrays([pa.array([k], pa.int64())], ["shard"])
-
-    if spans:
-        forget(saved(spark.createDataFrame(spans, "shard long, lo long, hi long").repartition(len(spans), "shard").mapInArrow(run, "shard long"), "lm-backs"))
+    def write(span: tuple[int, int, int]):
+        k, lo, hi = span
+        out = np.zeros(hi - lo, np.uint16)
+        for s, a, z in pieces:
+            if a < hi and z >= lo:
+                x, y = max(a, lo), min(z + 1, hi)
+                own = mapped(root, f"{level}-{s}-weight")[x - a : y - a]
+                # of a context in several shards all have the same weight; 0 stands for none
+                out[x - lo : y - lo] = np.maximum(out[x - lo : y - lo], own)
+        put_array(root, f"{level - 1}-{k}-back", out)
+        yield k, hi - lo
+
+    _by_task(spark, spans, write, "lm-backs")
 
 
 def is_held_out(doc_id: str = "doc_id", folds: int = 10):

@@ -51,6 +51,22 @@ def put_array(root: str, name: str, a: np.ndarray) -> None:
     put(root, f"{name}.npy", box.getvalue())
 
 
+def drop_arrays(root: str, names: list[str]) -> None:
+    """Delete arrays that nothing will read again."""
+    import contextlib
+
+    path = local_path(root)
+    for name in names:
+        with contextlib.suppress(FileNotFoundError):
+            if path:
+                os.remove(f"{path}/{name}.npy")
+            else:
+                from pyarrow import fs
+
+                store, inner = fs.FileSystem.from_uri(root)
+                store.delete_file(f"{inner}/{name}.npy")
+
+
 def mapped(root: str, name: str) -> np.ndarray:
     path = local_path(root)
     if path:

@@ -70,11 +70,11 @@ def checkpoint_root(spark: SparkSession) -> str:
 _SAVED: list[str] = []
 
 
-def saved(df: DataFrame, what: str) -> DataFrame:
+def saved(df: DataFrame, what: str, codec: str = "snappy") -> DataFrame:
     """df written as Parquet in the shared folder and read again: survives lost executors, cuts the lineage."""
     spark = df.sparkSession
     path = f"{checkpoint_root(spark)}/{what}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.write.option("compression", codec).parquet(path)
     _SAVED.append(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._saved_at = path

@@ -142,26 +142,32 @@ class Trie:
             if k in self.present[level]:
                 yield k, order[a:b]
 
-    def word_ids(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(id or -1, training count) of words by hash."""
-        ids, counts = np.full(len(hashes), -1, np.int64), np.zeros(len(hashes), np.int64)
+    def word_ids(self, hashes: np.ndarray) -> np.ndarray:
+        """Ids of words by hash, -1 for unknown ones."""
+        ids = np.full(len(hashes), -1, np.int64)
         for s, rows in self._by_shard(1, np.searchsorted(self.limits[1], hashes, side="right")):
             at = self.part(1, s).find(hashes[rows])
             hit = at >= 0
             ids[rows[hit]] = at[hit] + self.offsets[1][s]
-            counts[rows[hit]] = self.beside(1, s, "count")[at[hit]]
-        return ids, counts
+        return ids
+
+    def _beside_words(self, ids: np.ndarray, what: str, out: np.ndarray) -> np.ndarray:
+        rows = np.flatnonzero(ids >= 0)
+        shard = np.searchsorted(self.offsets[1], ids[rows], side="right") - 1
+        for s in np.unique(shard):
+            own = rows[shard == s]
+            out[own] = self.beside(1, int(s), what)[ids[own] - self.offsets[1][s]]
+        return out
+
+    def word_counts(self, ids: np.ndarray) -> np.ndarray:
+        """Training counts of words and of the end."""
+        out = self._beside_words(np.where(ids < self.words, ids, -1), "count", np.zeros(len(ids), np.int64))
+        out[ids == self.end] = self.ends
+        return out
 
     def word_weights(self, ids: np.ndarray) -> np.ndarray:
         """Weights of the lowest order after words (1 where nothing follows them)."""
-        out = np.ones(len(ids))
-        if 2 in self.levels:
-            rows = np.flatnonzero(ids >= 0)
-            shard = np.searchsorted(self.offsets[1], ids[rows], side="right") - 1
-            for s in np.unique(shard):
-                own = rows[shard == s]
-                out[own] = _VALUE[self.beside(1, int(s), "back")[ids[own] - self.offsets[1][s]]]
-        return out
+        return _VALUE[self._beside_words(ids, "back", np.zeros(len(ids), np.int64))] if 2 in self.levels else np.ones(len(ids))
 
     def find(self, level: int, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(node or -1, discounted frequency, weight after the node) of keys."""
@@ -186,10 +192,10 @@ class Chunk:
 
     def __init__(self, trie: Trie, name: str, scoring: bool):
         self.name = name
-        ids, self.counts = (x.astype(np.int64) for x in mapped(trie.root, f"ids-{name}"))
-        self.ids = ids
+        self.ids = mapped(trie.root, f"ids-{name}").astype(np.int64)
         if scoring:
-            self.low, self.weight = trie.unigram(self.counts), trie.word_weights(ids)
+            self.counts = trie.word_counts(self.ids)
+            self.low, self.weight = trie.unigram(self.counts), trie.word_weights(self.ids)
 
 
 class Slice:
@@ -352,7 +358,7 @@ def _read(docs: DataFrame, root: str, bounds: np.ndarray | None) -> DataFrame:
         if bounds is not None:
             yield run_rows(pa.RecordBatch.from_arrays([pa.array([-1], pa.int32()), pa.array([b""], pa.binary()), pa.array([str(ends).encode()], pa.binary())], ["shard", "keys", "counts"]))
 
-    return saved(docs.select("doc_id", "held_out", "text").mapInArrow(run, TOKENS), "lm-tokens")
+    return saved(docs.select("doc_id", "held_out", "text").mapInArrow(run, TOKENS), "lm-tokens", "zstd")
 
 
 def _translate(read: DataFrame, root: str, stage: int) -> DataFrame:
@@ -362,13 +368,14 @@ def _translate(read: DataFrame, root: str, stage: int) -> DataFrame:
         trie = opened(root, stage)
         for b in batches:
             for name in column(b, "chunk"):
-                ids, counts = trie.word_ids(np.array(mapped(root, f"words-{name}")))
-                out = np.array([np.concatenate(([trie.end], ids)), np.concatenate(([trie.ends], counts))])
-                put_array(root, f"ids-{name}", out.astype(np.int32) if max(trie.radix, trie.total) < 1 << 31 else out)
+                ids = np.concatenate(([trie.end], trie.word_ids(np.array(mapped(root, f"words-{name}")))))
+                put_array(root, f"ids-{name}", ids.astype(np.int32) if trie.radix < 1 << 31 else ids)
                 yield pa.RecordBatch.from_arrays([pa.array([name])], ["chunk"])
 
     rows = read.where("chunk is not null").select("chunk", "doc_id", "held_out", "ids")
-    forget(saved(rows.select("chunk").distinct().mapInArrow(run, "chunk string"), "lm-chunks"))
+    done = saved(rows.select("chunk").distinct().mapInArrow(run, "chunk string"), "lm-chunks")
+    drop_arrays(root, [f"words-{r['chunk']}" for r in done.toLocalIterator()])  # names only, a few for each task
+    forget(done)
     return rows
 
 
@@ -403,7 +410,7 @@ def train(docs: DataFrame, order: int = 3, shard_keys: int = SHARD_KEYS) -> tupl
             return pd.DataFrame({**_totals(s, np.empty(0, np.int64)), "total": [sum(int(x) for x in pdf["counts"])]})
         k, c = merge_rows(pdf["keys"], pdf["counts"])
         _write_keys(root, 1, s, k)
-        put_array(root, f"1-{s}-count", c)
+        put_array(root, f"1-{s}-count", _narrow(c))
         return pd.DataFrame(_totals(s, c))
 
     vocab = saved(read.where("shard is not null").select("shard", "keys", "counts").groupBy("shard").applyInPandas(merge_words, MERGED), "lm-words")

@@ -49,7 +49,7 @@ def main() -> None:
     run("lineitem_d2_k12", Wk.lineitem_planted(spark, sf), 12, Wk.config(2, m0=625, conc=Concentrations(3, 3, 3), emission="lowrank"))
     lap("gaussian_hmm_15", lambda: Wk.other(spark, Wk.gaussian_hmm(two[0], 15, bins=4, domain=(-1.0, 1.0)), two[1], 9))
     lap("dirichlet_gp_mixture", lambda: Wk.other(spark, Wk.dirichlet_gp_mixture(two[0], K.grid_knots(10), search=Wk.WIDE), two[1], 9))
-    for name in ("frames_hourly", "frame_gram_stats", "sparse_posterior_m2", "ihmm_prior_event_types", "transition_matrix_event_types", "viterbi_binned_hmm", "metric_ami", "outliers_bin_field"):
+    for name in ("frames_hourly", "frame_gram_stats", "sparse_posterior_m2", "ihmm_prior_event_types", "transition_matrix_event_types", "viterbi_binned_hmm", "metric_ami", "outliers_m2"):
         lap(name, lambda q=core.QUERIES[name]: q(spark, sf).agg(F.count("*")).collect())
     for name in ("join_asof_frame_label", "join_range_runs", "rolling_range_sum", "topk_per_frame", "session_windows"):
         lap(name, lambda q=relational.QUERIES[name]: q(spark, sf).agg(F.count("*")).collect())

@@ -39,6 +39,19 @@ def bin_sums(obs: DataFrame, bins: int, domain: tuple[float, float]) -> DataFram
     return one.groupBy("frame_id", "bin", "dim").agg(F.count("*").alias("n"), F.sum("v").alias("s"), F.sum(F.col("v") * F.col("v")).alias("q"))
 
 
+def densities(n: np.ndarray, s: np.ndarray, q: np.ndarray, mean: np.ndarray, var: np.ndarray) -> np.ndarray:
+    """T x K log densities of frames given by their cells' counts, sums and squares."""
+    return np.stack([-0.5 * ((q - 2 * m * s + n * m**2) / v + n * np.log(2 * np.pi * v)).sum(1) for m, v in zip(mean, var)], 1)
+
+
+def m_step(gamma: np.ndarray, n: np.ndarray, s: np.ndarray, q: np.ndarray, mean: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Means by state and cell, one variance a state, from responsibilities (T x K)."""
+    w = gamma.T @ n
+    mean = np.where(w > 1e-9, gamma.T @ s / np.maximum(w, 1e-9), mean)
+    spread = (gamma.T @ q - 2 * mean * (gamma.T @ s) + mean**2 * w).sum(1, keepdims=True) / np.maximum(w.sum(1, keepdims=True), 1e-9)
+    return mean, np.broadcast_to(np.maximum(spread, FLOOR), mean.shape)
+
+
 def _em(n: np.ndarray, s: np.ndarray, q: np.ndarray, k: int, iters: int, seed: int) -> tuple:
     """n, s, q: T x C (cells = bins x outputs) counts, sums and squares."""
     t_max, cells = n.shape
@@ -55,34 +68,36 @@ def _em(n: np.ndarray, s: np.ndarray, q: np.ndarray, k: int, iters: int, seed: i
     start = np.full(k, -np.log(k))
     total = -np.inf
     for _ in range(iters):
-        ll = np.stack([-0.5 * ((q - 2 * mean[j] * s + n * mean[j] ** 2) / var[j] + n * np.log(2 * np.pi * var[j])).sum(1) for j in range(k)], 1)
+        ll = densities(n, s, q, mean, var)
         gamma, pairs, new = decode.forward_backward(ll, trans, start)
-        w = gamma.T @ n
-        mean = np.where(w > 1e-9, gamma.T @ s / np.maximum(w, 1e-9), mean)
-        spread = (gamma.T @ q - 2 * mean * (gamma.T @ s) + mean**2 * w).sum(1, keepdims=True) / np.maximum(w.sum(1, keepdims=True), 1e-9)
-        var = np.broadcast_to(np.maximum(spread, FLOOR), mean.shape)
+        mean, var = m_step(gamma, n, s, q, mean)
         trans = np.log((pairs + 1e-2) / (pairs + 1e-2).sum(1, keepdims=True))
         start = np.log(gamma[0] + 1e-12)
         if abs(new - total) < 1e-6 * abs(new):
             break
         total = new
-    ll = np.stack([-0.5 * ((q - 2 * mean[j] * s + n * mean[j] ** 2) / var[j] + n * np.log(2 * np.pi * var[j])).sum(1) for j in range(k)], 1)
+    ll = densities(n, s, q, mean, var)
     path = decode.viterbi_np(ll, trans, start)
     return path, ll, mean, var, new
 
 
+def cell_arrays(pdf: pd.DataFrame) -> tuple:
+    """bin_sums() as (frames, cells, T x C counts, sums and squares)."""
+    frames = np.sort(pdf["frame_id"].unique())
+    ids, col = np.unique(pdf["bin"].to_numpy() * (int(pdf["dim"].max()) + 1) + pdf["dim"].to_numpy(), return_inverse=True)
+    row = np.searchsorted(frames, pdf["frame_id"].to_numpy())
+    n, s, q = (np.zeros((len(frames), len(ids))) for _ in range(3))
+    n[row, col], s[row, col], q[row, col] = pdf["n"], pdf["s"], pdf["q"]
+    return frames, ids, n, s, q
+
+
 def gaussian_hmm(obs: DataFrame, k: int, variant: str = "binned", iters: int = 50, seed: int = 0, bins: int = 8, domain: tuple[float, float] = (0.0, 1.0), restarts: int = 3) -> HmmResult:
     """All k states are kept (their number is the cap). One sequence; a zone or replica is a call of its own."""
     t0 = time.time()
     sums = bin_sums(obs, bins if variant == "binned" else 1, domain)
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        frames = np.sort(pdf["frame_id"].unique())
-        cells = pdf["bin"].to_numpy() * (int(pdf["dim"].max()) + 1) + pdf["dim"].to_numpy()
-        ids, col = np.unique(cells, return_inverse=True)
-        row = np.searchsorted(frames, pdf["frame_id"].to_numpy())
-        n, s, q = (np.zeros((len(frames), len(ids))) for _ in range(3))
-        n[row, col], s[row, col], q[row, col] = pdf["n"], pdf["s"], pdf["q"]
+        frames, _, n, s, q = cell_arrays(pdf)
         best = None
         for r in range(restarts):
             got = _em(n, s, q, k, iters, seed + r)

@@ -10,6 +10,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
 
 from driftfields.operators import decode
 from driftfields.operators.blocks import DRIVER_NUMBERS, BlockConfig, merge_distributed, merge_features, run_blocks
@@ -32,6 +33,8 @@ class FitConfig:
     l_max: int = 10
     tol: float = 0.0
     emission: str = "auto"
+    #: Density of the alternation; exact fields are not additive, so they need one named here.
+    emission2: str | None = None
     theta_policy: str = "birth"
     refine: bool = True
     keep_moves: bool = False
@@ -76,7 +79,6 @@ class FieldModel:
                     rows.append(emissions(f, fields, pick_kind(kind, f.n)).tolist())
                 yield pd.DataFrame({"block_id": pdf["block_id"], "frame_id": pdf["frame_id"], "n": pdf["n"], "ll": rows})
 
-        assert basis is fields[0].basis if fields else True
         return packed.mapInPandas(run, "block_id long, frame_id long, n long, ll array<double>")
 
     def label(self, packed: DataFrame, how: str = "viterbi") -> DataFrame:
@@ -104,7 +106,6 @@ class FieldModel:
     def predict_field(self, points: DataFrame) -> DataFrame:
         """points(..., state, x) with pred_mean and pred_var arrays, by the broadcast model."""
         fields = self.fields
-        schema = points.schema.simpleString()[7:-1].replace(":", " ")
         names = points.columns
 
         def run(batches):
@@ -121,7 +122,6 @@ class FieldModel:
         from pyspark.sql import types as T
 
         out = T.StructType([*points.schema.fields, T.StructField("pred_mean", T.ArrayType(T.DoubleType())), T.StructField("pred_var", T.ArrayType(T.DoubleType()))])
-        assert schema is not None
         return points.mapInPandas(run, out)
 
     def fields_table(self, spark: SparkSession) -> DataFrame:
@@ -217,10 +217,10 @@ def state_stats(packed: DataFrame, labels: DataFrame, thetas: list, basis: Basis
     return parts.groupBy("state").applyInPandas(_sum_stats, STATS).collect()
 
 
-def polish(packed: DataFrame, labels: DataFrame, thetas: list, basis: Basis, noise: np.ndarray, conc: Concentrations, dims: tuple[int, int], l_max: int, tol: float, emission: str, reopt: bool = False) -> tuple[DataFrame, list, list[Field], dict]:
+def polish(packed: DataFrame, labels: DataFrame, thetas: list, basis: Basis, noise: np.ndarray, conc: Concentrations, dims: tuple[int, int], l_max: int, tol: float, emission: str, reopt: bool = False, bits: DataFrame | None = None) -> tuple[DataFrame, list, list[Field], dict]:
     """Alternate most probable labels and field posteriors.
 
-    labels(block_id, frame_id, state). A round is two passes over the cached
+    labels(block_id, frame_id, state); bits(frame_id, oracle) of the first step. A round is two passes over the cached
     blocks: emissions with each block's max-plus product, then the path inside
     each block with the statistics of its states.
     """
@@ -233,7 +233,7 @@ def polish(packed: DataFrame, labels: DataFrame, thetas: list, basis: Basis, noi
             thetas = [(f.g, _best_amp(f)) for f in fields]
             fields = _to_fields([{"state": j, "gram": f.gram.tobytes(), "proj": f.proj.tobytes(), "yy": f.yy, "n_obs": f.n, "n_frames": f.frames} for j, f in enumerate(fields)], thetas, basis, noise)
         counts = transition_counts(labels, k)
-        trans = smoothed_chain(counts, np.maximum(np.bincount(np.arange(k), minlength=k), 1).astype(float), conc)
+        trans = smoothed_chain(counts, np.ones(k) if bits is None else oracle_visits(labels, bits, k), conc)
         start = np.full(k, -np.log(k))
 
         def forward(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -290,19 +290,32 @@ def _renumber(labels: DataFrame, used: list[int]) -> DataFrame:
 
 
 def transition_counts(labels: DataFrame, k: int) -> np.ndarray:
-    """Steps inside blocks, as a K x K array (an aggregate of at most K squared rows)."""
-    from pyspark.sql.window import Window as W
-
+    """Steps inside blocks and from each block to the next, as a K x K array (an aggregate of at most K squared rows)."""
     w = W.partitionBy("block_id").orderBy("frame_id")
-    rows = labels.select("state", F.lead("state").over(w).alias("j")).where("j is not null").groupBy("state", "j").agg(F.count("*").alias("n")).collect()
+    inside = labels.select("state", F.lead("state").over(w).alias("j")).where("j is not null")
+    ends = labels.groupBy("block_id").agg(F.max_by("state", "frame_id").alias("state"), F.min_by("state", "frame_id").alias("first"))
+    edges = ends.select("state", F.col("block_id") + 1).toDF("state", "block_id").join(ends.select("block_id", F.col("first").alias("j")), "block_id").select("state", "j")
+    rows = inside.union(edges).groupBy("state", "j").agg(F.count("*").alias("n")).collect()
     out = np.zeros((k, k))
     for r in rows:
         out[r["state"], r["j"]] = r["n"]
     return out
 
 
+def oracle_visits(labels: DataFrame, bits: DataFrame, k: int) -> np.ndarray:
+    """How often the oracle led to each state; a state was founded by it once at least."""
+    rows = labels.join(bits.select("frame_id", "oracle"), "frame_id").groupBy("state").agg(F.sum("oracle").alias("m")).collect()
+    out = np.ones(k)
+    for r in rows:
+        out[r["state"]] = max(r["m"] or 0, 1)
+    return out
+
+
 def fit(obs: DataFrame, cfg: FitConfig, packed: DataFrame | None = None, fits: DataFrame | None = None) -> FieldModel:
     """The full method on observations(frame_id, obs_id, x, y); packed and fits of an earlier run may be given again."""
+    emission = cfg.emission2 or cfg.emission
+    if emission == "exact":
+        raise ValueError("exact fields serve the blocks only: name emission2, the density of the alternation and the model")
     clock: dict[str, float] = {}
     began = time.time()
 
@@ -357,10 +370,21 @@ def fit(obs: DataFrame, cfg: FitConfig, packed: DataFrame | None = None, fits: D
         info["guard"] = [split, whole]
         if whole >= split:
             labels, thetas = single, thetas[:1]
+    if cfg.guard and blocks > 1 and len(thetas) == int(sizes["all"]) - 1:
+        # the least merge there is: by evidence, do its two components share a field at all?
+        w = W.orderBy("block_id", "local_state")  # one row a component
+        own = comp.select("block_id", "local_state", "ell_id", "amp", (F.row_number().over(w) - 1).alias("state")).persist()
+        alone = [(r["ell_id"], np.array(r["amp"])) for r in sorted(own.collect(), key=lambda r: r["state"])]
+        apart = staged(local.join(own.select("block_id", "local_state", "state"), ["block_id", "local_state"]), "apart")
+        merged_ev = sum(f.evidence() for f in _to_fields(state_stats(packed, labels, thetas, basis, noise, (dx, dy)), thetas, basis, noise))
+        apart_ev = sum(f.evidence() for f in _to_fields(state_stats(packed, apart, alone, basis, noise, (dx, dy)), alone, basis, noise))
+        info["apart"] = [apart_ev, merged_ev]
+        own.unpersist()
+        if apart_ev > merged_ev:
+            labels, thetas = apart, alone
     lap("merge")
-    emission = "lowrank" if cfg.emission == "exact" else cfg.emission
     if cfg.polish:
-        final, thetas, fields, more = polish(packed, labels.select("block_id", "frame_id", "state"), thetas, basis, noise, cfg.conc, (dx, dy), cfg.l_max, cfg.tol, emission, cfg.theta_policy == "reopt")
+        final, thetas, fields, more = polish(packed, labels.select("block_id", "frame_id", "state"), thetas, basis, noise, cfg.conc, (dx, dy), cfg.l_max, cfg.tol, emission, cfg.theta_policy == "reopt", local)
         info |= more
     else:
         final = labels.select("block_id", "frame_id", "state", F.lit(None).cast("double").alias("loglik"))
@@ -371,7 +395,7 @@ def fit(obs: DataFrame, cfg: FitConfig, packed: DataFrame | None = None, fits: D
     lap("polish")
     clock["total"] = sum(clock.values())
     info |= {"frames": int(head["t"]), "points": int(head["points"] or 0), "noise": noise.tolist()}
-    return FieldModel(basis, noise, cfg.conc, fields, trans, np.ones(k), emission, assigned, clock, info)
+    return FieldModel(basis, noise, cfg.conc, fields, trans, oracle_visits(final, local, k), emission, assigned, clock, info)
 
 
 def tune_n0(obs: DataFrame, held_out: DataFrame, cfg: FitConfig, candidates: list[int]) -> tuple[int, dict[int, float]]:

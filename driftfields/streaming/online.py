@@ -50,7 +50,7 @@ class OnlineBlock:
         noise = np.array(s.noise)
         basis = self.fields[0].basis if self.fields else Basis(s.knots, s.search.ells, s.search.kind)
         g, amp = fit_frame(x, y, s.search)[:2] if len(x) >= s.search.n_min else (len(s.search.ells) // 2, np.ones(y.shape[1]))
-        f = make_frame(basis, frame_id, x, y, g, amp, noise)
+        f = make_frame(basis, frame_id, x, y, g, amp, noise, s.emission)
         if self.last < 0:
             k, o, fresh, ll = self.counts.new_state(), 1, True, f.fresh
             self.counts.m[0] += 1

@@ -253,3 +253,13 @@ def test_special_functions():
     assert special.chi_square_cutoff(0.95, 1) == pytest.approx(3.8415, abs=1e-3)
     assert special.chi_square_cutoff(0.95, 2) == pytest.approx(5.9915, abs=1e-3)
     assert special.chi_square_cutoff(0.95, 10) == pytest.approx(18.307, abs=0.05)
+
+
+@pytest.mark.parametrize("kind", ["full", "lowrank", "diag"])
+def test_fresh_states_are_scored_like_old_ones(kind):
+    """A field without data gives a frame what a state of its own gives it, whatever the density."""
+    rng = np.random.default_rng(3)
+    basis, amp, noise = sparse.Basis(np.linspace(0, 1, 6)[:, None], (0.3,)), np.array([2.0]), np.array([0.5])
+    for n in (3, 40):
+        f = forward.make_frame(basis, 1, rng.random((n, 1)), rng.normal(size=(n, 1)), 0, amp, noise, kind)
+        assert f.fresh == pytest.approx(sparse.emissions(f, [sparse.Field(basis, 0, amp, noise)], kind)[0], abs=1e-6)

@@ -140,7 +140,8 @@ def test_full_method_recovers_fields(spark, fitted):
     obs, truth, m = fitted
     got = metrics.all_measures(m.assignments.join(truth.withColumnRenamed("state", "t"), "frame_id"), "t", "state")
     assert got["rand"] >= 0.95 and abs(m.k - 4) <= 1
-    assert m.transitions.sum() == 180 - 3  # steps inside three blocks
+    assert m.transitions.sum() == 180 - 1  # all steps, those between blocks too
+    assert m.visits.sum() >= m.k and (m.visits >= 1).all()
     ll = model.avg_loglik(m, Fr.pack(obs, 60))
     assert -90 < ll < -60 and model.avg_loglik(m, Fr.pack(obs, 60), per_point=True) == pytest.approx(ll * 180 / 10000, rel=1e-6)
 
@@ -272,3 +273,31 @@ def test_fit_finds_more_than_64_states(spark):
     obs = spark.createDataFrame(rows, "frame_id long, obs_id long, x array<double>, y array<double>")
     fitted = model.fit(obs, model.FitConfig(knots.line_knots(8), m0=20, conc=ihmm.Concentrations(3, 2, 1), n0=0, polish=False))
     assert fitted.info["components"] > 130 and 72 <= len(fitted.fields) <= 88
+
+
+def test_blocks_without_a_common_field_stay_apart(spark):
+    rng = np.random.default_rng(0)
+    x = np.linspace(0, 1, 40)
+    shapes = [np.sin(6 * x) * 6, 8 - 12 * x]
+    rows = [(t, t * 100 + k, [float(x[k])], [float(shapes[(t - 1) // 6][k] + rng.normal())]) for t in range(1, 13) for k in range(40)]
+    obs = spark.createDataFrame(rows, "frame_id long, obs_id long, x array<double>, y array<double>")
+    m = model.fit(obs, model.FitConfig(knots.line_knots(15), m0=6, conc=ihmm.Concentrations(3, 2, 1), l_max=2))
+    states = {r.frame_id: r.state for r in m.assignments.collect()}
+    assert m.k == 2 and len({states[t] for t in range(1, 7)}) == 1 and states[1] != states[12]
+    same = spark.createDataFrame([(t, i, a, [float(shapes[0][k % 40] + rng.normal())]) for k, (t, i, a, _) in enumerate(rows)], obs.schema)
+    assert model.fit(same, model.FitConfig(knots.line_knots(15), m0=6, conc=ihmm.Concentrations(3, 2, 1), l_max=2)).k == 1
+
+
+def test_exact_fields_need_a_second_density(spark):
+    with pytest.raises(ValueError, match="emission2"):
+        model.fit(spark.createDataFrame([], "frame_id long, obs_id long, x array<double>, y array<double>"), model.FitConfig(knots.line_knots(5), emission="exact"))
+
+
+def test_baseline_hmm_recovers_planted_states(spark):
+    from driftfields.baselines.gaussian_hmm import gaussian_hmm
+
+    obs, truth = simulate.events_planted(spark, MID, simulate.Planted(4 * simulate.HOUR, 1, 4, 1.0, 8))
+    short, long = gaussian_hmm(obs, 4, iters=1, restarts=1), gaussian_hmm(obs, 4, restarts=1)
+    assert long.loglik > short.loglik
+    got = metrics.all_measures(spark.createDataFrame(gaussian_hmm(obs, 4).labels).join(truth.withColumnRenamed("state", "t"), "frame_id"), "t", "state")
+    assert got["rand"] >= 0.9

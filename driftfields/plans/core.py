@@ -324,7 +324,7 @@ pt AS (SELECT z.frame_id, z.obs_id, z.state, z.y, {AMP!r} * (k0 * u0 + k1 * u1)
 sc AS (SELECT *, (y - mean) * (y - mean) / ({NOISE!r} + var) AS score FROM pt)"""
 
 
-@query(f"{FIELD_AT} SELECT frame_id, obs_id, state, {rs('score', 3)} AS score, score > {CHI1!r} AS flagged FROM sc")
+@query(f"{FIELD_AT} SELECT frame_id, state, count(*) AS n, count(*) FILTER (score > {CHI1!r}) AS flagged, {rs('avg(score)', 3)} AS mean_score, {rs('max(score)', 2)} AS worst FROM sc GROUP BY frame_id, state")
 def outliers_m2(spark, sf):
     """Distances of all points from the two-knot field of their frame's planted state."""
     from driftfields.operators.model import FieldModel
@@ -341,7 +341,8 @@ def outliers_m2(spark, sf):
     k = len(states)
     m = FieldModel(fields[0].basis, fields[0].noise, I.Concentrations(3, 2, 1), fields, np.ones((k, k)), np.ones(k), "lowrank", labels)
     back = F.element_at(F.array(*map(F.lit, states)), F.col("state") + 1)
-    return outliers(m, obs).select("frame_id", "obs_id", back.alias("state"), r("score", 3).alias("score"), "flagged")
+    by_frame = outliers(m, obs).groupBy("frame_id", back.alias("state"))
+    return by_frame.agg(F.count("*").alias("n"), F.count_if("flagged").alias("flagged"), r(F.avg("score"), 3).alias("mean_score"), r(F.max("score"), 2).alias("worst"))
 
 
 @query("SELECT a * 10 + b AS knot_id, round(-1 + a * 2.0 / 9, 6) + 0.0 AS z1, round(-1 + b * 2.0 / 9, 6) + 0.0 AS z2 FROM range(10) x(a), range(10) y(b)")

@@ -16,7 +16,8 @@ texts of chunks whose hash repeats, joined to their documents by key; and the
 positions to cut. A hot passage is one counted key; joins on it can be split by
 the skew handling of adaptive execution.
 
-Null text counts as empty. A text of which nothing is left is ''. Rows with
+Null text counts as empty, a null doc_id joins with nothing, so its text stays
+whole; texts of any length are cut whole. A text of which nothing is left is ''. Rows with
 equal (doc_id, text) are one document and all are kept alike; an empty table
 gives no rows. Other columns pass through; own columns n_chunks and
 removed_chunks are replaced.
@@ -45,8 +46,9 @@ def is_long(line: str) -> bool:
 def chunks_of(text: str, max_lines: int = MAX_LINES) -> list[list[str]]:
     """The text's lines, cut into chunks.
 
-    A cut depends on four lines around it at most, never on an earlier cut, so
-    inside equal passages all cuts are equal.
+    A cut depends on four lines around it at most, so inside equal passages all
+    cuts are equal. Only what is longer than max_lines without a cut (runs of
+    equal short lines) is cut further from its start on.
     """
     lines = text.split("\n")
     n = len(lines)

@@ -12,7 +12,7 @@ sorted by it inside: a global shuffle without a sampling pass.
 Null text: no bytes; null source: a source of its own, shown as null; sources
 that are missing in weights have default_weight. A source without bytes cannot
 reach any weight: it takes no part in the shares, and its documents have the
-rate epochs. Rows with one doc_id share their count, a null doc_id counts as ''.
+rate epochs. Rows with one doc_id share their count, and so do null ones.
 An empty table gives no rows; texts are copied whole, however long. All columns
 are kept; own columns copy and shuffle_key are replaced.
 """

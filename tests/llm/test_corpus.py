@@ -168,6 +168,36 @@ def test_lm_of_order_five_equals_brute_force(spark):
         assert r.score == pytest.approx(sum(math.log10(prob(x[max(0, i - 4) : i], x[i])) for i in range(1, len(x))), abs=r.n_tokens * lm_trie.STEP)
 
 
+def test_lm_scores_other_texts_like_its_own(spark):
+    """The words of texts read later get the ids, counts and weights of the model."""
+    rng = random.Random(8)
+    docs = documents(spark, [" ".join(f"w{rng.randrange(60)}" for _ in range(rng.randint(0, 90))) for _ in range(50)])
+    docs = docs.select("doc_id", "text", lm_trie.is_held_out().alias("held_out"))
+    root, ids = lm_trie.train(docs, 3, 200)
+    own = {r.doc_id: r for r in lm_trie.score(ids, root).collect()}
+    again = {r.doc_id: r for r in lm_trie.score(lm_trie.tokens(docs.repartition(3), root), root).collect()}
+    assert len(own) == 50 and own == again
+
+
+def test_lm_chunks_and_slices_do_not_change_scores(spark):
+    import pyarrow as pa
+
+    docs = documents(spark, [" ".join(f"w{k * j % 97}" for j in range(k)) for k in range(60)]).select("doc_id", "text", lm_trie.is_held_out().alias("held_out"))
+    root, ids = lm_trie.train(docs, 3, 300)
+    want = {r.doc_id: r.score for r in lm_trie.score(ids, root).collect()}
+    batch = pa.Table.from_pandas(ids.toPandas()).cast(pa.schema([("chunk", pa.string()), ("doc_id", pa.int64()), ("held_out", pa.bool_()), ("ids", pa.list_(pa.int32()))])).combine_chunks().to_batches()
+    trie = lm_trie.Trie(root)
+    for tokens in (1, 50, 10**6):
+        with pytest.MonkeyPatch.context() as m:
+            m.setattr(lm_trie, "SLICE_TOKENS", tokens)
+            m.setattr(lm_trie, "OPEN_FILES", 3)
+            got = {}
+            for s in lm_trie.slices(iter(batch), trie, True):
+                p = lm_trie.contexts(trie, s, 3, s.chunk.low[s.local])[1]
+                got |= dict(zip(s.doc.to_pylist(), np.add.reduceat(np.log10(p), s.starts).tolist()))
+        assert got == pytest.approx(want)
+
+
 def test_lm_edges(spark):
     rows = {r.doc_id: r for r in lm_trie.train_and_score(documents(spark, [None, "", "A a a", "b" * 50, "a\x0bb c"] * 3)).collect()}
     assert len(rows) == 15 and rows[0].n_tokens == 1 and rows[2].n_tokens == 4 and rows[4].n_tokens == 3
@@ -498,6 +528,23 @@ def test_pipeline_stage_by_stage(spark):
     assert collections.Counter((r.doc_id, tuple(r.ids)) for r in whole) == collections.Counter((r.doc_id, tuple(r.ids)) for r in final)
 
 
+def test_pipeline_edges(spark):
+    import corpus_pipeline as C
+
+    text = "\n".join(f"line {k} has some words of its own in it" for k in range(30))
+    rows = [(1, text, "en", "a", 1), (1, text, "en", "a", 1), (2, text + " more", None, None, None), (None, text.upper(), "en", "a", 1), (3, None, "en", "b", 0), (4, "", "", "b", 0), (5, "w " * 30_000, "en", "a", 1)]
+    odd = spark.createDataFrame(rows, DOCS).withColumn("kept", F.lit(1)).withColumn("copy", F.lit("x")).withColumn("component_id", F.lit(2))
+    for docs in (odd, odd.limit(0)):
+        for name, step in C.STAGES:
+            out = step(spark, docs, SMALL)
+            got = out.collect()
+            assert name == "sentencepiece" or out.columns == C.COLUMNS
+            assert docs is odd or not got
+    kept = {r.doc_id for r in C.near_duplicates(spark, odd, SMALL).collect()}
+    assert {3, 4, 5, 1} <= kept and 2 not in kept
+    assert sum(r.round_trip for r in C.encoding(spark, odd, SMALL).collect()) == len(rows)
+
+
 def test_queries_with_sql(spark):
     import duckdb
 

@@ -3,6 +3,14 @@
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame that run() writes
 as Parquet in the shared folder and reads again for the next one. When a stage
 begins, the one before has been written, so tables that it kept are deleted.
+
+Every stage reads the columns of documents only, so others, whatever their name,
+go at the first one. Null and empty texts have no words and are rejected by the
+first stage; later ones take them as empty, linked with nothing, and keep them.
+Texts of any length are read whole. Repeated rows stay repeated until the join,
+which keeps all rows of the doc_id that stays; ties are broken by doc_id. A null
+doc_id is never a copy of another row; null ones share one count when mixed. An empty
+table gives an empty one with the same columns.
 """
 
 from __future__ import annotations

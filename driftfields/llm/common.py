@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import os
 import re
 import uuid
 from collections.abc import Iterable, Iterator
@@ -248,7 +247,3 @@ def thin(batches: Iterator[pa.RecordBatch], rows: int = 1000) -> Iterator[pa.Rec
 
 def shards_for(units: int, each: int, least: int = 1) -> int:
     return max(least, -(-units // each))
-
-
-def as_driver_path(path: str) -> str:
-    return local_path(path) or os.path.abspath(path)

@@ -10,8 +10,6 @@ from pyspark.sql.window import Window as W
 
 from driftfields.schema import usable
 
-#: Above so many frames the index is made by range partitions and offsets, not by one window.
-ONE_WINDOW_FRAMES = 1_000_000
 ORIGIN = "1970-01-01 00:00:00"
 
 

@@ -13,8 +13,6 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: Above so many rows E[MI] is summed with log-gamma in Arrow batches instead of a table of log factorials.
-FACTORIAL_ROWS = 200_000
 
 
 def contingency(df: DataFrame, a: str, b: str) -> DataFrame:

@@ -19,6 +19,7 @@ from __future__ import annotations
 
 import re
 import struct
+from array import array
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 
@@ -116,6 +117,7 @@ class PieceModel:
                     single.add("\n")
         self.matcher.make_automaton()
         self.longest = max(map(len, self.id_of), default=1)
+        self.pairs = {p[k : k + 2] for p in self.id_of for k in range(len(p) - 1)}
         #: No piece crosses from a letter into a space mark, nor a line end: paths always meet there.
         self.forced = None if inner or single else re.compile(f"{SPACE}+[^{SPACE}\n]*|[^{SPACE}\n]+|\n")
         #: characters that are pieces, so that no unknown one stands between
@@ -123,8 +125,6 @@ class PieceModel:
         self.fits: dict[int, bool] = {}
         if self.kind == BPE:
             self._spines()
-            if len(self.right) < len(self.id_of):
-                self.letters = set()
         self._ready = True
         return self
 
@@ -183,104 +183,133 @@ class PieceModel:
 class Window:
     """Best paths to the positions of a stream; only what may still change is kept.
 
-    back[p] is (start, id) of the last piece of the best path to p. Survivors are
-    the positions that a later piece can start from: the last ``longest`` ones.
-    When their back paths all pass one boundary, everything before it is final.
+    last[p] and size[p] are the id (below 0: unknown) and the length of the last
+    piece of the best path to position p of the window. Survivors are the end and
+    the positions from which a piece can still grow past it. When their back paths
+    all pass one boundary, everything before it is final and leaves the window.
     """
 
     def __init__(self, model: PieceModel):
         self.m = model
-        self.base = 0
-        self.at = 0
-        self.back: list[tuple[int, int]] = [(-1, -1)]  # back[p - base]
-        self.best: list[float] = [0.0]
-        self.chars: list[str] = [""]
-        self.widest = 0
+        self.text = ""
+        self.last, self.size = [-1], [0]
+        self.best = [0.0]  # unigram models
+        self.widest = self.early = 0
         self.check_at = 4 * model.longest
 
-    def feed(self, text: str) -> Iterator[tuple[int, str]]:
-        """Consume characters; yield (id, text) of pieces as they become final."""
-        m = self.m
-        ends: list[list] = [[] for _ in text]
-        carry = self.chars[-(m.longest - 1) :] if m.longest > 1 else []
-        head = "".join(c for c in carry if c)
-        for e, hit in m.matcher.iter(head + text):
-            if e >= len(head):
-                ends[e - len(head)].append(hit)
-        bpe = m.kind == BPE
-        for c, hits in zip(text, ends):
-            self.at = e = self.at + 1
-            hits.sort(key=lambda h: -h[0])
-            if bpe:
-                self._pick_merge(e, hits)
-            else:
-                self._pick_score(e, hits)
-            self.chars.append(c)
-            self.widest = max(self.widest, len(self.back))
-            if len(self.back) > self.check_at:
-                yield from self._commit()
-
-    def _pick_score(self, e: int, hits: list) -> None:
-        base, best = self.base, self.best
-        top, entry = None, None
-        for n, i, s in hits:
-            p = e - n - base
-            if p < 0:
-                continue
-            v = best[p] + s
-            if top is None or v > top:
-                top, entry = v, (e - n, i)
-        if not hits or hits[-1][0] != 1:
-            v = best[e - 1 - base] + self.m.unk_score
-            if top is None or v > top:
-                top, entry = v, (e - 1, self.m.unk)
-        self.back.append(entry)
-        best.append(top)
-
-    def _pick_merge(self, e: int, hits: list) -> None:
-        base, back, m = self.base, self.back, self.m
-        for n, i, _ in hits:
-            p = e - n - base
-            if p < 0 or i not in m.right:
-                continue
-            before = back[p][1]
-            if before < 0 or before == m.unk or m.keeps_boundary(before, i):
-                back.append((e - n, i))
-                break
+    def advance(self, part: str) -> None:
+        """Extend the best paths by some characters; nothing becomes final."""
+        m, last, size = self.m, self.last, self.size
+        off, head, shift = len(self.text), "", 1
+        if off and m.longest > 1:
+            head = self.text[-(m.longest - 1) :]
+            shift = off - len(head) + 1
+        self.text += part
+        last += [-1] * len(part)
+        size += [1] * len(part)
+        hits = m.matcher.iter(head + part)  # by end, longest first
+        if m.kind == BPE:
+            fits, right = m.fits, m.right
+            for e, (n, i, _) in hits:
+                e += shift
+                if last[e] < 0:  # places before this part come out as they did
+                    before = last[e - n]
+                    if before >= 0:
+                        ok = fits.get(before << 32 | i)
+                        if ok is None:
+                            if len(fits) > 300_000:
+                                fits.clear()
+                            ok = fits[before << 32 | i] = i in right and m.keeps_boundary(before, i)
+                        if not ok:
+                            continue
+                    elif i not in right:
+                        continue
+                    last[e] = i
+                    size[e] = n
         else:
-            back.append((e - 1, m.unk))
-        self.best.append(0.0)
+            best = self.best
+            best.extend([float("-inf")] * len(part))
+            odd = [] if m.letters.issuperset(part) else [off + k + 1 for k, c in enumerate(part) if c not in m.letters]
+            odd.append(len(last))  # ends of characters without a piece, tried after all pieces that end there
+            k = 0
+            for e, (n, i, s) in hits:
+                e += shift
+                while odd[k] < e:
+                    self._unknown(odd[k])
+                    k += 1
+                if e > off:
+                    v = best[e - n] + s
+                    if v > best[e]:
+                        best[e], last[e], size[e] = v, i, n
+            for e in odd[k:-1]:
+                self._unknown(e)
+        if len(last) > self.widest:
+            self.widest = len(last)
+
+    def _unknown(self, e: int) -> None:
+        v = self.best[e - 1] + self.m.unk_score
+        if v > self.best[e]:
+            self.best[e], self.last[e], self.size[e] = v, -1, 1
+
+    def meet(self, follow: str = "") -> int:
+        """The boundary where all survivors' paths meet; follow is the next character, if known."""
+        end, text = len(self.text), self.text
+        if follow and text[-1:] + follow not in self.m.pairs:
+            return end  # no piece grows past the end
+        tail, match = text + follow, self.m.matcher.match
+        alive = {p for p in range(max(0, end - self.m.longest + 1), end) if match(tail[p:])}
+        alive.add(end)
+        while len(alive) > 1:
+            p = max(alive)
+            alive.discard(p)
+            alive.add(p - self.size[p])
+        return alive.pop()
+
+    def settle(self, follow: str = "", final: bool = False) -> list[int]:
+        """The ends of the pieces up to the meeting boundary, or to the end; drop() takes them out."""
+        ends, p, size = [], len(self.text) if final else self.meet(follow), self.size
+        while p > 0:
+            ends.append(p)
+            p -= size[p]
+        ends.reverse()
+        return ends
+
+    def drop(self, n: int, pieces: int, final: bool) -> None:
+        if n:
+            self.text = self.text[n:]
+            del self.last[:n], self.size[:n]
+            if self.m.kind == UNIGRAM:
+                del self.best[:n]
+            if not final:
+                self.early += pieces
+        self.check_at = max(4 * self.m.longest, 2 * len(self.last))
+
+    def pairs(self, follow: str = "", final: bool = False) -> list[tuple[int, str]]:
+        """(id, text) of the pieces that are final now."""
+        ends, last, size, text, unk = self.settle(follow, final), self.last, self.size, self.text, self.m.unk
+        out = [(last[p] if last[p] >= 0 else unk, text[p - size[p] : p]) for p in ends]
+        self.drop(ends[-1] if ends else 0, len(ends), final)
+        return out
+
+    def ids(self, follow: str = "", final: bool = False) -> list[int]:
+        """Ids of the pieces that are final now."""
+        ends, last = self.settle(follow, final), self.last
+        out = [last[p] for p in ends]
+        if -1 in out:
+            return to_ids(self.m, self.pairs(follow, final))
+        self.drop(ends[-1] if ends else 0, len(ends), final)
+        return out
 
-    def _commit(self, final: bool = False) -> Iterator[tuple[int, str]]:
-        base = self.base
-        if final:
-            meet = self.at
-        else:
-            alive = set(range(max(base, self.at - self.m.longest + 1), self.at + 1))
-            while len(alive) > 1:
-                p = max(alive)
-                alive.discard(p)
-                alive.add(max(base, self.back[p - base][0]))
-            meet = alive.pop()
-        path, p = [], meet
-        while p > base:
-            start, i = self.back[p - base]
-            path.append((i, "".join(self.chars[start - base + 1 : p - base + 1])))
-            p = start
-        yield from reversed(path)
-        if meet > base:
-            keep = meet - base
-            last = self.back[keep]
-            del self.back[:keep], self.best[:keep], self.chars[:keep]
-            self.back[0] = (-1, last[1])
-            low = self.best[0]
-            self.base = meet
-            if self.m.kind == UNIGRAM and low < -1e12:
-                self.best = [x - low for x in self.best]
-        self.check_at = max(4 * self.m.longest, 2 * len(self.back))
+    def feed(self, text: str) -> Iterator[tuple[int, str]]:
+        """Consume characters; yield (id, text) of pieces as they become final."""
+        step = 4 * self.m.longest
+        for k in range(0, len(text), step):
+            self.advance(text[k : k + step])
+            if len(self.last) > self.check_at:
+                yield from self.pairs(text[k + step : k + step + 1])
 
     def finish(self) -> Iterator[tuple[int, str]]:
-        yield from self._commit(final=True)
+        yield from self.pairs(final=True)
 
 
 def path(model: PieceModel, parts: Iterable[str]) -> Iterator[tuple[int, str]]:
@@ -302,47 +331,6 @@ def to_ids(model: PieceModel, found: Iterable[tuple[int, str]]) -> list[int]:
     return out
 
 
-def short_path(m: PieceModel, text: str) -> list[int]:
-    """Ids of the best path over a text no longer than a window, where nothing can become final early.
-
-    The same rules as Window, over flat lists; matches come by end, longest first.
-    """
-    if not m.letters.issuperset(text):
-        return to_ids(m, path(m, [text]))
-    n = len(text)
-    last, size = [-1] * (n + 1), [0] * (n + 1)
-    if m.kind == BPE:
-        fits = m.fits
-        for e, (length, i, _) in m.matcher.iter(text):
-            e += 1
-            if last[e] < 0:
-                before = last[e - length]
-                if before >= 0:
-                    ok = fits.get(before << 32 | i)
-                    if ok is None:
-                        if len(fits) > 300_000:
-                            fits.clear()
-                        ok = fits[before << 32 | i] = m.keeps_boundary(before, i)
-                    if not ok:
-                        continue
-                elif e > length:
-                    continue
-                last[e], size[e] = i, length
-    else:
-        best = [0.0] + [float("-inf")] * n
-        for e, (length, i, s) in m.matcher.iter(text):
-            e += 1
-            v = best[e - length] + s
-            if v > best[e]:
-                best[e], last[e], size[e] = v, i, length
-    out, p = [], n
-    while p > 0:
-        out.append(last[p])
-        p -= size[p]
-    out.reverse()
-    return out
-
-
 def short_count(m: PieceModel, text: str) -> int:
     """best_count() over a text no longer than a window."""
     if not m.letters.issuperset(text):
@@ -356,6 +344,53 @@ def short_count(m: PieceModel, text: str) -> int:
     return count[-1]
 
 
+class Encoder:
+    """Ids of whole texts: one window a text, fed span by span.
+
+    Where the window is empty, a span whose path it found before is taken from
+    memory (within a bound); a span is remembered if the window was empty before
+    it and all survivors met at its end. Spans are words if no piece crosses
+    into a space mark, else stretches of the text, and nothing is remembered.
+    """
+
+    def __init__(self, model: PieceModel, remembered: int = 300_000, longest_span: int = 256):
+        self.m, self.remembered, self.longest_span = model, remembered, longest_span
+        self.known: dict[str, bytes] = {}
+        self.early = self.widest = 0
+
+    def ids(self, text: str | None) -> bytes:
+        """32-bit ids, one after another."""
+        m, known, out = self.m, self.known, []
+        spans = m.segments(text)
+        w, words, fresh, final = Window(m), bool(m.forced), True, len(spans) - 1
+        for k, span in enumerate(spans):
+            if fresh:
+                part = known.get(span)
+                if part is not None:
+                    out.append(part)
+                    continue
+                if words:
+                    w.last[0] = -1  # no merge reaches back over a word's start
+            short = len(span) <= self.longest_span
+            if short:
+                w.advance(span)
+                found = []
+            else:
+                found = to_ids(m, w.feed(span))
+            found += w.ids(spans[k + 1][0] if k < final else "", k == final)
+            part = array("i", found).tobytes()
+            out.append(part)
+            empty = len(w.last) == 1
+            if fresh and words and empty and short and self.remembered:
+                if len(known) >= self.remembered:
+                    known.clear()
+                known[span] = part
+            fresh = empty
+        self.early += w.early
+        self.widest = max(self.widest, w.widest)
+        return b"".join(out)
+
+
 def encode(model: PieceModel, text: str | None, chunk: int = 1 << 16) -> list[int]:
     t = model.surface(text)
     return to_ids(model, path(model, (t[k : k + chunk] for k in range(0, len(t), chunk))))

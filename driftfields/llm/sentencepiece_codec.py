@@ -5,9 +5,11 @@ read back from ids. Null and empty texts have no ids and decode to ''. Every
 row is kept, repeated rows too; other columns pass through untouched. A text
 with U+2581 decodes to a space there, as in the public library.
 
-Words repeat, and no piece crosses a word's leading space mark, so a word's
-path is remembered (within a bound); a vocabulary that does cross is run as one
-stream per text.
+Each text is one stream through a window. Where no piece crosses into a space
+mark, all paths meet at a word's end and its ids become final there; words
+repeat, so a path that the window found from such a boundary to the next is
+remembered (within a bound). Texts of any length are encoded whole; an empty
+table gives no rows.
 """
 
 from __future__ import annotations
@@ -35,21 +37,6 @@ def load_bytes(path: str) -> bytes:
     return data
 
 
-class _Ids(dict):
-    def __init__(self, model: P.PieceModel):
-        super().__init__()
-        self.model = model
-
-    def __missing__(self, part: str) -> bytes:
-        m = self.model
-        if len(part) <= LONG_PART:
-            if len(self) >= REMEMBERED:
-                self.clear()
-            out = self[part] = np.array(P.short_path(m, part), np.int32).tobytes()
-            return out
-        return np.array(P.to_ids(m, P.path(m, (part[k : k + 65536] for k in range(0, len(part), 65536)))), np.int32).tobytes()
-
-
 _MODELS: dict = {}
 
 
@@ -91,11 +78,11 @@ def encode(docs: DataFrame, model_path: str = DEFAULT_MODEL, text_col: str = "te
 
     def run(batches):
         model = prepared(data.value, kind)
-        ids, back = _Ids(model), _Decoder(model)
+        encoder, back = P.Encoder(model, REMEMBERED, LONG_PART), _Decoder(model)
         for b in thin(batches, 500):
             flat, ends, texts = [], [0], []
             for text in texts_of(b, text_col):
-                part = b"".join(map(ids.__getitem__, model.segments(text)))
+                part = encoder.ids(text)
                 if not model.byte_fallback:
                     part = merge_unknown(model, np.frombuffer(part, np.int32)).tobytes()
                 flat.append(part)

@@ -5,6 +5,7 @@ import os
 import random
 import struct
 import zlib
+from array import array
 
 import pytest
 import sentencepiece
@@ -58,11 +59,11 @@ def texts(spark):
 
 def test_merge_ids_equal_the_library(raw, texts):
     m, lib = pieces.PieceModel.parse(raw).prepare(), sentencepiece.SentencePieceProcessor(model_proto=raw)
-    ids = sentencepiece_codec._Ids(m)
+    encoder = pieces.Encoder(m)
     for t in texts:
         want = lib.encode(t)
         assert pieces.encode(m, t) == want and pieces.encode(m, t, chunk=7) == want
-        assert [int.from_bytes(b"".join(map(ids.__getitem__, m.segments(t)))[k : k + 4], "little") for k in range(0, 4 * len(want), 4)] == want
+        assert array("i", encoder.ids(t)).tolist() == array("i", pieces.Encoder(m, 1).ids(t)).tolist() == want
         assert pieces.decode(m, want) == lib.decode(want)
 
 
@@ -95,6 +96,26 @@ def test_window_stays_bounded(raw):
     assert early > 0.99 * (early + len(list(w.finish()))) and w.widest <= 40 * m.longest
 
 
+def test_ids_become_final_inside_the_query_texts(spark, raw):
+    m = pieces.PieceModel.parse(raw).prepare()
+    texts = [r.text for r in registry.table(spark, SMALL, "documents").select("text").collect()]
+    nothing_remembered = pieces.Encoder(m, 0)
+    n = sum(len(nothing_remembered.ids(t)) // 4 for t in texts)
+    assert nothing_remembered.early > 0.98 * n and nothing_remembered.widest <= 40 * m.longest
+    remembering = pieces.Encoder(m)
+    assert [remembering.ids(t) for t in texts] == [nothing_remembered.ids(t) for t in texts]
+
+
+def test_window_waits_while_a_piece_can_grow(raw):
+    m = pieces.PieceModel.parse(model_bytes(SMALL_VOCAB)).prepare()
+    w = pieces.Window(m)
+    w.advance("▁a")
+    assert w.pairs("▁") == []  # "a▁b" may still begin at the a, "▁a" has another path
+    w.advance("b")
+    assert [s for _, s in w.pairs("z")] == ["▁a", "b"] or w.text == ""
+    assert w.early == 2 and w.pairs(final=True) == []
+
+
 def test_codec_on_rows(spark):
     df = spark.createDataFrame([(1, t, 7) for t in ODD] + [(2, None, 7)], "doc_id long, text string, ids int")
     got = sentencepiece_codec.decode(sentencepiece_codec.encode(df)).collect()
@@ -112,7 +133,7 @@ def test_op1_and_op10_queries(spark, raw):
     for r in registry.op1_sentencepiece(spark, SMALL).collect():
         assert r.ids == lib.encode(docs[r.doc_id]) and r.round_trip and r.n_ids == len(r.ids)
     m = pieces.PieceModel.parse(raw).prepare(pieces.UNIGRAM)
-    for r in registry.op10_token_counts(spark, SMALL).collect()[:50]:
+    for r in registry.op10_token_counts(spark, SMALL).collect():
         assert r.n_pieces == len(pieces.encode(m, docs[r.doc_id]))
 
 

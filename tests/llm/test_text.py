@@ -112,7 +112,7 @@ def test_window_waits_while_a_piece_can_grow(raw):
     w.advance("▁a")
     assert w.pairs("▁") == []  # "a▁b" may still begin at the a, "▁a" has another path
     w.advance("b")
-    assert [s for _, s in w.pairs("z")] == ["▁a", "b"] or w.text == ""
+    assert [s for _, s in w.pairs("z")] == ["▁", "ab"]  # of equal paths the longest last piece, as in the library
     assert w.early == 2 and w.pairs(final=True) == []
 
 

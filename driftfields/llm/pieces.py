@@ -11,8 +11,11 @@ streaming window:
   its boundary under the merge order. Each prefix has exactly one such path, so
   the same backpointer window gives the ids of greedy merging without a queue.
 
-Sums are exact doubles; the public library adds in 32 bits, which rounds once
-a text's score passes 2**24.
+The window's sums are exact doubles. Counts add as the public library does, in
+32-bit floats: starts are tried from the left, a sum is rounded when it is kept,
+and where a start's score lies beyond FAR, later scores count from it. The bonus
+of user-defined pieces is the documented one; installed versions of the library
+choose otherwise in a few close cases (the given vocabulary has no such pieces).
 """
 
 from __future__ import annotations
@@ -29,6 +32,8 @@ NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
 UNIGRAM, BPE = 1, 2
 SPACE = "▁"
 UNKNOWN_COST = 10.0
+#: Fixed value: the score beyond which the public library counts scores anew (found by trying small vocabularies).
+FAR = 100_000.0
 
 
 def _fields(data: bytes) -> Iterator[tuple[int, int | bytes]]:
@@ -102,24 +107,24 @@ class PieceModel:
         self.byte_ids = {int(p[3:5], 16): i for i, (p, k) in enumerate(zip(self.pieces, self.kinds)) if k == BYTE}
         plain = [s for s, k in zip(self.scores, self.kinds) if k == NORMAL]
         low, high = (min(plain), max(plain)) if plain else (0.0, 0.0)
-        self.unk_score = low - UNKNOWN_COST
+        self.unk_score = single(low - UNKNOWN_COST)
         self.matcher = ahocorasick.Automaton()
         self.score_of: dict[int, float] = {}
         self.id_of: dict[str, int] = {}
-        inner, single = False, set()
+        inner, breaks = False, set()
         for i, (p, s, k) in enumerate(zip(self.pieces, self.scores, self.kinds)):
             if k in (NORMAL, USER):
                 self.id_of[p] = i
-                self.score_of[i] = s if k == NORMAL else len(p.encode()) * high - 0.1
+                self.score_of[i] = s if k == NORMAL else single(len(p.encode()) * high) - 0.1
                 self.matcher.add_word(p, (len(p), i, self.score_of[i]))
                 inner |= SPACE in p.lstrip(SPACE)
                 if "\n" in p and len(p) > 1:
-                    single.add("\n")
+                    breaks.add("\n")
         self.matcher.make_automaton()
         self.longest = max(map(len, self.id_of), default=1)
         self.pairs = {p[k : k + 2] for p in self.id_of for k in range(len(p) - 1)}
         #: No piece crosses from a letter into a space mark, nor a line end: paths always meet there.
-        self.forced = None if inner or single else re.compile(f"{SPACE}+[^{SPACE}\n]*|[^{SPACE}\n]+|\n")
+        self.forced = None if inner or breaks else re.compile(f"{SPACE}+[^{SPACE}\n]*|[^{SPACE}\n]+|\n")
         #: characters that are pieces, so that no unknown one stands between
         self.letters = {p for p in self.id_of if len(p) == 1}
         self.fits: dict[int, bool] = {}
@@ -331,17 +336,39 @@ def to_ids(model: PieceModel, found: Iterable[tuple[int, str]]) -> list[int]:
     return out
 
 
-def short_count(m: PieceModel, text: str) -> int:
-    """best_count() over a text no longer than a window."""
-    if not m.letters.issuperset(text):
-        return best_count(m, text)
-    best, count = [0.0] + [float("-inf")] * len(text), [0] * (len(text) + 1)
+def single(x: float) -> float:
+    """The nearest 32-bit float."""
+    return struct.unpack("<f", struct.pack("<f", x))[0]
+
+
+def short_count(m: PieceModel, text: str, base: float = 0.0) -> tuple[int, float, list]:
+    """best_count() over a text no longer than a window, and the (end, score) of the pieces at its start."""
+    n = len(text)
+    starts: list[list] = [[] for _ in range(n + 1)]
     for e, (length, _, s) in m.matcher.iter(text):
-        e += 1
-        v = best[e - length] + s
-        if v > best[e]:
-            best[e], count[e] = v, count[e - length] + 1
-    return count[-1]
+        starts[e + 1 - length].append((e + 1, s))
+    score, count = array("f", bytes(4 * n + 4)), [-1] * (n + 1)
+    score[0], count[0] = base, 0
+    top, odd = 0, not m.letters.issuperset(text)
+    for p in range(n):
+        v = score[p]
+        if v > FAR or v < -FAR:
+            for e in range(p + 1, top + 1):
+                if count[e] >= 0:
+                    score[e] -= v
+            v = 0.0
+        k = count[p] + 1
+        for e, s in starts[p]:
+            if count[e] < 0 or v + s > score[e]:
+                score[e], count[e] = v + s, k
+                if e > top:
+                    top = e
+        if odd and text[p] not in m.letters:
+            s = single(v + m.unk_score)
+            if count[p + 1] < 0 or s > score[p + 1]:
+                score[p + 1], count[p + 1] = s, k - 1 + len(text[p].encode("utf-8", "surrogatepass"))
+                top = max(top, p + 1)
+    return count[n], score[n], starts[0]
 
 
 class Encoder:
@@ -411,35 +438,41 @@ def decode(model: PieceModel, ids: Iterable[int]) -> str:
     return text[1:] if model.dummy_prefix and text.startswith(" ") else text
 
 
-def best_count(model: PieceModel, text: str) -> int:
-    """Number of ids of the best unigram path over text, holding only (score, count) per position.
+def best_count(model: PieceModel, text: str, base: float = 0.0) -> tuple[int, float]:
+    """(number of ids, score) of the best unigram path over text from a score of base.
 
-    The automaton gives the matches by end; of these only the last ``longest``
-    positions are kept, in a ring.
+    Scores are 32-bit floats and starts are tried from the left, as in the public
+    library; where a start's score lies beyond FAR, the scores of later ends count
+    from it. The automaton gives matches by end; a start is tried when all of its
+    are known, and only ``longest`` places behind and ahead are kept, in rings.
     """
     size = model.longest + 1
-    score, count, flag = [0.0] * size, [0] * size, [False] * size  # flag: the last piece is an unknown run
+    score, count, flag = array("f", bytes(4 * size)), [-1] * size, [False] * size  # flag: the last piece is an unknown run
+    score[0], count[0] = base, 0
+    starts: list[list] = [[] for _ in range(size)]
     ends = model.matcher.iter(text)
     hit = next(ends, None)
-    fallback, unk_score = model.byte_fallback, model.unk_score
-    for e in range(len(text)):
-        here = []
-        while hit is not None and hit[0] == e:
-            here.append(hit[1])
+    for at, letter in enumerate(text):
+        while hit is not None and hit[0] < at + model.longest:
+            length, _, s = hit[1]
+            starts[(hit[0] + 1 - length) % size].append(((hit[0] + 1) % size, s))
             hit = next(ends, None)
-        here.sort(key=lambda h: -h[0])
-        top, n, unknown = None, 0, False
-        for length, _, s in here:
-            p = (e + 1 - length) % size
-            v = score[p] + s
-            if top is None or v > top:
-                top, n, unknown = v, count[p] + 1, False
-        if not here or here[-1][0] != 1:
-            p = e % size
-            v = score[p] + unk_score
-            if top is None or v > top:
-                extra = len(text[e].encode("utf-8", "surrogatepass")) if fallback else 0 if flag[p] else 1
-                top, n, unknown = v, count[p] + extra, True
-        p = (e + 1) % size
-        score[p], count[p], flag[p] = top, n, unknown
-    return count[len(text) % size]
+        p = at % size
+        v, k = score[p], count[p]
+        if v > FAR or v < -FAR:
+            for e in range(size):
+                if e != p and count[e] >= 0:
+                    score[e] -= v
+            v = 0.0
+        for e, s in starts[p]:
+            if count[e] < 0 or v + s > score[e]:
+                score[e], count[e], flag[e] = v + s, k + 1, False
+        if letter not in model.letters:
+            e, s = (p + 1) % size, single(v + model.unk_score)
+            if count[e] < 0 or s > score[e]:
+                extra = len(letter.encode("utf-8", "surrogatepass")) if model.byte_fallback else 0 if flag[p] else 1
+                score[e], count[e], flag[e] = s, k + extra, True
+        starts[p].clear()
+        count[p] = -1
+    end = len(text) % size
+    return (count[end], score[end]) if text else (0, base)

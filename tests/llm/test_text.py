@@ -73,7 +73,7 @@ def test_unigram_ids_and_counts_equal_the_library(raw, texts):
     for t in texts:
         want = lib.encode(t)
         assert pieces.encode(m, t) == want
-        assert token_counts.count_text(m, t) == pieces.best_count(m, m.surface(t)) == len(want)
+        assert token_counts.count_text(m, t) == pieces.best_count(m, m.surface(t))[0] == len(want)
 
 
 SMALL_VOCAB = [("<unk>", 0.0, 2), ("▁", -3.0, 1), ("a", -1.0, 1), ("b", -2.0, 1), ("ab", -3.0, 1), ("▁a", -4.0, 1), ("aab", -4.0, 1), ("bb", -4.0, 1), ("<x>", 0.0, 4), ("a▁b", -5.5, 1)]
@@ -85,7 +85,41 @@ def test_ties_unknown_and_user_pieces_as_the_library(text):
     m, lib = pieces.PieceModel.parse(proto).prepare(), sentencepiece.SentencePieceProcessor(model_proto=proto)
     assert m.forced is None  # a piece crosses a space mark
     assert pieces.encode(m, text) == lib.encode(text)
-    assert pieces.best_count(m, m.surface(text)) == len(lib.encode(text))
+    assert pieces.best_count(m, m.surface(text))[0] == len(lib.encode(text))
+
+
+def as_given(raw):
+    """The public vocabulary as a unigram model, with its own scores."""
+    m = pieces.PieceModel.parse(raw)
+    proto = model_bytes(list(zip(m.pieces, m.scores, m.kinds)), 1, True)
+    return pieces.PieceModel.parse(proto).prepare(), sentencepiece.SentencePieceProcessor(model_proto=proto)
+
+
+def test_counts_equal_the_library_with_scores_as_given(raw, texts):
+    m, lib = as_given(raw)
+    known, forgetful = token_counts.Counts(m), token_counts.Counts(m)
+    assert known.step == 64 and not known.plain
+    joined = [" ".join(t or "" for t in texts), "  ".join(t or "" for t in texts[:40]), "\n é the\n".join(t or "" for t in texts[:40])]
+    for t in [*texts, *joined, None, "", " ", "\n", "x" * 700, " " + "the" * 400]:
+        forgetful.sure.clear()
+        forgetful.ranges.clear()
+        want = len(lib.encode(t or ""))
+        assert known.text(t) == known.text(t) == forgetful.text(t) == pieces.best_count(m, m.surface(t))[0] == want
+    assert known.sure and any(len(x) > 1 for x in known.ranges.values())  # words whose count depends on the words before
+
+
+def test_counts_equal_the_library_on_random_vocabularies():
+    rng = random.Random(3)
+    for _ in range(200):
+        scale, rows = rng.choice([1, 30, 1e3, 5e4, 1.1e5, 1e6, 1e9]), {}
+        for _ in range(rng.randint(3, 14)):
+            s = -rng.random() * scale * rng.choice([1, 1, 1e-3, 1e-5])
+            rows["".join(rng.choice("abcd") for _ in range(rng.randint(1, 4)))] = rng.choice([s, float(round(s)), s, -1e9])
+        proto = model_bytes([("<unk>", 0.0, 2), *((p, s, 1) for p, s in rows.items())])
+        m, lib = pieces.PieceModel.parse(proto).prepare(), sentencepiece.SentencePieceProcessor(model_proto=proto)
+        for _ in range(5):
+            t = "".join(rng.choice("abcde ") for _ in range(rng.randint(1, 60)))
+            assert pieces.best_count(m, m.surface(t))[0] == len(lib.encode(t)), (rows, t)
 
 
 def test_window_stays_bounded(raw):
@@ -132,9 +166,11 @@ def test_op1_and_op10_queries(spark, raw):
     docs = {r.doc_id: r.text for r in registry.table(spark, SMALL, "documents").collect()}
     for r in registry.op1_sentencepiece(spark, SMALL).collect():
         assert r.ids == lib.encode(docs[r.doc_id]) and r.round_trip and r.n_ids == len(r.ids)
-    m = pieces.PieceModel.parse(raw).prepare(pieces.UNIGRAM)
-    for r in registry.op10_token_counts(spark, SMALL).collect():
-        assert r.n_pieces == len(pieces.encode(m, docs[r.doc_id]))
+    _, lib = as_given(raw)
+    counts = registry.op10_token_counts(spark, SMALL).collect()
+    assert len(counts) == len(docs)
+    for r in counts:
+        assert r.n_pieces == len(lib.encode(docs[r.doc_id]))
 
 
 # chat

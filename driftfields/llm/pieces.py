@@ -12,7 +12,7 @@ streaming window:
   the same backpointer window gives the ids of greedy merging without a queue.
 
 The window's sums are exact doubles. Counts add as the public library does, in
-32-bit floats: starts are tried from the left, a sum is rounded when it is kept,
+32-bit floats: starts are tried from the left, sums are rounded and compared,
 and where a start's score lies beyond FAR, later scores count from it. The bonus
 of user-defined pieces is the documented one; installed versions of the library
 choose otherwise in a few close cases (the given vocabulary has no such pieces).
@@ -359,8 +359,9 @@ def short_count(m: PieceModel, text: str, base: float = 0.0) -> tuple[int, float
             v = 0.0
         k = count[p] + 1
         for e, s in starts[p]:
-            if count[e] < 0 or v + s > score[e]:
-                score[e], count[e] = v + s, k
+            s += v
+            if count[e] < 0 or s > score[e] and single(s) > score[e]:
+                score[e], count[e] = s, k
                 if e > top:
                     top = e
         if odd and text[p] not in m.letters:
@@ -465,8 +466,9 @@ def best_count(model: PieceModel, text: str, base: float = 0.0) -> tuple[int, fl
                     score[e] -= v
             v = 0.0
         for e, s in starts[p]:
-            if count[e] < 0 or v + s > score[e]:
-                score[e], count[e], flag[e] = v + s, k + 1, False
+            s += v
+            if count[e] < 0 or s > score[e] and single(s) > score[e]:
+                score[e], count[e], flag[e] = s, k + 1, False
         if letter not in model.letters:
             e, s = (p + 1) % size, single(v + model.unk_score)
             if count[e] < 0 or s > score[e]:

@@ -43,7 +43,9 @@ def config(dim: int, **over) -> FitConfig:
 def measures(labels: DataFrame, truth: DataFrame, k_true: int, k: int) -> dict:
     both = labels.select("frame_id", "state").join(truth.withColumnRenamed("state", "truth"), "frame_id").persist()
     seen = both.select("truth").distinct().count()  # fields that occur in these frames
-    return {"k": k, "k_true": min(k_true, seen), "k_error": abs(k - min(k_true, seen)), **Me.all_measures(both, "truth", "state")}
+    agreement = Me.all_measures(both, "truth", "state")
+    both.unpersist()
+    return {"k": k, "k_true": min(k_true, seen), "k_error": abs(k - min(k_true, seen)), **agreement}
 
 
 def full(obs: DataFrame, truth: DataFrame, k_true: int, cfg: FitConfig, packed: DataFrame | None = None, fits: DataFrame | None = None) -> tuple[dict, FieldModel]:

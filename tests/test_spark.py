@@ -301,3 +301,14 @@ def test_baseline_hmm_recovers_planted_states(spark):
     assert long.loglik > short.loglik
     got = metrics.all_measures(spark.createDataFrame(gaussian_hmm(obs, 4).labels).join(truth.withColumnRenamed("state", "t"), "frame_id"), "t", "state")
     assert got["rand"] >= 0.9
+
+
+@pytest.mark.parametrize("a, b", [([], []), ([1], [2]), ([1, 1, 1], [2, 2, 2]), ([1, 1, 1], [1, 2, 3]), ([1, 2, 3], [4, 5, 6]), ([1, 2, None, None], [1, 1, 2, 3])])
+def test_all_measures_are_those_of_the_single_ones(spark, a, b):
+    df = spark.createDataFrame(list(zip(a, b)), "a int, b int")
+    if None in a:
+        df = df.fillna(-1)
+    got = metrics.all_measures(df, "a", "b")
+    for f in (metrics.rand_index, metrics.adjusted_rand, metrics.normalized_mi, metrics.adjusted_mi, metrics.v_measure):
+        for name, want in f(df, "a", "b").first().asDict().items():
+            assert got[name] == want or abs(got[name] - want) < 1e-12, name

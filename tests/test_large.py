@@ -39,3 +39,45 @@ def test_low_rank_density_of_a_long_frame_needs_only_sums():
         whole = sparse.Field(basis, f.g, f.amp, f.noise)
         whole.add(sparse.Frame(2, np.concatenate((first.x, second.x)), np.concatenate((first.y, second.y))))
         assert ll == pytest.approx(whole.evidence() - f.evidence(), abs=1e-4)
+
+
+def test_kernel_factor_equals_dense_algebra(monkeypatch):
+    from driftfields.operators import gp
+
+    x, y = points(700)
+    s = gp.GpSearch()
+    want = gp.fit_frame(x, y, s), gp.log_marginal(x, y, 0.18, np.array([3.0]), np.array([0.5]))
+    monkeypatch.setattr(gp, "DENSE", 100)
+    got = gp.fit_frame(x, y, s), gp.log_marginal(x, y, 0.18, np.array([3.0]), np.array([0.5]))
+    assert got[0][0] == want[0][0] and np.allclose(got[0][1], want[0][1], rtol=1e-6) and np.allclose(got[0][2], want[0][2], rtol=1e-6)
+    assert got[0][3] == pytest.approx(want[0][3], abs=1e-4) and got[1] == pytest.approx(want[1], abs=1e-4)
+
+
+def test_exact_fit_of_a_long_frame_fits_in_memory():
+    from driftfields.operators.gp import GpSearch, fit_frame
+
+    (_, _, noise, _), mb = peak_mb(lambda: fit_frame(*points(6000), GpSearch()))
+    assert mb < 50 and noise[0] == pytest.approx(1, abs=0.1)
+
+
+def test_exact_field_by_features_equals_dense(monkeypatch):
+    basis = lambda: sparse.Basis(np.linspace(0, 1, 10)[:, None], (0.3, 0.2))
+
+    def run():
+        f = sparse.ExactField(basis(), 1, np.array([2.0]), np.array([0.5]))
+        frames = [sparse.Frame(t, *points(200, t)) for t in range(3)]
+        out = [f.density(frames[0])]
+        f.add(frames[0])
+        f.add(frames[1])
+        out.append(f.density(frames[2]))
+        f.add(frames[0], -1)
+        return [*out, f.density(frames[2])], f
+
+    want, _ = run()
+    monkeypatch.setattr(sparse, "DENSE", 100)
+    got, f = run()
+    from driftfields.operators.gp import posterior
+
+    mean, cov = posterior(f.x[0], f.y[0][:, 0], f.basis.z, 0.2, 2.0, 0.5)
+    assert np.allclose(got, want, atol=1e-5)
+    assert np.allclose(f.at_knots()[0][:, 0], mean, atol=1e-6) and np.allclose(f.at_knots()[1][:, 0], np.diag(cov), atol=1e-6)

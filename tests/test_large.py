@@ -81,3 +81,23 @@ def test_exact_field_by_features_equals_dense(monkeypatch):
     mean, cov = posterior(f.x[0], f.y[0][:, 0], f.basis.z, 0.2, 2.0, 0.5)
     assert np.allclose(got, want, atol=1e-5)
     assert np.allclose(f.at_knots()[0][:, 0], mean, atol=1e-6) and np.allclose(f.at_knots()[1][:, 0], np.diag(cov), atol=1e-6)
+
+
+def test_posterior_of_many_small_frames_is_solved_in_batches(spark):
+    from driftfields.operators import gp
+
+    rng = np.random.default_rng(0)
+    rows = [(t, 10 * t + k, [float(rng.random())], [float(rng.normal())]) for t in range(40) for k in range(t % 4)]
+    obs = spark.createDataFrame(rows, "frame_id long, obs_id long, x array<double>, y array<double>")
+    goals = [(t, k, [0.3 * (k + 1)]) for t in range(40) for k in range(1 + t % 3)]
+    out = gp.gp_posterior(obs, spark.createDataFrame(goals, "frame_id long, target_id long, x array<double>"), 0.3, 8.0, 1.0, 0.5)
+    assert "FlatMapCoGroups" not in out._jdf.queryExecution().executedPlan().toString()  # no call of Python for each frame
+    got = {(r.frame_id, r.target_id): (r.mean, r.var) for r in out.collect()}
+    assert len(got) == len(goals)
+    for t, k, z in goals:
+        mine = [r for r in rows if r[0] == t]
+        want = (0.5, 8.0)
+        if mine:
+            m, c = gp.posterior(np.array([r[2] for r in mine]), np.array([r[3][0] for r in mine]), np.array([z]), 0.3, 8.0, 1.0, 0.5)
+            want = (m[0], c[0, 0])
+        assert got[t, k] == pytest.approx(want)

@@ -25,6 +25,8 @@ from driftfields.operators.model import FieldModel
 from driftfields.operators.sparse import Basis
 from driftfields.operators.store import shared_root
 
+#: Points of a frame from which a part is written to the state.
+PART = 50_000
 OUT = "zone string, frame_id long, state int, oracle int, is_new boolean, loglik double, n long"
 
 
@@ -119,16 +121,20 @@ def stream_outliers(points: DataFrame, model: FieldModel, cut: float) -> DataFra
     return p.withColumn("score", F.aggregate(d, F.lit(0.0), lambda s, v: s + v)).where(F.col("score") > cut)
 
 
+def _joined(parts: list[tuple]) -> tuple:
+    return parts[0] if len(parts) == 1 else tuple(np.concatenate(q) for q in zip(*parts))
+
+
 def _close(block: OnlineBlock, buffer: dict[int, list], upto: int | None, zone: str) -> list[tuple]:
     """Steps over the buffered frames that end at or before upto (all if None)."""
     width, rows = block.spec.width, []
     for t in sorted(buffer):
         if upto is not None and (t + 1) * width > upto:
             break
-        pts = sorted(buffer.pop(t))
-        x, y = np.array([p[1] for p in pts]), np.array([p[2] for p in pts])
-        k, o, new, ll = block.step(t, x, y)
-        rows.append((zone, t, k, o, new, ll, len(pts)))
+        ids, x, y = _joined(buffer.pop(t))
+        order = np.lexsort((*y.T[::-1], *x.T[::-1], ids))
+        k, o, new, ll = block.step(t, x[order], y[order])
+        rows.append((zone, t, k, o, new, ll, len(ids)))
     return rows
 
 
@@ -137,8 +143,15 @@ def _frame(rows: list[tuple]) -> pd.DataFrame:
 
 
 def _buffer(buffer: dict[int, list], pdf: pd.DataFrame) -> None:
-    for t, i, x, y in zip(pdf["bucket"], pdf["obs_id"], pdf["x"], pdf["y"]):
-        buffer.setdefault(int(t), []).append((int(i), tuple(x), tuple(y)))
+    """Adds the points of each frame as arrays of obs_id, x and y."""
+    if not len(pdf):
+        return
+    ids, x, y = pdf["obs_id"].to_numpy(), np.stack(pdf["x"].to_numpy()), np.stack(pdf["y"].to_numpy())
+    t = pdf["bucket"].to_numpy()
+    order = np.argsort(t, kind="stable")
+    frames, first = np.unique(t[order], return_index=True)
+    for frame, rows in zip(frames.tolist(), np.split(order, first[1:])):
+        buffer.setdefault(frame, []).append((ids[rows], x[rows], y[rows]))
 
 
 def online_fit(stream: DataFrame, spec: OnlineSpec) -> DataFrame:
@@ -154,6 +167,8 @@ def online_fit(stream: DataFrame, spec: OnlineSpec) -> DataFrame:
                 _buffer(buffer, pdf)
         mark = state.getCurrentWatermarkMs() * 1000
         rows = _close(block, buffer, mark, key[0]) if mark > 0 else []
+        for t in buffer:
+            buffer[t] = [_joined(buffer[t])]
         state.update((block.dump(), pickle.dumps(buffer)))
         if buffer:
             state.setTimeoutTimestamp(max(mark // 1000 + 1, (min(buffer) + 1) * spec.width // 1000))
@@ -163,36 +178,49 @@ def online_fit(stream: DataFrame, spec: OnlineSpec) -> DataFrame:
 
 
 def online_processor(spec: OnlineSpec):
-    """The same as a processor for transformWithStateInPandas (needs the RocksDB state store): model and per-frame points are separate states."""
+    """The same as a processor for transformWithStateInPandas (needs the RocksDB state store): model and points are separate states.
+
+    A frame's points lie in parts that are written once; parts has their number.
+    """
     from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
     class Online(StatefulProcessor):
         def init(self, handle: StatefulProcessorHandle) -> None:
             self.handle = handle
             self.model = handle.getValueState("model", "data binary")
-            self.points = handle.getMapState("points", "bucket long", "data binary")
+            self.parts = handle.getMapState("parts", "bucket long", "n long")
+            self.points = handle.getMapState("points", "bucket long, part long", "data binary")
+
+        def put(self, t: int, held: list[tuple]) -> None:
+            n = 0
+            if self.parts.containsKey((t,)):
+                n = int(self.parts.getValue((t,))[0])
+            else:
+                self.handle.registerTimer((t + 1) * spec.width // 1000)
+            self.points.updateValue((t, n), (pickle.dumps(_joined(held)),))
+            self.parts.updateValue((t,), (n + 1,))
 
         def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
+            held: dict[int, list] = {}
             for pdf in rows:
-                for t, part in pdf.groupby("bucket"):
-                    t = int(t)
-                    held: dict[int, list] = {}
-                    if self.points.containsKey((t,)):
-                        held[t] = pickle.loads(self.points.getValue((t,))[0])
-                    else:
-                        self.handle.registerTimer((t + 1) * spec.width // 1000)
-                    _buffer(held, part)
-                    self.points.updateValue((t,), (pickle.dumps(held[t]),))
+                _buffer(held, pdf)
+                for t in [t for t, parts in held.items() if sum(len(q[0]) for q in parts) >= PART]:
+                    self.put(t, held.pop(t))
+            for t, parts in held.items():
+                self.put(t, parts)
             yield _frame([])
 
         def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
             upto = expiredTimerInfo.getExpiryTimeInMs() * 1000
             block = OnlineBlock.load(spec, bytes(self.model.get()[0])) if self.model.exists() else OnlineBlock(spec)
             buffer = {}
-            for (t,) in list(self.points.keys()):
+            for (t,) in list(self.parts.keys()):
                 if (t + 1) * spec.width <= upto:
-                    buffer[int(t)] = pickle.loads(self.points.getValue((t,))[0])
-                    self.points.removeKey((t,))
+                    n = int(self.parts.getValue((t,))[0])
+                    buffer[int(t)] = [pickle.loads(self.points.getValue((t, p))[0]) for p in range(n)]
+                    for p in range(n):
+                        self.points.removeKey((t, p))
+                    self.parts.removeKey((t,))
             rows = _close(block, buffer, None, key[0])
             self.model.update((block.dump(),))
             yield _frame(rows)

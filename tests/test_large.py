@@ -83,6 +83,44 @@ def test_exact_field_by_features_equals_dense(monkeypatch):
     assert np.allclose(f.at_knots()[0][:, 0], mean, atol=1e-6) and np.allclose(f.at_knots()[1][:, 0], np.diag(cov), atol=1e-6)
 
 
+def test_stream_buffers_are_arrays_and_keep_every_point():
+    import pickle
+
+    import pandas as pd
+
+    from driftfields.streaming import online
+
+    x, y = points(3000)
+    t = np.arange(3000) % 3
+    pdf = pd.DataFrame({"bucket": t, "obs_id": np.arange(3000)[::-1], "x": list(x), "y": list(y)})
+    buffer: dict = {}
+    for a in range(0, 3000, 500):
+        online._buffer(buffer, pdf[a : a + 500])
+    assert len(pickle.dumps({k: [online._joined(v)] for k, v in buffer.items()})) < 30 * 3000  # 24 bytes a point
+    seen = []
+
+    class Block:
+        class spec:
+            width = 1
+
+        def step(self, frame_id, x, y):
+            seen.append((frame_id, x, y))
+            return 0, 1, False, 0.0
+
+    rows = online._close(Block(), buffer, 2, "z")
+    assert [r[1] for r in rows] == [0, 1] and [r[-1] for r in rows] == [1000, 1000] and list(buffer) == [2]
+    assert np.array_equal(seen[1][1], x[t == 1][::-1]) and np.array_equal(seen[1][2], y[t == 1][::-1])
+
+
+def test_an_online_step_of_a_long_frame_fits_in_memory():
+    from driftfields.operators.ihmm import Concentrations
+    from driftfields.streaming.online import OnlineBlock, OnlineSpec
+
+    block = OnlineBlock(OnlineSpec(np.linspace(0, 1, 30)[:, None], (1.0,), Concentrations(3, 2, 1), 1))
+    out, mb = peak_mb(lambda: [block.step(t, *points(6000, t))[0] for t in range(3)])
+    assert mb < 50 and out == [0, 0, 0]
+
+
 def test_posterior_of_many_small_frames_is_solved_in_batches(spark):
     from driftfields.operators import gp
 

@@ -5,7 +5,8 @@ import tracemalloc
 import numpy as np
 import pytest
 
-from driftfields.operators import sparse
+from driftfields.operators import knots, sparse
+from tests.conftest import SMALL
 
 
 def peak_mb(f):
@@ -139,3 +140,16 @@ def test_posterior_of_many_small_frames_is_solved_in_batches(spark):
             m, c = gp.posterior(np.array([r[2] for r in mine]), np.array([r[3][0] for r in mine]), np.array([z]), 0.3, 8.0, 1.0, 0.5)
             want = (m[0], c[0, 0])
         assert got[t, k] == pytest.approx(want)
+
+
+def reads(df, name):
+    return any(f.endswith(f"/{name}.parquet") for f in df.inputFiles())
+
+
+def test_grid_knots_span_the_table(spark):
+    from driftfields.plans import core
+
+    assert reads(core.grid_knots_2d(spark, SMALL), "lineitem")
+    df = spark.createDataFrame([(3, 7), (12, 9)], "a int, b int")
+    got = {r.knot_id: (r.z1, r.z2) for r in knots.grid_over(df, "a", "b", 4).collect()}
+    assert len(got) == 16 and got[0] == (3, 7) and got[15] == (12, 9) and got[4] == (6, 7)

@@ -153,3 +153,11 @@ def test_grid_knots_span_the_table(spark):
     df = spark.createDataFrame([(3, 7), (12, 9)], "a int, b int")
     got = {r.knot_id: (r.z1, r.z2) for r in knots.grid_over(df, "a", "b", 4).collect()}
     assert len(got) == 16 and got[0] == (3, 7) and got[15] == (12, 9) and got[4] == (6, 7)
+
+
+def test_line_knots_span_the_table(spark):
+    from driftfields.plans import core
+
+    assert reads(core.line_knots(spark, SMALL), "events")
+    df = spark.createDataFrame([(3,), (12,), (5,)], "a int")
+    assert [r.z for r in knots.line_over(df, "a", 4).orderBy("knot_id").collect()] == [3, 6, 9, 12]

@@ -161,3 +161,16 @@ def test_line_knots_span_the_table(spark):
     assert reads(core.line_knots(spark, SMALL), "events")
     df = spark.createDataFrame([(3,), (12,), (5,)], "a int")
     assert [r.z for r in knots.line_over(df, "a", 4).orderBy("knot_id").collect()] == [3, 6, 9, 12]
+
+
+def test_prior_paths_follow_the_events(spark):
+    from driftfields.operators import ihmm
+    from driftfields.plans import core
+
+    e = core.table(spark, SMALL, "events")
+    got = core.ihmm_sample(spark, SMALL).toPandas()
+    assert got.groupby("replica").size().to_dict() == {r.user_id: r["count"] for r in e.groupBy("user_id").count().collect()}
+    q = int(got.replica.iloc[0])
+    s, o = ihmm.draw_path(int((got.replica == q).sum()), ihmm.Concentrations(3.0, 2.0, 1.0), np.random.default_rng([7, q]))
+    mine = got[got.replica == q].sort_values("t")
+    assert mine.state.tolist() == (s + 1).tolist() and mine.oracle.tolist() == o.tolist()

@@ -174,3 +174,11 @@ def test_prior_paths_follow_the_events(spark):
     s, o = ihmm.draw_path(int((got.replica == q).sum()), ihmm.Concentrations(3.0, 2.0, 1.0), np.random.default_rng([7, q]))
     mine = got[got.replica == q].sort_values("t")
     assert mine.state.tolist() == (s + 1).tolist() and mine.oracle.tolist() == o.tolist()
+
+
+def test_decay_starts_from_the_events(spark):
+    from driftfields.plans import relational
+
+    got = relational.recursive_decay(spark, SMALL).collect()
+    users = {r.event_type: r.n for r in relational.ev(spark, SMALL, "event_type", "user_id").distinct().groupBy("event_type").count().withColumnRenamed("count", "n").collect()}
+    assert len(got) == 12 * len(users) and all(r.p == pytest.approx(users[r.event_type] * 0.9 ** (r.h - 1), abs=1e-5) for r in got)

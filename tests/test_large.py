@@ -182,3 +182,11 @@ def test_decay_starts_from_the_events(spark):
     got = relational.recursive_decay(spark, SMALL).collect()
     users = {r.event_type: r.n for r in relational.ev(spark, SMALL, "event_type", "user_id").distinct().groupBy("event_type").count().withColumnRenamed("count", "n").collect()}
     assert len(got) == 12 * len(users) and all(r.p == pytest.approx(users[r.event_type] * 0.9 ** (r.h - 1), abs=1e-5) for r in got)
+
+
+def test_simulated_frames_are_as_long_as_the_hours(spark):
+    from driftfields.plans import core, relational
+
+    got = relational.simulator_source(spark, SMALL).groupBy("frame_id").count().orderBy("frame_id").collect()
+    want = core.frames_hourly(spark, SMALL).orderBy("bucket").collect()
+    assert [r["count"] for r in got] == [r.n for r in want]

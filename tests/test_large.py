@@ -190,3 +190,15 @@ def test_simulated_frames_are_as_long_as_the_hours(spark):
     got = relational.simulator_source(spark, SMALL).groupBy("frame_id").count().orderBy("frame_id").collect()
     want = core.frames_hourly(spark, SMALL).orderBy("bucket").collect()
     assert [r["count"] for r in got] == [r.n for r in want]
+
+
+def test_walks_follow_the_events(spark):
+    from driftfields.operators import ihmm
+    from driftfields.plans import core, relational
+
+    got = relational.udtf_walk_prior(spark, SMALL).toPandas()
+    e = core.table(spark, SMALL, "events")
+    assert got.groupby("user_id").size().to_dict() == {r.user_id: r["count"] for r in e.groupBy("user_id").count().collect()}
+    q = int(got.user_id.iloc[0])
+    s, _ = ihmm.draw_path(int((got.user_id == q).sum()), ihmm.Concentrations(3.0, 2.0, 1.0), np.random.default_rng(q + 11))
+    assert got[got.user_id == q].sort_values("t").state.tolist() == (s + 1).tolist()

@@ -163,17 +163,26 @@ def test_line_knots_span_the_table(spark):
     assert [r.z for r in knots.line_over(df, "a", 4).orderBy("knot_id").collect()] == [3, 6, 9, 12]
 
 
+def hours(spark):
+    from driftfields.plans import core
+
+    rows = core.table(spark, SMALL, "events").selectExpr("event_type", "date_trunc('hour', ts) AS h").distinct().collect()
+    return {e: sum(r.event_type == e for r in rows) for e in {r.event_type for r in rows}}
+
+
 def test_prior_paths_follow_the_events(spark):
+    import zlib
+
     from driftfields.operators import ihmm
     from driftfields.plans import core
 
-    e = core.table(spark, SMALL, "events")
     got = core.ihmm_sample(spark, SMALL).toPandas()
-    assert got.groupby("replica").size().to_dict() == {r.user_id: r["count"] for r in e.groupBy("user_id").count().collect()}
-    q = int(got.replica.iloc[0])
-    s, o = ihmm.draw_path(int((got.replica == q).sum()), ihmm.Concentrations(3.0, 2.0, 1.0), np.random.default_rng([7, q]))
-    mine = got[got.replica == q].sort_values("t")
-    assert mine.state.tolist() == (s + 1).tolist() and mine.oracle.tolist() == o.tolist()
+    want = {zlib.crc32(e.encode()): n for e, n in hours(spark).items()}
+    assert got.groupby("replica").size().to_dict() == want
+    for q, n in want.items():
+        s, o = ihmm.draw_path(n, ihmm.Concentrations(3.0, 2.0, 1.0), np.random.default_rng([7, q]))
+        mine = got[got.replica == q].sort_values("t")
+        assert mine.state.tolist() == (s + 1).tolist() and mine.oracle.tolist() == o.tolist()
 
 
 def test_decay_starts_from_the_events(spark):
@@ -193,12 +202,14 @@ def test_simulated_frames_are_as_long_as_the_hours(spark):
 
 
 def test_walks_follow_the_events(spark):
+    import zlib
+
     from driftfields.operators import ihmm
-    from driftfields.plans import core, relational
+    from driftfields.plans import relational
 
     got = relational.udtf_walk_prior(spark, SMALL).toPandas()
-    e = core.table(spark, SMALL, "events")
-    assert got.groupby("user_id").size().to_dict() == {r.user_id: r["count"] for r in e.groupBy("user_id").count().collect()}
-    q = int(got.user_id.iloc[0])
-    s, _ = ihmm.draw_path(int((got.user_id == q).sum()), ihmm.Concentrations(3.0, 2.0, 1.0), np.random.default_rng(q + 11))
-    assert got[got.user_id == q].sort_values("t").state.tolist() == (s + 1).tolist()
+    want = hours(spark)
+    assert got.groupby("event_type").size().to_dict() == want
+    for e, n in want.items():
+        s, _ = ihmm.draw_path(n, ihmm.Concentrations(3.0, 2.0, 1.0), np.random.default_rng(zlib.crc32(e.encode())))
+        assert got[got.event_type == e].sort_values("t").state.tolist() == (s + 1).tolist()

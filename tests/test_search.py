@@ -32,6 +32,18 @@ def test_factor_stops_at_the_most_pivots_and_keeps_its_products():
         assert np.allclose(f.features(x).T @ f.features(x), gp.unit_kernel(x, x, 0.1), atol=1e-7)
 
 
+def test_products_of_the_axes_are_the_kernel():
+    rng = np.random.default_rng(0)
+    x = 2 * rng.random((3000, 2)) - 1
+    y = 3 * np.sin(3 * x) + rng.normal(size=(3000, 2))
+    k = gp.AxesFactor(0.3)
+    assert k.cover(x) and k.rank < 700 and not gp.AxesFactor(0.3).cover(x, 100)
+    assert np.abs(k.features(x).T @ k.features(x) - gp.unit_kernel(x, x, 0.3)).max() < 1e-11
+    s = gp.GpSearch(ells=(0.3, 0.5))
+    g, amp, noise, ll = gp.fit_frame(x, y, s)
+    assert g in (0, 1) and ll == pytest.approx(gp.log_marginal(x, y, s.ells[g], amp, noise), abs=1e-5)
+
+
 def test_each_point_of_a_long_frame_counts(spark):
     """An even choice of 400 of these points sees zeros only."""
     n = 700
